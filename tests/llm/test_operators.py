@@ -105,7 +105,7 @@ def test_allocation_covers_the_bound_and_follows_the_cost():
             plain, deletion, spare = allocate(bound, low, rows)
             assert plain + 2 * deletion == bound + 1 + spare and plain >= spare
     assert sum(x != y for x, y in zip(allocate(60, 240, 10), allocate(60, 240, 10**10)))
-    assert all(b.plain + 2 * b.deletion > b.bound for b in plan_bands([(0, 5)], [1, 2, 4, 9], 4, 5))
+    assert all(b.plain + 2 * b.deletion > b.bound for b in plan_bands([1, 2, 4, 9], 4, 5))
 
 
 def test_nearest_recall_and_measure(spark):
@@ -128,7 +128,7 @@ def test_nearest_recall_and_measure(spark):
         for _, v, score in mine:
             assert abs(score - s[ids == v][0]) < 1e-12
         hit += len(best & {v for _, v, _ in mine})
-    assert hit >= 0.9 * 5 * len(got)
+    assert hit >= 0.9 * 5 * len(got), hit
 
 
 def test_nearest_edges(spark):

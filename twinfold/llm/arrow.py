@@ -18,27 +18,9 @@ def list_array(flat: np.ndarray, lengths: np.ndarray, kind: pa.DataType) -> pa.L
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, type=kind))
 
 
-class WordHashes:
-    """64-bit hashes of byte words, remembered per Python worker up to a fixed number of words."""
-
-    def __init__(self, limit: int = 400_000):
-        self.known: dict[bytes, int] = {}
-        self.limit = limit
-
-    def __call__(self, words: list[bytes]) -> np.ndarray:
-        found = list(map(self.known.get, words))
-        if None in found:
-            if len(self.known) > self.limit:
-                self.known.clear()
-                found = [None] * len(words)
-            for i, h in enumerate(found):
-                if h is None:
-                    w = words[i]
-                    h = self.known.get(w)
-                    if h is None:
-                        h = self.known[w] = xxhash.xxh3_64_intdigest(w)
-                    found[i] = h
-        return np.array(found, dtype=np.uint64)
+def word_hashes(words: list[bytes]) -> np.ndarray:
+    """64-bit hashes of byte words."""
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, words), dtype=np.uint64, count=len(words))
 
 
 MIX = np.uint64(0x9E3779B97F4A7C15)

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twinfold.llm.arrow import WordHashes, byte_rows, chained, list_array, mix
+from twinfold.llm.arrow import byte_rows, chained, list_array, mix, word_hashes
 from twinfold.runtime import Workspace
 
 #: Kept positions of each mask; each mask spans 11 words and ignores 4.
@@ -26,9 +26,9 @@ WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
 HASH_SCHEMA = "pos array<int>, hash array<long>"
 
 
-def word_hashes(text: bytes | None, hashes: WordHashes) -> np.ndarray:
-    words = WORD.findall((text or b"").lower())
-    return hashes(words) if words else np.empty(0, np.uint64)
+def text_words(text: bytes | None) -> np.ndarray:
+    """Hashes of the words of a text: runs of ASCII letters and digits and all other characters beyond ASCII."""
+    return word_hashes(WORD.findall((text or b"").lower()))
 
 
 def seeds(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -50,9 +50,8 @@ def filter_slots(h: np.ndarray) -> list[np.ndarray]:
 
 def benchmark_seeds(items: DataFrame) -> DataFrame:
     def run(batches):
-        hashes = WordHashes()
         for batch in batches:
-            found = [word_hashes(t, hashes) for t in byte_rows(batch.column("text"))]
+            found = [text_words(t) for t in byte_rows(batch.column("text"))]
             both = [seeds(h) for h in found]
             n = np.array([len(p) for p, _ in both])
             none = [np.empty(0, np.uint64)]
@@ -87,11 +86,11 @@ def document_hits(docs: DataFrame, bits) -> DataFrame:
     """Documents with windows that pass the filter: (row_id, doc_id, words, pos, hash)."""
 
     def run(batches):
-        hashes, table = WordHashes(), np.unpackbits(np.frombuffer(bits.value, dtype=np.uint8), bitorder="little")
+        table = np.unpackbits(np.frombuffer(bits.value, dtype=np.uint8), bitorder="little")
         for batch in batches:
             row, doc, words, pos, hit = [], [], [], [], []
             for r, d, text in zip(batch.column("row_id").to_pylist(), batch.column("doc_id").to_pylist(), byte_rows(batch.column("text"))):
-                h = word_hashes(text, hashes)
+                h = text_words(text)
                 p, s = seeds(h)
                 for slot in range(3):
                     if len(s):

@@ -4,7 +4,7 @@ Sets are put into bands by size. For two sets of a band, Jaccard >= threshold bo
 shingles they can differ in. A hash deals the shingle universe to segments; a segment is worth one
 unit when it is indexed as it is, and two when it is indexed with all its one-deletion neighbours.
 When the units exceed the bound, two linked sets must share a key in some segment. The numbers of
-plain, deletion and spare segments of a band are chosen by a cost model over the band's row count;
+plain, deletion and spare segments of a band are chosen by a cost model;
 for each spare unit a set leaves out its smallest plain subsets, which are the crowded ones: of the
 keys two linked sets share, the largest subset is never left out by either.
 
@@ -24,19 +24,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twinfold.llm.arrow import MIX, S32, WordHashes, byte_rows, chained, list_array, mix
+from twinfold.llm.arrow import MIX, S32, byte_rows, chained, list_array, mix, word_hashes
 from twinfold.operators.components import connected_components
 from twinfold.runtime import Workspace
 
 SKETCH_BITS = 1024
+CROWD = 20_000
 
 
-def shingle_set(text: bytes | None, hashes: WordHashes, width: int) -> np.ndarray:
+def shingle_set(text: bytes | None, width: int) -> np.ndarray:
     """Sorted distinct 64-bit shingle hashes of one text: A-Z lower-cased, words split at ASCII blanks."""
     words = (text or b"").lower().split()
     if not words:
         return np.empty(0, dtype=np.uint64)
-    h = hashes(words)
+    h = word_hashes(words)
     n = len(h)
     if n < width:
         return chained([h[i : i + 1] for i in range(n)] + [np.array([n], dtype=np.uint64)])
@@ -58,20 +59,21 @@ def difference_bound(total: int, num: int, den: int) -> int:
     return total - 2 * -(-num * total // (num + den))
 
 
-def band_edges(largest: int, ratio: float = 1.6) -> list[int]:
+def band_edges(largest: int, ratio: float = 1.25) -> list[int]:
     edges = [1]
     while edges[-1] <= largest:
         edges.append(max(edges[-1] + 1, int(edges[-1] * ratio)))
     return edges
 
 
-def allocate(bound: int, low: int, rows: int, pair_cost: float = 0.2, common: float = 0.05) -> tuple[int, int, int]:
+def allocate(bound: int, low: int, crowd: int = CROWD, pair_cost: float = 0.2, common: float = 0.05) -> tuple[int, int, int]:
     """The cheapest (plain, deletion, spare) whose units exceed ``bound + spare``.
 
-    Cost: keys a set emits, plus ``pair_cost`` for each other set of the band that is expected to share
+    Cost: keys a set emits, plus ``pair_cost`` for each of ``crowd`` other sets that is expected to share
     a key by chance: the two share the z shingles of the key (``common ** z``) and the other set has
-    no more in that segment. Few rows favour plain subsets, which emit least; many rows favour the
-    larger subsets of deletion segments.
+    no more in that segment. A small crowd favours plain subsets, which emit least; a large one favours
+    the larger subsets of deletion segments. The crowd is a parameter and not the row count, so keys a
+    set emits do not grow with the table.
     """
     best = None
     z = np.arange(60)
@@ -86,20 +88,18 @@ def allocate(bound: int, low: int, rows: int, pair_cost: float = 0.2, common: fl
             kept = np.diff(np.maximum(np.cumsum(pmf) - (spare / plain if plain else 0), 0), prepend=0)
             plain_hits = plain * math.exp(-mean) * (kept * common**z).sum()
             deletion_hits = deletion * (1 + mean) * math.exp(-mean) * (pmf * common ** np.maximum(z - 1, 0)).sum()
-            cost = plain - spare + deletion * (1 + mean) + pair_cost * rows * (plain_hits + deletion_hits)
+            cost = plain - spare + deletion * (1 + mean) + pair_cost * crowd * (plain_hits + deletion_hits)
             if best is None or cost < best[0]:
                 best = (cost, plain, deletion, spare)
     return best[1:]
 
 
-def plan_bands(sizes: list[tuple[int, int]], edges: list[int], num: int, den: int) -> list[Band]:
-    """Bands from (band number, rows in it)."""
-    rows, bands = dict(sizes), []
-    for k, (a, b) in enumerate(zip(edges[:-1], edges[1:])):
+def plan_bands(edges: list[int], num: int, den: int) -> list[Band]:
+    bands = []
+    for a, b in zip(edges[:-1], edges[1:]):
         top = (b - 1) + (b - 1) * den // num
         bound = max(difference_bound(s, num, den) for s in range(max(2 * a, top - 12), top + 1))
-        near = rows.get(k, 0) + rows.get(k + 1, 0)
-        bands.append(Band(a, b - 1, bound, *allocate(bound, a, near)))
+        bands.append(Band(a, b - 1, bound, *allocate(bound, a)))
     return bands
 
 
@@ -132,11 +132,10 @@ def summaries(docs: DataFrame, width: int) -> DataFrame:
     """Per row of docs: doc_id, n_shingles, two set hashes and a parity sketch of the set."""
 
     def run(batches):
-        hashes = WordHashes()
         for batch in batches:
             n, h1, h2, sketch = [], [], [], []
             for text in byte_rows(batch.column("text")):
-                u = shingle_set(text, hashes, width)
+                u = shingle_set(text, width)
                 n.append(len(u))
                 h1.append(int(mix(u).sum(dtype=np.uint64)) if len(u) else 0)
                 h2.append(int(mix(u ^ MIX).sum(dtype=np.uint64)) if len(u) else 0)
@@ -152,11 +151,10 @@ def entries(docs: DataFrame, width: int, bands: list[Band], num: int, den: int)
     """(key, set hash) of every band in which a set can meet a linked one."""
 
     def run(batches):
-        hashes = WordHashes()
         for batch in batches:
             keys, owner, held, seen = [], [], 0, set()
             for text in byte_rows(batch.column("text")):
-                u = shingle_set(text, hashes, width)
+                u = shingle_set(text, width)
                 if not len(u):
                     continue
                 own = mix(u).sum(dtype=np.uint64)
@@ -204,9 +202,8 @@ def shared_buckets(rows: DataFrame) -> DataFrame:
 
 def shingle_arrays(docs: DataFrame, width: int) -> DataFrame:
     def run(batches):
-        hashes = WordHashes()
         for batch in batches:
-            sets = [shingle_set(t, hashes, width) for t in byte_rows(batch.column("text"))]
+            sets = [shingle_set(t, width) for t in byte_rows(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), list_array(np.concatenate(sets).view(np.int64) if sets else np.empty(0, np.int64), np.array([len(s) for s in sets]), pa.int64())], ["doc_id", "shingles"])
 
     return docs.mapInArrow(run, "doc_id long, shingles array<long>")
@@ -235,7 +232,7 @@ class JaccardJoin:
         return self._allowed(pairs.join(side("a"), "a_h1").join(side("b"), "b_h1").filter("a <> b"))
 
     def _allowed(self, pairs: DataFrame) -> DataFrame:
-        differ = F.aggregate(F.zip_with("a_sketch", "b_sketch", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
+        differ = sum((F.bit_count(F.col("a_sketch")[i].bitwiseXOR(F.col("b_sketch")[i])) for i in range(SKETCH_BITS // 64)), F.lit(0))  # unrolled: stays in generated code
         return (pairs.filter(f"{self.den} * least(a_n, b_n) >= {self.num} * greatest(a_n, b_n)").filter(differ <= F.expr(_bound_sql(self.num, self.den)))
             .select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
 
@@ -260,10 +257,7 @@ class JaccardJoin:
         if largest is None:
             return summary.select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
         sets = ws.keep(full.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch")), "sets")
-        edges = band_edges(largest)
-        number = F.size(F.filter(F.array(*map(F.lit, edges)), lambda e: e <= F.col("n_shingles"))) - 1
-        counted = sets.groupBy(number.alias("band")).count().collect()  # one row per band
-        bands = plan_bands([(r["band"], r["count"]) for r in counted], edges, self.num, self.den)
+        bands = plan_bands(band_edges(largest), self.num, self.den)
 
         buckets = ws.keep(shared_buckets(entries(self.docs, self.width, bands, self.num, self.den)), "buckets")
         stars = buckets.select(F.col("leader").alias("a_h1"), F.col("member").alias("b_h1")).distinct()
