@@ -58,9 +58,12 @@ def word_containment(docs: DataFrame, permille: int = 800, base: str = "longer",
 def minhash(docs: DataFrame, permille: int = 500, width: int = 5, bands: int = 20, rows: int = 4) -> DataFrame:
     """(a, b, score): the resemblance join over candidates that share a MinHash band; approximate."""
     sets = shingle_sets(docs, width).filter(F.size("s") > 0)
-    least = lambda seed: F.array_min(F.transform("s", lambda g: F.xxhash64(g, F.lit(seed))))
-    keyed = sets.select("doc_id", "s", F.array(*[F.xxhash64(F.lit(b), *[least(b * rows + r) for r in range(rows)]) for b in range(bands)]).alias("keys"))
-    k = keyed.select("doc_id", F.explode("keys").alias("k"))
+    def keys(s: Column) -> Column:
+        h = F.transform(s, lambda g: F.xxhash64(g))
+        least = lambda seed: F.array_min(F.transform(h, lambda g: F.xxhash64(g, F.lit(seed))))
+        return F.array(*[F.xxhash64(F.lit(b), *[least(b * rows + r) for r in range(rows)]) for b in range(bands)])
+
+    k = sets.select("doc_id", F.explode(F.transform(F.array("s"), keys)[0]).alias("k"))
     met = k.select("k", F.col("doc_id").alias("a")).join(k.select("k", F.col("doc_id").alias("b")), "k").filter("a < b").select("a", "b").distinct()
     both = met.join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b")
     j: Column = F.size(F.array_intersect("x", "y")) / F.size(F.array_union("x", "y"))

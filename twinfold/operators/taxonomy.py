@@ -11,9 +11,14 @@ TYPES = ("exact", "excerpt", "elaboration", "insertion", "focus", "other")
 
 
 def shingles(tokens: Column, width: int = 3) -> Column:
-    """Distinct runs of ``width`` tokens; none for shorter texts."""
-    n = F.size(tokens)
-    return F.when(n >= width, F.array_distinct(F.transform(F.sequence(F.lit(1), n - width + 1), lambda i: F.array_join(F.slice(tokens, i, width), " ")))).otherwise(F.array().cast("array<string>"))
+    """Distinct runs of ``width`` tokens; none for shorter texts. The tokens are bound once, not evaluated per run."""
+
+    def runs(t: Column) -> Column:
+        starts = F.sequence(F.lit(1), F.greatest(F.size(t) - width + 1, F.lit(1)))
+        each = F.array_distinct(F.transform(starts, lambda i: F.array_join(F.slice(t, i, width), " ")))
+        return F.when(F.size(t) >= width, each).otherwise(F.array().cast("array<string>"))
+
+    return F.transform(F.array(tokens), runs)[0]
 
 
 def features(docs: DataFrame) -> DataFrame:

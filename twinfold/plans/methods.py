@@ -42,7 +42,7 @@ def words(expr: str) -> str:
 
 
 KEEPS = {"alpha": r"(length(term) >= 3 AND regexp_full_match(term, '\p{L}+'))", "alnum_plus": "(length(term) >= 3)", "all": "true"}
-TOK = f"toks AS (SELECT doc_id, lang, source, text, {words('text')} AS t FROM documents), tok AS (SELECT doc_id, lang, source, unnest(t) AS term, unnest(range(0, len(t))) AS pos FROM toks)"
+TOK = f"toks AS (SELECT doc_id, lang, source, text, {words('text')} AS t FROM documents), tok AS MATERIALIZED (SELECT doc_id, lang, source, unnest(t) AS term, unnest(range(0, len(t))) AS pos FROM toks)"
 
 
 def tab(kind: str = "alpha", name: str = "tab", where: str = "true", basis: str = "df") -> str:
@@ -53,11 +53,11 @@ l_{name} AS (SELECT term, count(DISTINCT doc_id) AS df, count(*) AS cf FROM tok
 
 def vec(n: int = 60) -> str:
     return f"""ids AS (SELECT DISTINCT doc_id, term_id FROM tok JOIN tab USING (term)),
-v AS (SELECT * FROM (SELECT doc_id, term_id, row_number() OVER (PARTITION BY doc_id ORDER BY term_id) AS r FROM ids) WHERE r <= {n}),
+v AS MATERIALIZED (SELECT * FROM (SELECT doc_id, term_id, row_number() OVER (PARTITION BY doc_id ORDER BY term_id) AS r FROM ids) WHERE r <= {n}),
 sz AS (SELECT doc_id, count(*) AS m FROM v GROUP BY doc_id),
 ln AS (SELECT doc_id, len(t) AS len, date_diff('day', DATE '1980-01-01', DATE '2002-08-01') + doc_id % 92 AS day FROM toks),
 sh AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS shared FROM v a JOIN v b ON a.term_id = b.term_id AND a.doc_id < b.doc_id GROUP BY ALL),
-met AS (SELECT a, b, shared, p.m AS ma, q.m AS mb, x.len AS la, y.len AS lb, x.day AS da, y.day AS db FROM sh JOIN sz p ON p.doc_id = a JOIN sz q ON q.doc_id = b JOIN ln x ON x.doc_id = a JOIN ln y ON y.doc_id = b)"""
+met AS MATERIALIZED (SELECT a, b, shared, p.m AS ma, q.m AS mb, x.len AS la, y.len AS lb, x.day AS da, y.day AS db FROM sh JOIN sz p ON p.doc_id = a JOIN sz q ON q.doc_id = b JOIN ln x ON x.doc_id = a JOIN ln y ON y.doc_id = b)"""
 
 
 LENGTH_OK = "abs(la - lb) * 1000 <= 200 * greatest(la, lb)"
@@ -107,12 +107,12 @@ def lists_sql(top: int = 20) -> str:
     return f"""{ASKED}, qt AS (SELECT DISTINCT query_id, term FROM (SELECT query_id, unnest({words('text')}) AS term FROM asked)),
 sc AS (SELECT q.query_id, d.doc_id, sum(round(idf * 1000000)::BIGINT)::BIGINT AS score FROM qt q JOIN tab USING (term) JOIN (SELECT DISTINCT doc_id, term FROM tok) d USING (term) GROUP BY ALL),
 full_list AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, doc_id) AS rank, count(*) OVER (PARTITION BY query_id) AS hits FROM sc),
-res AS (SELECT query_id, rank::INT AS rank, doc_id, score FROM full_list WHERE rank <= {top} AND hits >= {top})"""
+res AS MATERIALIZED (SELECT query_id, rank::INT AS rank, doc_id, score FROM full_list WHERE rank <= {top} AND hits >= {top})"""
 
 
-FOUND = f"found AS (SELECT x.query_id, met.a, met.b, shared FROM res x JOIN met ON x.doc_id = met.a JOIN res y ON y.doc_id = met.b AND y.query_id = x.query_id WHERE {LENGTH_OK} AND {SHARE_OK} AND abs(da - db) <= 42 AND ma >= 20 AND mb >= 20)"
-WORDS = "dw AS (SELECT doc_id, unnest(list_distinct(t)) AS w, len(list_distinct(t)) AS m FROM toks WHERE len(list_distinct(t)) >= 20), wc AS (SELECT a.doc_id AS a, b.doc_id AS b, a.m AS ma, b.m AS mb, count(*) AS shared FROM dw a JOIN dw b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL)"
-TRUTH = "truth AS (SELECT x.query_id, wc.a, wc.b FROM res x JOIN wc ON x.doc_id = wc.a JOIN res y ON y.doc_id = wc.b AND y.query_id = x.query_id WHERE shared * 1000 >= 800 * greatest(ma, mb))"
+FOUND = f"found AS MATERIALIZED (SELECT x.query_id, met.a, met.b, shared FROM res x JOIN met ON x.doc_id = met.a JOIN res y ON y.doc_id = met.b AND y.query_id = x.query_id WHERE {LENGTH_OK} AND {SHARE_OK} AND abs(da - db) <= 42 AND ma >= 20 AND mb >= 20)"
+WORDS = "dw AS MATERIALIZED (SELECT doc_id, hash(w) AS w, m FROM (SELECT doc_id, unnest(list_distinct(t)) AS w, len(list_distinct(t)) AS m FROM toks WHERE len(list_distinct(t)) >= 20)), wc AS MATERIALIZED (SELECT a.doc_id AS a, b.doc_id AS b, a.m AS ma, b.m AS mb, count(*) AS shared FROM dw a JOIN dw b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL)"
+TRUTH = "tp AS MATERIALIZED (SELECT a, b FROM wc WHERE shared * 1000 >= 800 * greatest(ma, mb)), truth AS (SELECT x.query_id, tp.a, tp.b FROM tp JOIN res x ON x.doc_id = tp.a JOIN res y ON y.doc_id = tp.b AND y.query_id = x.query_id)"
 
 
 # ---- inputs --------------------------------------------------------------------------------------
@@ -168,7 +168,9 @@ def truth_pairs(s: dict) -> DataFrame:
 
 
 def sets_of(s: dict, pairs: DataFrame | None = None) -> DataFrame:
-    return groups.leader_sets(s["results"], s["found"] if pairs is None else pairs)
+    """Leader sets of the result lists, written."""
+    linked = s["found"] if pairs is None else s["ws"].keep(pairs, "judged_pairs")
+    return s["ws"].keep(groups.leader_sets(s["results"], linked), "found_sets" if pairs is None else "judged_sets")
 
 
 # ---- T: text and term statistics -----------------------------------------------------------------
@@ -591,7 +593,8 @@ def w1_census(spark, sf):
         res = ws.keep(search.ranked_lists(qs, ds, t), f"results_{name}")
         r = res.select("query_id", "doc_id")
         typed = kinds.join(r.withColumnRenamed("doc_id", "a"), "a").join(r.withColumnRenamed("doc_id", "b"), ["query_id", "b"]).select("query_id", "a", "b", "type").filter("type <> 'other'")
-        found = taxonomy.census(typed, groups.leader_sets(res, typed.select("query_id", "a", "b")), res, titles)
+        typed = ws.keep(typed, f"typed_{name}")
+        found = taxonomy.census(typed, ws.keep(groups.leader_sets(res, typed.select("query_id", "a", "b")), f"sets_{name}"), res, titles)
         rows = [found["types"].select(F.explode(F.array(*[F.struct(F.concat(F.lit(f"{c}_"), "type").alias("measure"), F.col(c).alias("value")) for c in ("sets", "docs")])).alias("m")).select("m.*")]
         rows += [found["totals"].unpivot([], ["returned", "queries", "sets", "docs", "with_sets"], "measure", "value"), found["titles"].unpivot([], ["pairs", "same_title"], "measure", "value")]
         out += [x.select(F.lit(name).alias("collection"), "measure", "value") for x in rows]
