@@ -7,8 +7,9 @@ the first time a worker sees it and looked up afterwards.
 
 from __future__ import annotations
 
+import itertools
 import os
-import re
+import unicodedata
 
 import numpy as np
 
@@ -21,47 +22,73 @@ def vocabulary_path(name: str = VOCABULARY) -> str:
     return _tokenizer_assets.path(name)
 
 
-#: A full stop or comma that ends a piece is a token of its own after an ASCII letter or digit.
-AFTER_LETTER = re.compile(rb"(?<=[a-z0-9])([.,])(?=[\x09-\x0d\x20])")
+def _byte_letters() -> dict[int, int]:
+    """The printable stand-ins that byte-level vocabularies give to bytes, by rule: printable Latin-1
+    bytes stand for themselves, the others for the code points from 256 on."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in own]
+    return dict(zip(own, own)) | {b: 256 + i for i, b in enumerate(rest)}
+
+
+BYTE_LETTERS = _byte_letters()
 
 
 class PieceTokenizer:
-    """Text bytes to little-endian unsigned 32-bit ids. ``limit`` bounds the remembered pieces."""
+    """Text bytes to little-endian unsigned 32-bit ids.
+
+    At most ``limit`` pieces are remembered; beyond, the later half is forgotten, as the pieces met
+    first are the frequent ones.
+    """
 
-    def __init__(self, path: str, limit: int = 300_000):
+    def __init__(self, path: str, limit: int = 400_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.encoder = Tokenizer.from_file(path)
+        self.model = self.encoder.model
         self.known: dict[bytes, bytes] = {}
         self.limit = limit
+        self.marks = {m: self._whole(m) for m in (b".", b",")}
 
     def __call__(self, text: bytes) -> bytes:
         if b"\xcc" not in text and b"\xcd" not in text:  # no combining mark that composes with an ASCII letter
             text = text.lower()
-        pieces = AFTER_LETTER.sub(rb" \1", text).split()
+        pieces = text.split()
         found = list(map(self.known.get, pieces))
         if None in found:
             if len(self.known) > self.limit:
-                self.known.clear()
-                found = [None] * len(pieces)
-            self._learn(list({p for p, f in zip(pieces, found) if f is None}))
-            found = list(map(self.known.__getitem__, pieces))
+                self.known = dict(itertools.islice(self.known.items(), self.limit // 2))
+            get = self.known.get
+            for i, ids in enumerate(found):
+                if ids is None:
+                    p = pieces[i]
+                    found[i] = get(p) or self._learn(p)
         return b"".join(found)
 
-
-    def _learn(self, new: list[bytes]) -> None:
-        """Encode new pieces in one call, joined by blanks, and tell them apart by the ids' offsets."""
-        words = [p.decode("utf-8", "replace") for p in new]
-        encoded = self.encoder.encode(" ".join(words), add_special_tokens=False)
-        starts = np.cumsum([0] + [len(w) + 1 for w in words[:-1]])
-        ids = np.array(encoded.ids, dtype="<u4")
-        first = np.array([a for a, _ in encoded.offsets], dtype=np.int64)
-        cuts = np.searchsorted(first, np.append(starts, len(first) and first[-1] + 1), side="left") if len(ids) else np.zeros(len(words) + 1, dtype=np.int64)
-        cuts[-1] = len(ids)
-        for p, a, b in zip(new, cuts[:-1], cuts[1:]):
-            self.known[p] = ids[a:b].tobytes()
-
+    def _learn(self, piece: bytes) -> bytes:
+        """Ids of a new piece. A full stop or comma after an ASCII letter or digit is a token of its own."""
+        last = piece[-1:]
+        if last in self.marks and piece[-2:-1].isalnum():
+            body = piece[:-1]
+            ids = (self.known.get(body) or self._word(body)) + self.marks[last]
+        else:
+            ids = self._word(piece)
+        self.known[piece] = ids
+        return ids
+
+    def _word(self, piece: bytes) -> bytes:
+        """A word of Latin letters is one pre-token, which goes to the model as it is; anything else takes the whole path."""
+        if piece.isalpha():
+            word = piece.lower().decode()
+        else:
+            text = piece.decode("utf-8", "replace")
+            if not text.isalpha() or max(text) > "\u024f" or "\u0130" in text or not unicodedata.is_normalized("NFC", text):
+                return self._whole(piece)
+            word = text.lower().encode().decode("latin-1").translate(BYTE_LETTERS)
+        return np.array([t.id for t in self.model.tokenize(word)], dtype="<u4").tobytes()
+
+    def _whole(self, piece: bytes) -> bytes:
+        return np.array(self.encoder.encode(piece.decode("utf-8", "replace"), add_special_tokens=False).ids, dtype="<u4").tobytes()
 
 
 _tokenizers: dict[str, PieceTokenizer] = {}
