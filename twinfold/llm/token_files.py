@@ -44,7 +44,7 @@ def write_token_files(
             flat = np.frombuffer(b"".join(blobs), dtype="<i4")
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), list_array(flat, lengths, pa.int32())], ["doc_id", "ids"])
 
-    ordered = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).repartitionByRange(n, "doc_id", "text").sortWithinPartitions("doc_id", "text")
+    ordered = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id", "text")
     rows = ordered.mapInArrow(encode, "doc_id long, ids array<int>").select("doc_id", F.spark_partition_id().alias("segment"), "ids")
     (rows.write.mode("overwrite").option("orc.stripe.size", stripe_bytes).option("orc.row.index.stride", row_index_stride)
         .option("orc.bloom.filter.columns", "doc_id").option("orc.bloom.filter.fpp", bloom_fpp).option("orc.create.index", "true").orc(path))
