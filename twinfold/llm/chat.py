@@ -56,8 +56,9 @@ def best_paths(nodes: DataFrame, ws: Workspace, keep: int = 1, max_doublings: in
             raise ValueError("the replies hold a cycle")
         cur = jumps[-1]
         far = cur.select(F.col("node").alias("up"), F.col("up").alias("up2"), F.col("steps").alias("steps2"), F.col("score").alias("score2"))
-        nxt = cur.join(far, "up", "left").select("node", F.col("up2").alias("up"), (F.col("steps") + F.coalesce("steps2", F.lit(0))).alias("steps"), (F.col("score") + F.coalesce("score2", F.lit(0.0))).alias("score"))
-        jumps.append(ws.keep(nxt, f"jump_{len(jumps)}"))
+        going = cur.filter("up is not null")  # nodes that reached their root take no further part
+        nxt = going.join(far, "up").select("node", F.col("up2").alias("up"), (F.col("steps") + F.coalesce("steps2", F.lit(0))).alias("steps"), (F.col("score") + F.coalesce("score2", F.lit(0.0))).alias("score"))
+        jumps.append(ws.keep(nxt.unionByName(cur.filter("up is null")), f"jump_{len(jumps)}"))
     whole = jumps[-1]  # steps: depth of the node; score: of its whole path
     parents = base.filter("up is not null").select(F.col("up").alias("node")).distinct()
     leaves = base.select("conv_id", "node").join(parents, "node", "left_anti").join(whole, "node")
