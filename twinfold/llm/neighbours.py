@@ -127,7 +127,7 @@ def cosine(q: np.ndarray, x: np.ndarray) -> np.ndarray:
 
 def nearest(
     rows: DataFrame, ws: Workspace, every: int = 50, k: int = 5, trees: int = 3, leaf_rows: int = 400,
-    search_share: float = 0.75, search_rows: int = 4000, sample_rows: int = 20_000, block_rows: int = 4000, seed: int = 11,
+    search_share: float = 1.2, search_rows: int = 4000, sample_rows: int = 20_000, block_rows: int = 4000, seed: int = 11,
 ) -> DataFrame:
     """rows(vec_id, embedding) to (query_id, rank, vec_id, score): the k nearest found of every row
     whose id is divisible by ``every``, by cosine, ties to the smaller id.
