@@ -3,7 +3,9 @@
 Trees split a bounded sample at perpendicular bisectors of random pairs. Every row is indexed: it
 goes down each tree to a leaf. A query walks all trees through one priority queue ordered by how
 far its path left the query's side, until the leaves it took hold as many rows as asked for. Queries and rows meet by
-leaf, in blocks of bounded size, where candidates are ranked by the exact measure.
+leaf, in blocks of bounded size, where candidates are ranked by the exact measure. A task goes through
+its blocks one after another and keeps each query's best over all of them, so what it hands on does not grow
+with the number of leaves.
 
 Equal vectors are one class: a class is indexed once, whatever its number of rows, and keeps the few
 smallest ids a query can ask for.
@@ -121,13 +123,67 @@ def vectors(column: pa.Array, dim: int) -> np.ndarray:
 
 
 def cosine(q: np.ndarray, x: np.ndarray) -> np.ndarray:
-    """Cosine of one vector with rows, in double precision; a row's value does not depend on the others."""
-    return (x * q).sum(axis=1) / (np.sqrt((x * x).sum(axis=1)) * np.sqrt((q * q).sum()))
+    """Cosine of paired rows in double precision; a pair's value does not depend on the others."""
+    return (x * q).sum(axis=1) / (np.sqrt((x * x).sum(axis=1)) * np.sqrt((q * q).sum(axis=1)))
+
+
+class Best:
+    """The ``keep`` best classes of each query class so far, merged over the leaves of a task.
+
+    Found rows wait in parts until ``limit`` of them are there, then each query's best stay. What still
+    fills half the limit is handed on, so memory is bounded whatever the number of queries.
+    """
+
+    def __init__(self, keep: int, limit: int = 1_000_000):
+        self.keep, self.limit, self.parts, self.held = keep, limit, [], 0
+
+    def add(self, query: np.ndarray, found: np.ndarray, score: np.ndarray) -> pa.RecordBatch | None:
+        self.parts.append(self._trim(query, found, score))
+        self.held += len(self.parts[-1][0])
+        if self.held < self.limit:
+            return None
+        self._merge()
+        return self.drain() if self.held > self.limit // 2 else None
+
+    def drain(self) -> pa.RecordBatch | None:
+        self._merge()
+        parts, self.parts, self.held = self.parts, [], 0
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in parts[0]], ["query_class", "class_id", "score"]) if parts else None
+
+    def _merge(self) -> None:
+        if self.parts:
+            self.parts = [self._trim(*(np.concatenate(x) for x in zip(*self.parts)))]
+            self.held = len(self.parts[0][0])
+
+    def _trim(self, query: np.ndarray, found: np.ndarray, score: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        order = np.lexsort((found, query))
+        query, found, score = query[order], found[order], score[order]
+        new = np.ones(len(query), dtype=bool)
+        new[1:] = (query[1:] != query[:-1]) | (found[1:] != found[:-1])
+        query, found, score = query[new], found[new], score[new]
+        order = np.lexsort((found, -score, query))
+        query, found, score = query[order], found[order], score[order]
+        first = np.flatnonzero(np.r_[True, query[1:] != query[:-1]]) if len(query) else np.empty(0, dtype=np.int64)
+        spot = np.arange(len(query)) - np.repeat(first, np.diff(np.r_[first, len(query)]))
+        return query[spot < self.keep], found[spot < self.keep], score[spot < self.keep]
+
+
+def compare(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, units: np.ndarray, keep: int):
+    """(query, found, score) parts that hold each query's ``keep`` best of the rows and all that tie with the last."""
+    at_once = max(1, 2_000_000 // len(ids))
+    for a in range(0, len(q), at_once):
+        near = unit(q[a : a + at_once]) @ units.T
+        top = min(keep, len(ids))
+        last = np.partition(near, len(ids) - top, axis=1)[:, len(ids) - top]
+        i, j = np.nonzero(near >= last[:, None] - 1e-12)  # the product rounds otherwise than the measure
+        for b in range(0, len(i), 50_000):
+            m, n = a + i[b : b + 50_000], j[b : b + 50_000]
+            yield q_ids[m], ids[n], cosine(q[m], x[n])
 
 
 def nearest(
-    rows: DataFrame, ws: Workspace, every: int = 50, k: int = 5, trees: int = 3, leaf_rows: int = 400,
-    search_share: float = 1.2, search_rows: int = 4000, sample_rows: int = 20_000, block_rows: int = 4000, seed: int = 11,
+    rows: DataFrame, ws: Workspace, every: int = 50, k: int = 5, trees: int = 3, leaf_rows: int = 100, leaf_share: float = 1 / 64,
+    search_share: float = 1.2, search_rows: int = 4000, sample_rows: int = 20_000, block_rows: int = 16_000, seed: int = 11,
 ) -> DataFrame:
     """rows(vec_id, embedding) to (query_id, rank, vec_id, score): the k nearest found of every row
     whose id is divisible by ``every``, by cosine, ties to the smaller id.
@@ -135,8 +191,9 @@ def nearest(
     Null ids and vectors that are null, empty, zero or hold null or non-finite components take no part;
     of several lengths the commonest counts (ties to the longer). Rows that repeat an id and vector
     count once. Fewer candidates give fewer rows, an empty table none; other columns are ignored.
-    ``sample_rows`` bounds the sample the trees are fitted on; leaves are as many as the rows need,
-    up to an eighth of the sample. A query's leaves hold ``search_share`` of the rows, ``search_rows`` at
+    ``sample_rows`` bounds the sample the trees are fitted on. A leaf holds up to ``leaf_share`` of the rows,
+    or ``leaf_rows`` where that is more, so the leaves a query takes do not multiply with the table; leaves
+    beyond ``block_rows`` are met in blocks. A query's leaves hold ``search_share`` of the rows, ``search_rows`` at
     least, a row counting once for each tree it is found in: high-dimensional vectors without clusters
     need a large share for a recall of 0.9, clustered ones a small one.
     """
@@ -161,9 +218,9 @@ def nearest(
     drawn = classes.select("class_id", "embedding").orderBy(F.xxhash64("class_id", F.lit(seed)), "class_id").limit(sample_rows).toArrow()
     sample = unit(np.array(drawn.column("embedding").to_pylist(), dtype=np.float64))
     wanted_rows = max(search_rows, int(search_share * total))
-    per_leaf = max(8, int(len(sample) * leaf_rows / max(total, 1)))
+    per_leaf = max(8, int(len(sample) * max(leaf_share, leaf_rows / max(total, 1))))
     forest = grow(sample, trees, per_leaf, seed)
-    box = spark.sparkContext.broadcast(forest)  # at most 2 * trees * sample_rows / 8 nodes
+    box = spark.sparkContext.broadcast(forest)  # some hundred nodes, at most 2 * trees * sample_rows / 8
 
     def down(batches):
         for batch in batches:
@@ -199,25 +256,34 @@ def nearest(
     stored = (classes.select("class_id", "embedding").join(placed, "class_id").select("class_id", "embedding", F.explode("leaves").alias("leaf"))
         .select("leaf", F.pmod(F.xxhash64("class_id"), spread).cast("int").alias("block"), "class_id", "embedding", F.lit(False).alias("asks")))
 
-    def rank(group: pa.Table) -> pa.Table:
-        asks = group.column("asks").to_numpy()
-        ids = group.column("class_id").to_numpy()
-        x = vectors(group.column("embedding").combine_chunks(), dim)
-        q, c = np.flatnonzero(asks), np.flatnonzero(~asks)
-        out = [[], [], []]
-        if len(q) and len(c):
-            near = unit(x[q]) @ unit(x[c]).T
-            top = min(len(c), k + 4)
-            best = np.argpartition(-near, top - 1, axis=1)[:, :top]
-            for i, b in zip(q, best):
-                s = cosine(x[i], x[c[b]])
-                for j in np.lexsort((ids[c[b]], -s))[: k + 1]:
-                    out[0].append(ids[i]), out[1].append(ids[c[b[j]]]), out[2].append(s[j])
-        return pa.table([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.float64())], names=["query_class", "class_id", "score"])
-
-    pairs = probes.unionByName(stored.select(probes.columns)).groupBy("leaf", "block").applyInArrow(rank, "query_class long, class_id long, score double")
+    def rank(batches):
+        """Rows arrive by leaf and block, the stored ones first; a block of them is in memory at a time."""
+        best, here, ids, x, units = Best(k + 1), None, [], [], None
+        for batch in batches:
+            leaf, block, asks, of = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("leaf", "block", "asks", "class_id"))
+            data = vectors(batch.column("embedding"), dim)
+            turns = np.flatnonzero((leaf[1:] != leaf[:-1]) | (block[1:] != block[:-1]) | (asks[1:] != asks[:-1])) + 1
+            for a, b in zip(np.r_[0, turns], np.r_[turns, len(leaf)]):
+                if here != (leaf[a], block[a]):
+                    here, ids, x, units = (leaf[a], block[a]), [], [], None
+                if not asks[a]:
+                    ids.append(of[a:b]), x.append(data[a:b])
+                elif ids:
+                    if units is None:
+                        ids, x = [np.concatenate(ids)], [np.concatenate(x)]
+                        units = unit(x[0])
+                    for part in compare(of[a:b], data[a:b], ids[0], x[0], units, k + 1):
+                        full = best.add(*part)
+                        if full is not None:
+                            yield full
+        rest = best.drain()
+        if rest is not None:
+            yield rest
+
+    met = probes.unionByName(stored.select(probes.columns)).repartition("leaf", "block").sortWithinPartitions("leaf", "block", "asks")
+    pairs = met.mapInArrow(rank, "query_class long, class_id long, score double")
     order = Window.partitionBy("query_class").orderBy(F.desc("score"), "class_id")
-    best = ws.keep(pairs.distinct().withColumn("n", F.row_number().over(order)).filter(F.col("n") <= k + 1).select("query_class", "class_id", "score"), "best")
+    best = ws.keep(pairs.groupBy("query_class", "class_id").agg(F.max("score").alias("score")).withColumn("n", F.row_number().over(order)).filter(F.col("n") <= k + 1).select("query_class", "class_id", "score"), "best")
     found = best.join(classes.select("class_id", "members"), "class_id").groupBy(F.col("query_class")).agg(F.collect_list(F.struct((-F.col("score")).alias("s"), F.col("members"))).alias("near"))  # k + 1 classes
     flat = F.array_sort(F.flatten(F.transform("near", lambda n: F.transform(n["members"], lambda m: F.struct(n["s"].alias("s"), m.alias("id"))))))
     ranked = asked.join(found.select(F.col("query_class").alias("class_id"), flat.alias("near")), "class_id").select("query_id", F.slice(F.filter("near", lambda n: n["id"] != F.col("query_id")), 1, k).alias("near"))
