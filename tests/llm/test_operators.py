@@ -327,6 +327,42 @@ def test_decontamination(spark):
     assert decontamination.decontaminated(docs, items.limit(0), Workspace(spark, "t")).count() == docs.count()
 
 
+def brute_run(doc, item, least, share=(4, 5)):
+    """The most equal words of a run with ``least`` of them and the share, over all diagonals; 0 where none has."""
+    best = 0
+    for g in range(-len(item), len(doc)):
+        same = [doc[j + g] == w for j, w in enumerate(item) if 0 <= j + g < len(doc)]
+        for i in range(len(same)):
+            for j in range(i + 1, len(same) + 1):
+                n = sum(same[i:j])
+                if n >= least and n * share[1] >= share[0] * (j - i):
+                    best = max(best, n)
+    return best
+
+
+def test_decontamination_runs_equal_brute_force():
+    rng = np.random.default_rng(6)
+    for _ in range(150):
+        item = rng.integers(0, 50, rng.integers(14, 40)).astype(np.uint64)
+        doc = np.concatenate([rng.integers(100, 200, 5), np.where(rng.random(len(item)) < rng.choice([0.0, 0.1, 0.25, 0.4]), 99, item), rng.integers(100, 200, 5)]).astype(np.uint64)
+        found = [r for g in range(-len(item), len(doc)) if (r := decontamination.best_run(doc, item, g, 13, 800))]
+        assert max((r[2] for r in found), default=0) == brute_run(doc.tolist(), item.tolist(), 13)
+        assert all(5 * e >= 4 * n for _, n, e in found)
+
+
+def test_decontamination_of_stretched_and_hidden_runs(spark):
+    rng = np.random.default_rng(7)
+    words = [f"v{i}" for i in range(9000)]
+    item = list(rng.choice(words, 59, replace=False))
+    stretched = item[:15] + [w if i % 3 else "other" for i, w in enumerate(item[15:])]
+    hidden = [w if i % 3 else "other" for i, w in enumerate(item)] + ["between"] + item[:14]
+    docs = docs_of(spark, [(i, " ".join(["fill"] * 20 + t)) for i, t in enumerate((stretched, hidden, item[:12] + ["no"] * 12))])
+    items = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    got = {r.doc_id: r for r in decontamination.contaminations(docs, items, Workspace(spark, "t")).collect()}
+    assert sorted(got) == [0, 1] and all(r.equal >= 13 and 5 * r.equal >= 4 * r.length for r in got.values())
+    assert [r.doc_id for r in decontamination.decontaminated(docs, items, Workspace(spark, "t")).collect()] == [2]
+
+
 def brute_base(text):
     out = []
     for m in re.finditer(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", text, re.I | re.A):

@@ -108,39 +108,44 @@ def document_hits(docs: DataFrame, bits) -> DataFrame:
     return keyed.mapInArrow(run, f"row_id long, doc_id long, words array<long>, {HASH_SCHEMA}")
 
 
-def best_overlap(doc: np.ndarray, item: np.ndarray, diagonal: int, drop: int) -> tuple[int, int, int]:
-    """(start in the document, length, equal words) of the best run on a diagonal.
-
-    A run scores 1 for an equal word and -1 for a substituted one and ends where it falls ``drop``
-    below its best.
+def best_run(doc: np.ndarray, item: np.ndarray, diagonal: int, least: int, permille: int) -> tuple[int, int, int] | None:
+    """(start in the document, length, equal words) of the run on a diagonal that has the most equal
+    words, the shortest and first of these, among all with ``least`` equal words and ``permille`` of
+    their words equal; None where no run has them.
+
+    An equal word adds 1000 - permille to a sum and a substituted one takes permille off, so a run
+    qualifies where the sum does not fall between its ends. The furthest such end is looked up for
+    every start; runs end in an equal word.
     """
     a = max(0, diagonal)
     b = min(len(doc), len(item) + diagonal)
+    if b - a < least:
+        return None
     same = doc[a:b] == item[a - diagonal : b - diagonal]
-    best = (0, 0, 0)
-    start = score = top = equal = end = equal_end = 0
-    for i, ok in enumerate(same.tolist()):
-        if score == 0 and not ok:
-            start, equal, top = i + 1, 0, 0
-            continue
-        score, equal = score + (1 if ok else -1), equal + ok
-        if score > top:
-            top, end, equal_end = score, i + 1, equal
-            if equal_end > best[2]:
-                best = (a + start, end - start, equal_end)
-        if score <= 0 or top - score >= drop:
-            start, score, equal, top = i + 1, 0, 0, 0
-    return best
-
-
-def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, drop: int = 4) -> DataFrame:
-    """(row_id, doc_id, item_id, start, length, equal, item_words): the best verified run of each document and item that share a seed.
+    equal = np.concatenate([[0], np.cumsum(same)])
+    if equal[-1] < least:
+        return None
+    total = 1000 * equal - permille * np.arange(len(equal))
+    ahead = np.maximum.accumulate(total[::-1])[::-1]  # the highest sum from here on, never rising
+    end = np.searchsorted(-ahead, -total, side="right") - 1
+    last = np.concatenate([[0], np.maximum.accumulate(np.where(same, np.arange(1, len(equal)), 0))])[end]
+    start = np.flatnonzero(same)
+    n = equal[last[start]] - equal[start]
+    if n.max() < least:
+        return None
+    best = min(start[n == n.max()].tolist(), key=lambda i: (last[i] - i, i))
+    return a + best, int(last[best]) - best, int(n.max())
+
+
+def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, least_words: int = 13, least_equal: float = 0.8) -> DataFrame:
+    """(row_id, doc_id, item_id, start, length, equal, item_words): the best run of each document and item that share a seed, among the runs that qualify as ``contaminations`` states.
 
     Null and short texts have no windows and never match; rows that repeat an id are matched each; a
     null item_id is no item; empty tables give no rows; other columns are ignored. Punctuation, ASCII
     case and blanks do not count.
     """
     spark = docs.sparkSession
+    permille = round(1000 * least_equal)
     bench = ws.keep(benchmark_seeds(items), "bench")
     known = bench.select("item_id", F.explode(F.arrays_zip("pos", "hash")).alias("s")).select("item_id", F.col("s.pos").alias("item_pos"), F.col("s.hash").alias("hash"))
     bits = spark.sparkContext.broadcast(seed_filter(known.select("hash")))  # FILTER_BITS / 8 bytes, whatever the benchmark
@@ -156,8 +161,9 @@ def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, drop: int = 4) ->
             docs_, items_ = batch.column("words"), batch.column("item_words")
             for i, (r, d, k, diagonals) in enumerate(zip(*cols)):
                 x, y = docs_[i].values.to_numpy(), items_[i].values.to_numpy()
-                start, length, equal = max((best_overlap(x, y, g, drop) for g in diagonals), key=lambda t: (t[2], -t[1], -t[0]))
-                out.append((r, d, k, start, length, equal, len(y)))
+                runs = [run for g in diagonals if (run := best_run(x, y, g, min(least_words, len(y)), permille))]
+                if runs:
+                    out.append((r, d, k, *max(runs, key=lambda t: (t[2], -t[1], -t[0])), len(y)))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], ["row_id", "doc_id", "item_id", "start", "length", "equal", "item_words"])
 
@@ -168,8 +174,7 @@ def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, drop: int = 4) ->
 def contaminations(docs: DataFrame, items: DataFrame, ws: Workspace, least_words: int = 13, least_equal: float = 0.8) -> DataFrame:
     """The overlaps that count as leaks: at least ``least_words`` equal words (or the whole item if it
     is shorter), and ``least_equal`` of the run's words equal."""
-    found = overlaps(docs, items, ws)
-    return found.filter((F.col("equal") >= F.least(F.lit(least_words), F.col("item_words"))) & (F.col("equal") >= least_equal * F.col("length")))
+    return overlaps(docs, items, ws, least_words, least_equal)
 
 
 def decontaminated(docs: DataFrame, items: DataFrame, ws: Workspace) -> DataFrame:
