@@ -363,6 +363,40 @@ def test_decontamination_of_stretched_and_hidden_runs(spark):
     assert [r.doc_id for r in decontamination.decontaminated(docs, items, Workspace(spark, "t")).collect()] == [2]
 
 
+def test_decontamination_of_short_items(spark):
+    rng = np.random.default_rng(8)
+    words = [f"v{i}" for i in range(9000)]
+    texts, want, items = [], set(), []
+    for n in range(1, 15):
+        item = list(rng.choice(words, n, replace=False))
+        need = 13 if n > 13 else -(-4 * n // 5)
+        items.append((n, " ".join(item)))
+        for wrong in range(4):
+            for _ in range(3):
+                at = set(rng.choice(n, min(wrong, n), replace=False).tolist())
+                doc = ["fill"] * 20 + [w if i not in at else "other" for i, w in enumerate(item)] + ["fill"]
+                texts.append((len(texts), " ".join(doc)))
+                if brute_run(doc, item, need):
+                    want.add((texts[-1][0], n))
+        texts.append((len(texts), items[-1][1]))
+        want.add((texts[-1][0], n))
+    got = decontamination.contaminations(docs_of(spark, texts), spark.createDataFrame(items, "item_id long, text string"), Workspace(spark, "t")).collect()
+    assert {(r.doc_id, r.item_id) for r in got} == want and len(want) > 60
+
+
+def test_decontamination_seeds_meet_every_run():
+    rng = np.random.default_rng(9)
+    assert decontamination.sure_mask(13, 800) == "1111"
+    for _ in range(2000):
+        n = int(rng.integers(16, 41))
+        wrong = rng.choice(n, min(n // 5, n - 13), replace=False)
+        item = np.arange(n, dtype=np.uint64)
+        doc = item.copy()
+        doc[wrong] = 999
+        a, b = (decontamination.seeds(h, [*decontamination.MASKS, decontamination.sure_mask(13, 800)]) for h in (item, doc))
+        assert set(zip(*map(np.ndarray.tolist, a))) & set(zip(*map(np.ndarray.tolist, b)))
+
+
 def brute_base(text):
     out = []
     for m in re.finditer(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", text, re.I | re.A):

@@ -1,7 +1,8 @@
 """Operator 7: benchmark decontamination by spaced seeds.
 
 A seed is a window of words under a fixed mask that ignores some positions, so a window with
-substituted words still gives the same hash under a mask that skips them. Window hashes of the
+substituted words still gives the same hash under a mask that skips them. An item that counts as a
+whole is cut into one piece more than it may have substitutions, so one piece is always equal. The hashes of the
 benchmark become a Bloom filter of fixed size that thins the documents' windows in one scan; what
 passes is joined with the benchmark's hashes exactly, and every document and item that share a seed
 are aligned at the seed's diagonal and compared word by word around it.
@@ -31,15 +32,47 @@ def text_words(text: bytes | None) -> np.ndarray:
     return word_hashes(WORD.findall((text or b"").lower()))
 
 
-def seeds(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def least_equal_words(n: int, least: int, permille: int) -> int:
+    """Equal words that an item of n words needs: ``least``, or the share of a whole item of up to ``least`` words."""
+    return least if n > least else -(-n * permille // 1000)
+
+
+def sure_mask(least: int, permille: int) -> str:
+    """The longest window of equal words that every run of ``least`` equal words and that share has: 4 for 13 and 800."""
+    lengths = range(least, 100 * least + 1000)
+    wrong = [min(n * (1000 - permille) // 1000, n - least) for n in lengths]
+    return "1" * min(-(-(n - w) // (w + 1)) for n, w in zip(lengths, wrong))
+
+
+def windows(h: np.ndarray, mask: str) -> np.ndarray:
+    """Hashes of all windows under a mask. The mask takes part, so equal hashes are windows of one mask."""
+    n = len(h) - len(mask) + 1
+    if n <= 0:
+        return np.empty(0, np.uint64)
+    return chained([h[i : i + n] for i, on in enumerate(mask) if on == "1"] + [np.full(n, int("1" + mask, 2), np.uint64)])
+
+
+def seeds(h: np.ndarray, masks: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Positions and hashes of all windows under all masks."""
-    pos, out = [], []
-    for number, mask in enumerate(MASKS):
-        n = len(h) - len(mask) + 1
-        if n > 0:
-            out.append(chained([h[i : i + n] for i, on in enumerate(mask) if on == "1"] + [np.full(n, number, np.uint64)]))
-            pos.append(np.arange(n, dtype=np.int32))
-    return (np.concatenate(pos), np.concatenate(out)) if out else (np.empty(0, np.int32), np.empty(0, np.uint64))
+    found = [windows(h, m) for m in masks]
+    return np.concatenate([np.arange(len(w), dtype=np.int32) for w in found] or [np.empty(0, np.int32)]), np.concatenate(found or [np.empty(0, np.uint64)])
+
+
+def pieces(n: int, substitutions: int) -> list[tuple[int, int]]:
+    """(start, length) of n words cut into ``substitutions`` + 1 pieces of nearly equal length."""
+    cuts = [n * i // (substitutions + 1) for i in range(substitutions + 2)]
+    return [(i, j - i) for i, j in zip(cuts, cuts[1:])]
+
+
+def item_seeds(h: np.ndarray, least: int, permille: int) -> tuple[np.ndarray, np.ndarray, list[str]]:
+    """Positions, hashes and masks of an item's seeds: its pieces where it counts as a whole, else all windows."""
+    if len(h) > least:
+        masks = [*MASKS, sure_mask(least, permille)]
+        return (*seeds(h, masks), masks)
+    cut = pieces(len(h), len(h) - least_equal_words(len(h), least, permille)) if len(h) else []
+    masks = ["1" * n for _, n in cut]
+    found = [windows(h[i : i + n], m) for (i, n), m in zip(cut, masks)]
+    return np.array([i for i, _ in cut], np.int32), np.concatenate(found or [np.empty(0, np.uint64)]), masks
 
 
 def filter_slots(h: np.ndarray) -> list[np.ndarray]:
@@ -48,18 +81,18 @@ def filter_slots(h: np.ndarray) -> list[np.ndarray]:
     return [((g >> np.uint64(k)) & np.uint64(FILTER_BITS - 1)).astype(np.int64) for k in (0, 20, 40)]
 
 
-def benchmark_seeds(items: DataFrame) -> DataFrame:
+def benchmark_seeds(items: DataFrame, least: int, permille: int) -> DataFrame:
     def run(batches):
         for batch in batches:
             found = [text_words(t) for t in byte_rows(batch.column("text"))]
-            both = [seeds(h) for h in found]
-            n = np.array([len(p) for p, _ in both])
+            both = [item_seeds(h, least, permille) for h in found]
+            n = np.array([len(p) for p, _, _ in both])
             none = [np.empty(0, np.uint64)]
             yield pa.RecordBatch.from_arrays([
                 batch.column("item_id"), list_array(np.concatenate(found or none).view(np.int64), np.array([len(h) for h in found]), pa.int64()),
-                list_array(np.concatenate([p for p, _ in both] or [np.empty(0, np.int32)]), n, pa.int32()), list_array(np.concatenate([h for _, h in both] or none).view(np.int64), n, pa.int64())], ["item_id", "words", "pos", "hash"])
+                list_array(np.concatenate([p for p, _, _ in both] or [np.empty(0, np.int32)]), n, pa.int32()), list_array(np.concatenate([h for _, h, _ in both] or none).view(np.int64), n, pa.int64()), pa.array([m for _, _, m in both], pa.list_(pa.string()))], ["item_id", "words", "pos", "hash", "masks"])
 
-    return items.select(F.col("item_id").cast("long"), "text").filter("item_id is not null").mapInArrow(run, f"item_id long, words array<long>, {HASH_SCHEMA}")
+    return items.select(F.col("item_id").cast("long"), "text").filter("item_id is not null").mapInArrow(run, f"item_id long, words array<long>, {HASH_SCHEMA}, masks array<string>")
 
 
 def seed_filter(hashes: DataFrame) -> bytes:
@@ -82,7 +115,7 @@ def row_key() -> Column:
     return F.xxhash64("doc_id", "text")
 
 
-def document_hits(docs: DataFrame, bits) -> DataFrame:
+def document_hits(docs: DataFrame, bits, masks: list[str]) -> DataFrame:
     """Documents with windows that pass the filter: (row_id, doc_id, words, pos, hash)."""
 
     def run(batches):
@@ -91,7 +124,7 @@ def document_hits(docs: DataFrame, bits) -> DataFrame:
             row, doc, words, pos, hit = [], [], [], [], []
             for r, d, text in zip(batch.column("row_id").to_pylist(), batch.column("doc_id").to_pylist(), byte_rows(batch.column("text"))):
                 h = text_words(text)
-                p, s = seeds(h)
+                p, s = seeds(h, masks)
                 for slot in range(3):
                     if len(s):
                         on = table[filter_slots(s)[slot]] != 0
@@ -140,16 +173,17 @@ def best_run(doc: np.ndarray, item: np.ndarray, diagonal: int, least: int, permi
 def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, least_words: int = 13, least_equal: float = 0.8) -> DataFrame:
     """(row_id, doc_id, item_id, start, length, equal, item_words): the best run of each document and item that share a seed, among the runs that qualify as ``contaminations`` states.
 
-    Null and short texts have no windows and never match; rows that repeat an id are matched each; a
+    Null and empty texts have no windows and never match; rows that repeat an id are matched each; a
     null item_id is no item; empty tables give no rows; other columns are ignored. Punctuation, ASCII
     case and blanks do not count.
     """
     spark = docs.sparkSession
     permille = round(1000 * least_equal)
-    bench = ws.keep(benchmark_seeds(items), "bench")
+    bench = ws.keep(benchmark_seeds(items, least_words, permille), "bench")
+    masks = sorted(r["mask"] for r in bench.select(F.explode("masks").alias("mask")).distinct().collect())  # the fixed ones and at most one per length of a piece
     known = bench.select("item_id", F.explode(F.arrays_zip("pos", "hash")).alias("s")).select("item_id", F.col("s.pos").alias("item_pos"), F.col("s.hash").alias("hash"))
     bits = spark.sparkContext.broadcast(seed_filter(known.select("hash")))  # FILTER_BITS / 8 bytes, whatever the benchmark
-    hits = ws.keep(document_hits(docs, bits), "hits")
+    hits = ws.keep(document_hits(docs, bits, masks), "hits")
     spots = hits.select("row_id", F.explode(F.arrays_zip("pos", "hash")).alias("s")).select("row_id", F.col("s.pos").alias("pos"), F.col("s.hash").alias("hash"))
     lines = spots.join(known, "hash").select("row_id", "item_id", (F.col("pos") - F.col("item_pos")).alias("diagonal")).distinct()
     pairs = lines.groupBy("row_id", "item_id").agg(F.sort_array(F.collect_set("diagonal")).alias("diagonals"))  # at most the document's words plus the item's
@@ -161,7 +195,7 @@ def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, least_words: int
             docs_, items_ = batch.column("words"), batch.column("item_words")
             for i, (r, d, k, diagonals) in enumerate(zip(*cols)):
                 x, y = docs_[i].values.to_numpy(), items_[i].values.to_numpy()
-                runs = [run for g in diagonals if (run := best_run(x, y, g, min(least_words, len(y)), permille))]
+                runs = [run for g in diagonals if (run := best_run(x, y, g, least_equal_words(len(y), least_words, permille), permille))]
                 if runs:
                     out.append((r, d, k, *max(runs, key=lambda t: (t[2], -t[1], -t[0])), len(y)))
             if out:
@@ -172,8 +206,9 @@ def overlaps(docs: DataFrame, items: DataFrame, ws: Workspace, least_words: int
 
 
 def contaminations(docs: DataFrame, items: DataFrame, ws: Workspace, least_words: int = 13, least_equal: float = 0.8) -> DataFrame:
-    """The overlaps that count as leaks: at least ``least_words`` equal words (or the whole item if it
-    is shorter), and ``least_equal`` of the run's words equal."""
+    """The overlaps that count as leaks: at least ``least_words`` equal words (of an item of up to that
+    many words: ``least_equal`` of the whole item), and ``least_equal`` of the run's words equal.
+    Every such run has a seed: a long one equal words in a row under ``sure_mask``, a short item a piece."""
     return overlaps(docs, items, ws, least_words, least_equal)
 
 
