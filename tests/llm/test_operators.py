@@ -430,6 +430,22 @@ def test_secrets_battery_tells_random_from_words(spark):
     assert not any("random" in got[200 + i] for i in range(len(words)))
 
 
+def test_secrets_values_after_names_and_short_tokens(spark):
+    rng = np.random.default_rng(5)
+    draw = lambda n: "".join(rng.choice(list(secrets.ALPHABETS["base64"]), n))
+    plain = lambda n: "".join(rng.choice(list(secrets.ALPHABETS["base64"][:62]), n))
+    before = ["AWS_SECRET_ACCESS_KEY=", "client_key=", "https://h.example/a?sig=", "see "]
+    texts, want = [], []
+    for i in range(240):
+        head, key = (before[i % 4], plain(40)) if i < 160 else ("my_name-", plain(20) + "+/" + plain(18)) if i < 200 else ("see ", draw(17))
+        texts.append(head + key + ("==" if i % 2 else "") + " end")
+        want.append(f"random:{len(head)}:{len(head) + len(key) + 2 * (i % 2)}")
+    got = {r.doc_id: r.s for r in secrets.scan(docs_of(spark, list(enumerate(texts))), Workspace(spark, "t")).select("doc_id", secrets.span_text(F.col("spans")).alias("s")).collect()}
+    hit = [w in got[i].split(",") for i, w in enumerate(want)]
+    assert np.mean(hit[:160]) > 0.85 and np.mean(hit[160:200]) > 0.85 and np.mean(hit[200:]) > 0.85
+    assert secrets.least_length(80) == 14 and not any("random" in r.s for r in secrets.scan(docs_of(spark, [(1, "see 0123456789abc here = = ===")]), Workspace(spark, "t")).select(secrets.span_text(F.col("spans")).alias("s")).collect())
+
+
 def luhn(digits):
     total = 0
     for i, c in enumerate(reversed(digits)):

@@ -24,7 +24,8 @@ ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?
 ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"(?<![0-9a-f])[0-9a-f]{16,}"  # a maximal run, as the class has no other way to match
 LEAST_ASSIGN, LEAST_ACCESS = 12, 18
-TOKEN = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{20,}"
+#: Characters of a token, and of the parts in which one that fits no alphabet is tested. An equals sign is only padding at the end.
+TOKEN, PARTS = "A-Za-z0-9+/_-", ("A-Za-z0-9+/", "A-Za-z0-9_-")
 
 #: Alphabets by encoding, most restrictive first.
 ALPHABETS = {
@@ -57,6 +58,28 @@ def found_spans(text: Column, pattern: str, least: int = 0, group: int = 0) -> C
     return F.when(text.rlike(pattern), walked).otherwise(zero["out"])
 
 
+def least_length(bits: float) -> int:
+    """The fewest characters that hold ``bits`` under the largest alphabet."""
+    return math.ceil(bits / math.log2(max(map(len, ALPHABETS.values()))))
+
+
+def token_pattern(chars: str, least: int) -> str:
+    return rf"(?<![{chars}])[{chars}]{{{least},}}(?:=+(?![={TOKEN}]))?"
+
+
+def token_spans(text: Column, least: int) -> Column:
+    """array<struct(start, end, n, value)> of the tokens of ``least`` characters; one that mixes +/ with -_ is
+    replaced by its parts under either alphabet, each once."""
+
+    def parts(t: Column) -> Column:
+        found = F.array_distinct(F.concat(*[found_spans(t["value"], token_pattern(c, least)) for c in PARTS]))
+        return F.transform(found, lambda s: F.struct((t["start"] + s["start"]).alias("start"), (t["start"] + s["end"]).alias("end"), s["n"].alias("n"), s["value"].alias("value")))
+
+    mixed = lambda t: t["value"].rlike("[+/]") & t["value"].rlike("[_-]")
+    tokens = found_spans(text, token_pattern(TOKEN, least))
+    return F.flatten(F.transform(tokens, lambda t: F.when(mixed(t), parts(t)).otherwise(F.array(t))))
+
+
 def encoding_of(value: Column) -> Column:
     def fits(chars: str) -> Column:
         safe = "".join("\\" + c if c in "+/-_" else c for c in chars)
@@ -80,7 +103,7 @@ def battery(tokens: DataFrame) -> DataFrame:
     """
     body = F.rtrim(F.col("value"), F.lit("="))
     alphabet = F.element_at(F.create_map(*[x for k, v in ALPHABETS.items() for x in (F.lit(k), F.lit(v))]), F.col("encoding"))
-    named = tokens.withColumn("body", body).withColumn("encoding", encoding_of(F.col("body"))).filter("encoding is not null and length(body) >= 16").withColumn("alphabet", alphabet)
+    named = tokens.withColumn("body", body).withColumn("encoding", encoding_of(F.col("body"))).filter("encoding is not null and length(body) >= 2").withColumn("alphabet", alphabet)
     indexed = named.withColumn("x", F.expr("transform(sequence(1, length(body)), i -> instr(alphabet, substr(body, i, 1)) - 1)")).withColumn("n", F.size("x")).withColumn("m", F.length("alphabet"))
     sliced = indexed.withColumn("k", F.expr("greatest(2, least(m, int(n / 5), 16))"))
     uniform = F.expr("""aggregate(sequence(0, k - 1), 0.0D, (s, j) -> s +
@@ -123,7 +146,8 @@ def scan(docs: DataFrame, ws: Workspace, rate: float = 0.05, least_bits: float =
     """Per row of docs: doc_id and spans, array<struct(start, kind_no, kind, end)> in order.
 
     Tokens under ``least_bits`` of capacity (symbols times log2 of the alphabet) are too short to tell
-    and add no span, nor do tokens inside a base span or in which randomness is rejected. Null text is empty
+    and add no span, nor do tokens inside a base span or in which randomness is rejected. A name and its
+    value on both sides of an equals sign are two tokens; of spans of parts, one inside another goes. Null text is empty
     and gives no spans; repeated rows give a row each; an empty table gives none; other columns are
     ignored.
     """
@@ -131,17 +155,19 @@ def scan(docs: DataFrame, ws: Workspace, rate: float = 0.05, least_bits: float =
     kinds = [("assign", found_spans(body, ASSIGN, LEAST_ASSIGN, 2)), ("access", found_spans(body, ACCESS, LEAST_ACCESS)), ("hex", found_spans(body, HEX))]
     as_spans = lambda c, no, kind: F.transform(c, lambda s: F.struct(s["start"].alias("start"), F.lit(no).alias("kind_no"), F.lit(kind).alias("kind"), s["end"].alias("end")))
     base = F.array_sort(F.concat(*[as_spans(c, no, kind) for no, (kind, c) in enumerate(kinds)]))
-    tokens = found_spans(body, TOKEN)
+    tokens = token_spans(body, least_length(least_bits))
     rows = docs.select(F.monotonically_increasing_id().alias("row_id"), F.col("doc_id").cast("long"), base.alias("base"), tokens.alias("tokens"))
     outside = F.filter("tokens", lambda t: ~F.exists("base", lambda s: (s["start"] <= t["start"]) & (t["end"] <= s["end"])))
     rows = ws.keep(rows.withColumn("tokens", outside), "scanned")
     exploded = rows.filter(F.size("tokens") > 0).select("row_id", F.explode("tokens").alias("t")).select("row_id", "t.start", "t.end", "t.value")
     capacity = F.col("n") * F.element_at(F.create_map(*[x for k, v in ALPHABETS.items() for x in (F.lit(k), F.lit(math.log2(len(v))))]), F.col("encoding"))
     tested = battery(exploded).withColumn("bits", capacity).withColumn("stratum", F.concat_ws("|", "encoding", length_band(F.col("n")).cast("string"))).withColumn("bin", F.least(F.floor(-F.log2(F.greatest("p", F.lit(1e-300))) * BIN_STEPS), F.lit(BINS)).cast("int"))
-    tested = ws.keep(tested, "tested")
+    tested = ws.keep(tested.filter(F.col("bits") >= least_bits), "tested")
     cuts = cutoffs(tested, rate)
     limit = F.coalesce(F.element_at(F.create_map(*[x for k, v in cuts.items() for x in (F.lit(k), F.lit(v))]), F.col("stratum")), F.lit(BINS + 1)) if cuts else F.lit(BINS + 1)
-    random = tested.filter((F.col("bin") < limit) & (F.col("bits") >= least_bits)).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
+    random = tested.filter(F.col("bin") < limit).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
+    inside = lambda s, t: (t["start"] <= s["start"]) & (s["end"] <= t["end"]) & ((t["start"] < s["start"]) | (s["end"] < t["end"]))
+    random = random.withColumn("random", F.filter("random", lambda s: ~F.exists("random", lambda t: inside(s, t))))
     none = F.array().cast("array<struct<start:int,kind_no:int,kind:string,end:int>>")
     return rows.join(random, "row_id", "left").select("doc_id", "base", F.array_sort(F.concat("base", F.coalesce("random", none))).alias("spans"))
 
