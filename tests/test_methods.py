@@ -11,6 +11,7 @@ from twinfold.functions import text as tx
 from twinfold.functions.text import TokenRules
 from twinfold.operators import baselines, drift, evaluate, exact, groups, near, present, rankcorr, rarity, search, taxonomy
 from twinfold.operators.components import connected_components
+from twinfold.plans import methods
 from twinfold.runtime import Workspace, table
 
 
@@ -163,6 +164,17 @@ def test_six_types(spark):
     assert {(r.a, r.b): r.type for r in taxonomy.classify(p, d).collect()} == {(0, 1): "exact", (0, 2): "excerpt", (0, 3): "elaboration", (0, 4): "insertion", (0, 5): "focus", (1, 5): "other"}
 
 
+def test_census_types_do_not_need_a_shared_vector(spark):
+    long = " ".join(f"w{i}" for i in range(2000))
+    texts = [long, " ".join(f"w{i}" for i in range(300)), "12 34", "12 34", "x y z", long + " more"]
+    docs = docs_of(spark, texts)
+    vecs = [list(range(60)), list(range(9)) + list(range(100, 151)), [], [], list(range(200, 230)), list(range(60))]
+    sig = spark.createDataFrame(list(enumerate(vecs)), "doc_id long, vec array<int>")
+    results = spark.createDataFrame([(q, d) for q, ds in ((1, range(5)), (2, (0, 1))) for d in ds], "query_id long, doc_id long")
+    got = {(r.query_id, r.a, r.b): r.type for r in methods.typed_in_results(results, sig, docs, Workspace(spark, "t"), "x").collect()}
+    assert len(got) == 11 and {k: v for k, v in got.items() if v != "other"} == {(1, 0, 1): "excerpt", (2, 0, 1): "excerpt", (1, 2, 3): "exact"}
+
+
 def test_agreement_measures(spark):
     s = lambda rows: spark.createDataFrame(rows, "query_id long, lead long, doc_id long")
     found, truth = s([(1, 1, 1), (1, 1, 2), (1, 5, 5), (1, 5, 6), (2, 9, 9)]), s([(1, 1, 1), (1, 1, 2), (1, 1, 3), (2, 4, 4), (2, 4, 5)])

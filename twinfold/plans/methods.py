@@ -575,6 +575,18 @@ def typed_pairs(sig: DataFrame, docs: DataFrame) -> DataFrame:
     return taxonomy.classify(p.select("a", "b", (F.col("shared") / F.greatest("ma", "mb")).alias("share")), docs)
 
 
+def typed_in_results(results: DataFrame, sig: DataFrame, docs: DataFrame, ws: Workspace, name: str) -> DataFrame:
+    """(query_id, a, b, type) of all pairs inside each result list; the overlap of vectors bounds ``focus`` alone."""
+    listed = results.select("query_id", "doc_id")
+    met = listed.withColumnRenamed("doc_id", "a").join(listed.withColumnRenamed("doc_id", "b"), "query_id").filter("a < b")
+    met = ws.keep(met, f"met_{name}")
+    vec = lambda p: sig.select(F.col("doc_id").alias(p), F.col("vec").alias(f"{p}_vec"))
+    longest = F.greatest(F.size("a_vec"), F.size("b_vec"), F.lit(1))
+    pairs = met.select("a", "b").distinct().join(vec("a"), "a").join(vec("b"), "b").select("a", "b", (near.shared_count(F.col("a_vec"), F.col("b_vec")) / longest).alias("share"))
+    kinds = taxonomy.classify(pairs, docs.join(listed.select("doc_id").distinct(), "doc_id", "left_semi"))
+    return met.join(kinds, ["a", "b"]).select("query_id", "a", "b", "type")
+
+
 @query(TYPED)
 def x_taxonomy_pairs(spark, sf):
     sig, docs, _, _ = signed(spark, sf)
@@ -585,15 +597,12 @@ def x_taxonomy_pairs(spark, sf):
 def w1_census(spark, sf):
     """(collection, measure, value): 25 benchmark queries on A, 25 user turns on B, top 20, types of duplicate sets."""
     sig, docs, t, ws = signed(spark, sf)
-    kinds = ws.keep(typed_pairs(sig, docs), "typed")
     titles = docs.select("doc_id", tx.split_title(F.col("text"))[0].alias("title"))
     both = asked(spark, sf, 25, 25)
     out = []
     for name, qs, ds in (("A", both.filter("query_id < 25"), docs.filter("doc_id % 1000 < 933")), ("B", both.filter("query_id >= 1000"), docs)):
         res = ws.keep(search.ranked_lists(qs, ds, t), f"results_{name}")
-        r = res.select("query_id", "doc_id")
-        typed = kinds.join(r.withColumnRenamed("doc_id", "a"), "a").join(r.withColumnRenamed("doc_id", "b"), ["query_id", "b"]).select("query_id", "a", "b", "type").filter("type <> 'other'")
-        typed = ws.keep(typed, f"typed_{name}")
+        typed = ws.keep(typed_in_results(res, sig, docs, ws, name).filter("type <> 'other'"), f"typed_{name}")
         found = taxonomy.census(typed, ws.keep(groups.leader_sets(res, typed.select("query_id", "a", "b")), f"sets_{name}"), res, titles)
         rows = [found["types"].select(F.explode(F.array(*[F.struct(F.concat(F.lit(f"{c}_"), "type").alias("measure"), F.col(c).alias("value")) for c in ("sets", "docs")])).alias("m")).select("m.*")]
         rows += [found["totals"].unpivot([], ["returned", "queries", "sets", "docs", "with_sets"], "measure", "value"), found["titles"].unpivot([], ["pairs", "same_title"], "measure", "value")]
