@@ -309,6 +309,13 @@ def test_sum_of_squares_chooses_the_smallest_sum():
     assert bins == gaps.tolist()
 
 
+def test_quality_sample_draws_its_unlabelled_rows_beside_the_labelled(spark):
+    docs = docs_of(spark, [(i, f"text {i}") for i in range(400)])
+    labels = spark.createDataFrame([(i, i % 2) for i in range(0, 400, 2)], "doc_id long, quality int")
+    rows = quality.training_sample(docs, labels, quality.Settings(labelled_rows=150, unlabelled_rows=100)).collect()
+    assert sum(r.y >= 0 for r in rows) == 150 and sum(r.y < 0 for r in rows) == 100 and len({r.doc_id for r in rows}) == 250
+
+
 def test_decontamination(spark):
     rng = np.random.default_rng(2)
     words = [f"v{i}" for i in range(9000)]

@@ -194,12 +194,14 @@ def co_train(text: Sparse, meta: Sparse, y: np.ndarray, s: Settings) -> tuple[Mo
 def training_sample(docs: DataFrame, labels: DataFrame, s: Settings) -> DataFrame:
     """At most ``labelled_rows`` + ``unlabelled_rows`` documents with y; ids are bounded before they are joined and broadcast.
 
-    An id that is labelled more than once has the larger label; null labels and ids do not count.
+    An id that is labelled more than once has the larger label; null labels and ids do not count. Chosen
+    labelled ids are left out before the unlabelled ones are drawn, as both are drawn by the same hash.
     """
     order = F.xxhash64("doc_id", F.lit(s.seed))
     named = labels.filter("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.max("quality").cast("int").alias("y"))
     chosen = named.withColumn("k", order).orderBy("k", "doc_id").limit(s.labelled_rows).select("doc_id", "y")
-    pool = docs.select("doc_id").filter("doc_id is not null").withColumn("k", order).orderBy("k", "doc_id").limit(s.unlabelled_rows).select("doc_id", F.lit(-1).alias("y"))
+    others = docs.select("doc_id").filter("doc_id is not null").join(F.broadcast(chosen.select("doc_id")), "doc_id", "left_anti")
+    pool = others.withColumn("k", order).orderBy("k", "doc_id").limit(s.unlabelled_rows).select("doc_id", F.lit(-1).alias("y"))
     ids = chosen.unionByName(pool).groupBy("doc_id").agg(F.max("y").alias("y"))
     return docs.select("doc_id", s.text, *[c for c in s.meta if c in docs.columns]).join(F.broadcast(ids), "doc_id")
 
