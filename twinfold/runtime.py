@@ -3,7 +3,10 @@
 from __future__ import annotations
 
 import tempfile
+import threading
 import uuid
+from collections import Counter
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -30,34 +33,82 @@ def shared_dir(spark: SparkSession) -> str:
     return own
 
 
+_writers: Counter[str] = Counter()
+_lock = threading.Lock()
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+@contextmanager
+def shuffles_cleaned(spark: SparkSession):
+    """Shuffle files of a write go as it ends. Writes of one session may overlap: the setting returns with the last of them."""
+    key = str(spark._jsparkSession.sessionUUID())
+    with _lock:
+        _writers[key] += 1
+        if _writers[key] == 1:
+            _before[key] = spark.conf.get(CLEANUP, "false")
+            spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        with _lock:
+            _writers[key] -= 1
+            if not _writers[key]:
+                spark.conf.set(CLEANUP, _before.pop(key))
+
+
+_before: dict[str, str] = {}
+
+
 class Workspace:
     """Tables of one run, written as Parquet below the shared folder.
 
-    A written table cuts the lineage: losing an executor later costs a reread, not a recompute.
+    A written table cuts the lineage: losing an executor later costs a reread, not a recompute. A name is
+    written once, as earlier plans may still read it. The folder goes when the driver's JVM ends, or by ``drop``.
     """
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark = spark
         self.root = f"{shared_dir(spark)}/twinfold-{name}-{uuid.uuid4().hex[:12]}"
+        self.written: set[str] = set()
 
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
-        """Write the table and return a reader of it. The shuffle files of the write go as it ends."""
-        conf, key = self.spark.conf, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-        before = conf.get(key, "false")
-        conf.set(key, "true")
-        try:
+        """Write the table and return a reader of it; a name that is already written is numbered."""
+        first, given, n = not self.written, name, 1
+        while name in self.written:
+            n += 1
+            name = f"{given}-{n}"
+        self.written.add(name)
+        with shuffles_cleaned(self.spark):
             df.write.mode("overwrite").parquet(self.path(name))
-        finally:
-            conf.set(key, before)
+        if first:
+            target, files = self._files(self.root)
+            files.deleteOnExit(target)
         return self.spark.read.schema(df.schema).parquet(self.path(name))
 
+    def finish(self, df: DataFrame, name: str = "result") -> DataFrame:
+        """Keep the table and drop all others of the run."""
+        out = self.keep(df, name)
+        for other in self.written - {name}:
+            self.drop(other)
+        return out
+
+    def _files(self, path: str):
+        target = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return target, target.getFileSystem(self.spark._jsc.hadoopConfiguration())
+
     def drop(self, name: str = "") -> None:
-        jvm = self.spark._jvm
-        target = jvm.org.apache.hadoop.fs.Path(self.path(name) if name else self.root)
-        target.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(target, True)
+        target, files = self._files(self.path(name) if name else self.root)
+        files.delete(target, True)
+        self.written = self.written - {name} if name else set()
+
+
+def spread(df: DataFrame) -> DataFrame:
+    """Rows dealt out where a table is read in fewer tasks than there are cores, as from one small file; larger tables stay as they are read."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df._jdf.queryExecution().toRdd().getNumPartitions() < cores else df
 
 
 def broadcast_if_small(df: DataFrame, rows: int, limit: int = 200_000) -> DataFrame:
