@@ -22,11 +22,11 @@ def op2_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    settings = quality.Settings()
+    settings, ws = quality.Settings(), Workspace(spark, "op3")
     docs = table(spark, sf_dir, "documents")
-    model, _ = quality.train(docs, table(spark, sf_dir, "labels"), settings)
-    scored = quality.score(docs.select("doc_id", "text", "lang", "source", "n_chars"), model, settings)
-    return scored.select("doc_id", "text_score", "meta_score", "quality_score", (F.col("quality_score") >= settings.threshold).alias("keep"))
+    featured = ws.keep(quality.features(docs, settings), "features")
+    model, _ = quality.train(docs, table(spark, sf_dir, "labels"), settings, ws, featured)
+    return quality.score_features(featured, model).select("doc_id", "text_score", "meta_score", "quality_score", (F.col("quality_score") >= settings.threshold).alias("keep"))
 
 
 def op4_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -41,7 +41,7 @@ def op5_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text").unionByName(own)
     ws = Workspace(spark, "op5")
     nodes = ws.keep(chat.chain_nodes(turns), "nodes")
-    return chat.chunk_digests(chat.format_conversations(nodes, ws))
+    return chat.chunk_digests(chat.format_conversations(nodes, ws)).drop("path")  # a chain has one path
 
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
