@@ -8,6 +8,7 @@ the first time a worker sees it and looked up afterwards.
 from __future__ import annotations
 
 import itertools
+import json
 import os
 import unicodedata
 
@@ -15,6 +16,12 @@ import numpy as np
 
 VOCABULARY = "word_bpe_49k.json"
 
+#: The normalizer and pre-tokenizer under which a text's ids are those of its blank-separated pieces.
+NORMALIZER = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]}
+PRE_TOKENIZER = {"type": "Sequence", "pretokenizers": [
+    {"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True},
+    {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]}
+
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
     from twinfold import _tokenizer_assets
@@ -34,7 +41,11 @@ BYTE_LETTERS = _byte_letters()
 
 
 class PieceTokenizer:
-    """Text bytes to little-endian unsigned 32-bit ids.
+    """Text bytes to little-endian unsigned 32-bit ids, equal to the library's own on every text.
+
+    A vocabulary with another normalizer, pre-tokenizer or kind of control string than the shortcut knows takes
+    the whole text to the library. Control strings are matched in raw text, so a text that holds one in any case is not
+    lower-cased before.
 
     At most ``limit`` pieces are remembered; beyond, the later half is forgotten, as the pieces met
     first are the frequent ones.
@@ -48,11 +59,22 @@ class PieceTokenizer:
         self.model = self.encoder.model
         self.known: dict[bytes, bytes] = {}
         self.limit = limit
+        with open(path, encoding="utf-8") as file:
+            spec = json.load(file)
+        added = spec.get("added_tokens") or []
+        self.controls = [t["content"].lower().encode() for t in added]
+        plain = all(not (t["normalized"] or t["lstrip"] or t["rstrip"] or t["single_word"]) and not t["content"].split()[1:] and t["content"].strip() == t["content"] for t in added)
+        model = spec.get("model") or {}
+        self.known_kind = plain and spec.get("normalizer") == NORMALIZER and spec.get("pre_tokenizer") == PRE_TOKENIZER and not spec.get("truncation") and model.get("type") == "BPE" and not model.get("ignore_merges")
         self.marks = {m: self._whole(m) for m in (b".", b",")}
 
     def __call__(self, text: bytes) -> bytes:
+        if not self.known_kind:
+            return self._whole(text)
         if b"\xcc" not in text and b"\xcd" not in text:  # no combining mark that composes with an ASCII letter
-            text = text.lower()
+            lower = text.lower()
+            if not any(c in lower for c in self.controls):
+                text = lower
         pieces = text.split()
         found = list(map(self.known.get, pieces))
         if None in found:
