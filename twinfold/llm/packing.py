@@ -104,16 +104,18 @@ def pack(pieces: DataFrame, ws: Workspace, capacity: int = CAPACITY, pieces_per_
 
     Pieces are dealt by a hash of their key to tasks of about ``pieces_per_task``; each task packs in
     descending length. Sequences filled below ``fill`` go to the next round, where fewer tasks pack
-    their pieces together; the last round runs in one task over what is left, at most
-    ``pieces_per_task`` pieces or the leftovers of a round that no longer shrinks.
+    their pieces together. The last round is the one that a single task can hold, or the one after a round
+    that left over nine tenths of its pieces in such sequences: more rounds would fill no more, as when all pieces are
+    longer than half a sequence. Rounds so shrink by a tenth at least, and none is cut short. Null lengths do not
+    occur in ``token_pieces``; an empty table gives no rows; other columns stay.
     """
     pieces = ws.keep(pieces, "pieces")
-    todo, done, level = pieces.select("row_key", "piece", "length"), [], 0
+    todo, done, level, before = pieces.select("row_key", "piece", "length"), [], 0, None
     left = todo.count()
     while True:
         tasks = max(1, -(-left // pieces_per_task))
-        last = tasks == 1 or level >= 8
-
+        last = tasks == 1 or (before is not None and 10 * left > 9 * before)
+        before = left
         dealt = todo.withColumn("task", F.pmod(F.xxhash64("row_key", "piece", F.lit(level)), F.lit(tasks)).cast("int"))
         placed = dealt.groupBy("task").applyInPandas(_packer(capacity, level, last, fill), "row_key long, piece int, length long, sequence_id long, offset long, final boolean")
         placed = ws.keep(placed, f"placed_{level}")
