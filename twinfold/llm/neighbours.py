@@ -14,6 +14,7 @@ smallest ids a query can ask for.
 from __future__ import annotations
 
 import heapq
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -182,8 +183,8 @@ def compare(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, un
 
 
 def nearest(
-    rows: DataFrame, ws: Workspace, every: int = 50, k: int = 5, trees: int = 3, leaf_rows: int = 100, leaf_share: float = 1 / 64,
-    search_share: float = 1.2, search_rows: int = 4000, sample_rows: int = 20_000, block_rows: int = 16_000, seed: int = 11,
+    rows: DataFrame, ws: Workspace, every: int = 50, k: int = 5, trees: int = 4, leaf_share: float = 1 / 128,
+    search_share: float = 0.9, sample_rows: int = 20_000, block_rows: int = 16_000, seed: int = 11,
 ) -> DataFrame:
     """rows(vec_id, embedding) to (query_id, rank, vec_id, score): the k nearest found of every row
     whose id is divisible by ``every``, by cosine, ties to the smaller id.
@@ -191,11 +192,11 @@ def nearest(
     Null ids and vectors that are null, empty, zero or hold null or non-finite components take no part;
     of several lengths the commonest counts (ties to the longer). Rows that repeat an id and vector
     count once. Fewer candidates give fewer rows, an empty table none; other columns are ignored.
-    ``sample_rows`` bounds the sample the trees are fitted on. A leaf holds up to ``leaf_share`` of the rows,
-    or ``leaf_rows`` where that is more, so the leaves a query takes do not multiply with the table; leaves
-    beyond ``block_rows`` are met in blocks. A query's leaves hold ``search_share`` of the rows, ``search_rows`` at
-    least, a row counting once for each tree it is found in: high-dimensional vectors without clusters
-    need a large share for a recall of 0.9, clustered ones a small one.
+    ``sample_rows`` bounds the sample the trees are fitted on. A leaf holds up to ``leaf_share`` of the rows
+    at every size, so the leaves a query takes do not multiply with the table; leaves beyond ``block_rows`` are met
+    in blocks, which changes no result. A query's leaves hold ``search_share`` of the rows, and the k + 1 it needs at
+    least, a row counting once for each tree it is found in: a share under 1 compares less than brute force does.
+    High-dimensional vectors without clusters need a large share for a recall of 0.9, clustered ones a small one.
     """
     spark = rows.sparkSession
     e = F.col("embedding")
@@ -217,10 +218,10 @@ def nearest(
     total = classes.count()
     drawn = classes.select("class_id", "embedding").orderBy(F.xxhash64("class_id", F.lit(seed)), "class_id").limit(sample_rows).toArrow()
     sample = unit(np.array(drawn.column("embedding").to_pylist(), dtype=np.float64))
-    wanted_rows = max(search_rows, int(search_share * total))
-    per_leaf = max(8, int(len(sample) * max(leaf_share, leaf_rows / max(total, 1))))
+    wanted_rows = max(trees * (k + 1), math.ceil(search_share * total))
+    per_leaf = max(2, round(len(sample) * leaf_share))
     forest = grow(sample, trees, per_leaf, seed)
-    box = spark.sparkContext.broadcast(forest)  # some hundred nodes, at most 2 * trees * sample_rows / 8
+    box = spark.sparkContext.broadcast(forest)  # about a thousand nodes, 2 * trees * sample_rows / 2 at most
 
     def down(batches):
         for batch in batches:
