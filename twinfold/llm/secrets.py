@@ -1,20 +1,24 @@
 """Operator 8: secret scan by fixed patterns and a randomness test battery. DataFrame functions only.
 
 Besides the three base patterns, long tokens are tested for randomness under the encoding their
-characters suggest: chi-squared uniformity over the alphabet, runs above and below its middle, and
-lag-1 serial correlation. Fisher's method joins the three. Randomness of ordinary long tokens is
-rejected by a Benjamini-Hochberg cut-off made per encoding and length band over the whole table, as
-short tokens carry less evidence than long ones; what it does not reject is reported as a span of
-kind ``random``. Texts are scanned whole; only counts per (encoding, length band, p-value bin), a table
-of fixed size, are gathered.
+characters suggest: chi-squared uniformity over the character classes of the alphabet, runs above and below its
+middle, and lag-1 serial correlation. Fisher's method joins the three into one measure, small where a token looks
+random. What is reported is controlled, not what is rejected: a token's p-value is the share of ordinary tokens that
+look as random as it does. Ordinary are tokens of letters alone or of digits alone, separators aside, as words and
+numbers are; the null of an encoding and length band holds the ordinary tokens that the alphabet can spell, in either
+case, of that length or shorter and repeated to it. Benjamini and Hochberg's rule then bounds the share of false
+reports in each. Texts are scanned whole; only counts per (encoding, band, bin of the measure), a table of fixed size, are
+gathered.
 """
 
 from __future__ import annotations
 
+import itertools
 import math
+from collections import Counter, defaultdict
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from twinfold.runtime import Workspace
@@ -37,7 +41,11 @@ ALPHABETS = {
     "base64": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/",
     "base64url": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_",
 }
-BIN_STEPS, BINS = 8, 400
+TOP_BAND = 12  # 64 symbols and more
+BIN_STEPS, BINS = 8, 700  # bins of the measure are eighths; three p-values of 1e-12 make 663
+
+
+BITS = {k: math.log2(len(v)) for k, v in ALPHABETS.items()}
 
 
 def found_spans(text: Column, pattern: str, least: int = 0, group: int = 0) -> Column:
@@ -80,12 +88,13 @@ def token_spans(text: Column, least: int) -> Column:
     return F.flatten(F.transform(tokens, lambda t: F.when(mixed(t), parts(t)).otherwise(F.array(t))))
 
 
-def encoding_of(value: Column) -> Column:
-    def fits(chars: str) -> Column:
-        safe = "".join("\\" + c if c in "+/-_" else c for c in chars)
-        return value.rlike(f"^[{safe}]+$")
+def fits(value: Column, chars: str) -> Column:
+    safe = "".join("\\" + c if c in "+/-_" else c for c in chars)
+    return value.rlike(f"^[{safe}]+$")
+
 
-    choice = reduce(lambda c, item: c.when(fits(item[1]), item[0]), ALPHABETS.items(), F)
+def encoding_of(value: Column) -> Column:
+    choice = reduce(lambda c, item: c.when(fits(value, item[1]), item[0]), ALPHABETS.items(), F)
     return choice.otherwise(F.lit(None))
 
 
@@ -95,27 +104,37 @@ def normal_tail(z: Column) -> Column:
     return 1 / (1 + F.exp(1.5976 * z + 0.070566 * z * z * z))
 
 
+def class_sizes(alphabet: str) -> list[int]:
+    """Sizes of the runs of one character class (upper, lower, digit, other) in an alphabet, in its order."""
+    kind = lambda c: "u" if c.isupper() else "l" if c.islower() else "d" if c.isdigit() else "o"
+    return [len(list(g)) for _, g in itertools.groupby(alphabet, kind)]
+
+
+def lookup(values: dict, key: Column) -> Column:
+    return F.element_at(F.create_map(*[x for k, v in values.items() for x in (F.lit(k), v if isinstance(v, Column) else F.lit(v))]), key)
+
+
 def battery(tokens: DataFrame) -> DataFrame:
-    """tokens(.., value) plus encoding, symbols, p_uniform, p_runs, p_serial and p; rows without an encoding go.
+    """tokens(.., value) plus encoding, where it is not given, n, p_uniform, p_runs, p_serial, half and p; rows without an encoding go.
 
-    Uniformity puts symbols into as many equal slices of the alphabet as give five expected symbols
-    each (2 at least); its p-value is the Wilson-Hilferty approximation.
+    Uniformity counts symbols by the classes of the alphabet (its two halves where it has one class), as words and
+    numbers miss whole classes; its p-value is the Wilson-Hilferty approximation. ``half`` is Fisher's sum of the
+    negative logarithms.
     """
-    body = F.rtrim(F.col("value"), F.lit("="))
-    alphabet = F.element_at(F.create_map(*[x for k, v in ALPHABETS.items() for x in (F.lit(k), F.lit(v))]), F.col("encoding"))
-    named = tokens.withColumn("body", body).withColumn("encoding", encoding_of(F.col("body"))).filter("encoding is not null and length(body) >= 2").withColumn("alphabet", alphabet)
-    indexed = named.withColumn("x", F.expr("transform(sequence(1, length(body)), i -> instr(alphabet, substr(body, i, 1)) - 1)")).withColumn("n", F.size("x")).withColumn("m", F.length("alphabet"))
-    sliced = indexed.withColumn("k", F.expr("greatest(2, least(m, int(n / 5), 16))"))
-    uniform = F.expr("""aggregate(sequence(0, k - 1), 0.0D, (s, j) -> s +
-        pow(size(filter(x, v -> int(v * k / m) = j)) - n * double(ceil((j + 1) * m / double(k)) - ceil(j * m / double(k))) / m, 2)
-        / (n * double(ceil((j + 1) * m / double(k)) - ceil(j * m / double(k))) / m))""")
+    sizes = {k: (c if len(c := class_sizes(v)) > 1 else [len(v) // 2, len(v) - len(v) // 2]) for k, v in ALPHABETS.items()}
+    edges = {k: F.array(*[F.lit(x) for x in itertools.accumulate([0, *c])]) for k, c in sizes.items()}
+    named = tokens.withColumn("body", F.rtrim(F.col("value"), F.lit("="))).withColumn("encoding", F.col("encoding") if "encoding" in tokens.columns else encoding_of(F.col("body"))).filter("encoding is not null and length(body) >= 2")
+    named = named.withColumn("alphabet", lookup(ALPHABETS, F.col("encoding"))).withColumn("edges", lookup(edges, F.col("encoding")))
+    sliced = named.withColumn("x", F.expr("transform(sequence(1, length(body)), i -> instr(alphabet, substr(body, i, 1)) - 1)")).withColumn("n", F.size("x")).withColumn("m", F.length("alphabet"))
+    uniform = F.expr("""aggregate(sequence(0, size(edges) - 2), 0.0D, (s, j) -> s +
+        pow(size(filter(x, v -> v >= edges[j] AND v < edges[j + 1])) - n * double(edges[j + 1] - edges[j]) / m, 2) / (n * double(edges[j + 1] - edges[j]) / m))""")
     high = "size(filter(x, v -> 2 * v >= m))"
     tested = (sliced.withColumn("chi2", uniform).withColumn("high", F.expr(high)).withColumn("low", F.expr("n - high"))
         .withColumn("runs", F.expr("1 + size(filter(sequence(0, n - 2), i -> (2 * x[i] >= m) <> (2 * x[i + 1] >= m)))"))
         .withColumn("mean", F.expr("aggregate(x, 0.0D, (s, v) -> s + v) / n"))
         .withColumn("spread", F.expr("aggregate(x, 0.0D, (s, v) -> s + pow(v - mean, 2))"))
         .withColumn("lag", F.expr("aggregate(sequence(0, n - 2), 0.0D, (s, i) -> s + (x[i] - mean) * (x[i + 1] - mean))")))
-    df = F.col("k") - 1
+    df = F.size("edges") - 2
     z_uniform = (F.cbrt(F.col("chi2") / df) - (1 - 2 / (9 * df))) / F.sqrt(2 / (9 * df))
     both = 2.0 * F.col("high") * F.col("low")
     z_runs = (F.col("runs") - (both / F.col("n") + 1)) / F.sqrt(both * (both - F.col("n")) / (F.col("n") * F.col("n") * (F.col("n") - 1)))
@@ -123,33 +142,63 @@ def battery(tokens: DataFrame) -> DataFrame:
     p_serial = F.when(F.col("spread") == 0, F.pow(F.lit(2.0), 1 - F.col("n"))).otherwise(2 * normal_tail(F.abs(F.try_divide("lag", "spread") * F.sqrt("n"))))
     tested = tested.withColumn("p_uniform", normal_tail(z_uniform)).withColumn("p_runs", p_runs).withColumn("p_serial", p_serial)
     half = -(F.log(F.greatest("p_uniform", F.lit(1e-12))) + F.log(F.greatest("p_runs", F.lit(1e-12))) + F.log(F.greatest("p_serial", F.lit(1e-12))))
-    return tested.withColumn("half", half).withColumn("p", F.exp(-F.col("half")) * (1 + F.col("half") + F.col("half") * F.col("half") / 2)).drop("half", "alphabet", "x", "body", "k", "m", "high", "low", "runs", "mean", "spread", "lag", "chi2")
+    return tested.withColumn("half", F.greatest(half, F.lit(0.0))).withColumn("p", F.exp(-F.col("half")) * (1 + F.col("half") + F.col("half") * F.col("half") / 2)).drop("alphabet", "x", "edges", "m", "high", "low", "runs", "mean", "spread", "lag", "chi2")
 
 
 def length_band(n: Column) -> Column:
-    return F.least(F.floor(F.log2(n) * 2), F.lit(24)).cast("int")
+    """Half powers of two; tokens of 64 symbols and more are one band."""
+    return F.least(F.floor(F.log2(n) * 2), F.lit(TOP_BAND)).cast("int")
+
+
+def ordinary(body: Column) -> Column:
+    """Whether a token has letters alone or digits alone, separators aside."""
+    return ~(body.rlike("[0-9]") & body.rlike("[A-Za-z]"))
+
+
+def null_tokens(tokens: DataFrame) -> DataFrame:
+    """tokens(value) to (value, copies, encoding, band): each distinct token under every alphabet that spells it, in either
+    case, in its own length band and repeated to the least length of each longer one."""
+    n, want = F.length("body"), F.when(F.col("band") == F.col("own"), F.length("body")).otherwise(F.ceil(F.pow(F.lit(2.0), F.col("band") / 2)).cast("int"))
+    spelled = {k: F.upper("body") if not any(map(str.islower, a)) else F.lower("body") if not any(map(str.isupper, a)) else F.col("body") for k, a in ALPHABETS.items()}
+    each = F.array(*[F.when(fits(spelled[k], a), F.struct(F.lit(k).alias("encoding"), spelled[k].alias("body"))) for k, a in ALPHABETS.items()])
+    rows = tokens.groupBy(F.rtrim(F.col("value"), F.lit("=")).alias("body")).agg(F.count("*").alias("copies"))
+    rows = rows.select("copies", F.explode(F.array_compact(each)).alias("e")).select("copies", "e.*").withColumn("own", length_band(n)).withColumn("band", F.explode(F.sequence("own", F.lit(TOP_BAND))))
+    return rows.select(F.when(F.col("band") == F.col("own"), F.col("body")).otherwise(F.substr(F.expr("repeat(body, 64)"), F.lit(1), want)).alias("value"), "copies", "encoding", "band")
 
 
-def cutoffs(tested: DataFrame, rate: float) -> dict[str, int]:
-    """Per "encoding|band" the last p-value bin whose randomness Benjamini-Hochberg rejects at ``rate``.
+def cutoffs(counts: list[tuple], rate: float) -> dict[str, int]:
+    """Per "encoding|band" the last bin of the measure whose tokens are reported, from (encoding, band, bin, ordinary, tokens) counts.
 
-    Bins are eighths of a power of two, so the table has at most encodings x 25 x 401 rows.
+    p-value of a bin: the ordinary tokens in no higher a bin, one added, over all of them, one added. They are those
+    of the encoding and band, or, where these are too few for any p-value of ``rate``, those of the band under all encodings.
+    Benjamini and Hochberg: the highest bin with p * tested <= rate * tested up to it.
     """
-    counted = tested.groupBy("stratum", "bin").count()
-    order = Window.partitionBy("stratum").orderBy(F.desc("bin"))  # smallest p first
-    ranked = counted.withColumn("rank", F.sum("count").over(order)).withColumn("total", F.sum("count").over(Window.partitionBy("stratum")))
-    passed = ranked.filter(F.pow(F.lit(2.0), -F.col("bin") / BIN_STEPS) <= rate * F.col("rank") / F.col("total"))
-    return {r["stratum"]: r["bin"] for r in passed.groupBy("stratum").agg(F.min("bin").alias("bin")).collect()}
+    own, pooled, tested, out = defaultdict(Counter), defaultdict(Counter), defaultdict(Counter), {}
+    for encoding, band, spot, plain, n in counts:
+        if plain:
+            own[encoding, band][spot] += n
+            pooled[band][spot] += n
+        else:
+            tested[encoding, band][spot] += n
+    for (encoding, band), found in tested.items():
+        null = own[encoding, band] if (1 + own[encoding, band].total()) * rate >= 1 else pooled[band]
+        below = seen = 0
+        for spot in sorted(null.keys() | found.keys()):
+            below, seen = below + null[spot], seen + found[spot]
+            if seen and (1 + below) / (1 + null.total()) * found.total() <= rate * seen:
+                out[f"{encoding}|{band}"] = spot
+    return out
 
 
 def scan(docs: DataFrame, ws: Workspace, rate: float = 0.05, least_bits: float = 80.0) -> DataFrame:
     """Per row of docs: doc_id and spans, array<struct(start, kind_no, kind, end)> in order.
 
     Tokens under ``least_bits`` of capacity (symbols times log2 of the alphabet) are too short to tell
-    and add no span, nor do tokens inside a base span or in which randomness is rejected. A name and its
-    value on both sides of an equals sign are two tokens; of spans of parts, one inside another goes. Null text is empty
-    and gives no spans; repeated rows give a row each; an empty table gives none; other columns are
-    ignored.
+    and add no span, nor do tokens inside a base span, ordinary tokens, or tokens that the false-discovery rule at
+    ``rate`` does not let through; where too few ordinary tokens are there to compare with, nothing is let
+    through. A name and its value on both sides of an equals sign are two tokens; of spans of parts, one inside another
+    goes. Null text is empty and gives no spans; repeated rows give a row each; an empty table gives none; other
+    columns are ignored.
     """
     body = F.coalesce(F.col("text"), F.lit(""))
     kinds = [("assign", found_spans(body, ASSIGN, LEAST_ASSIGN, 2)), ("access", found_spans(body, ACCESS, LEAST_ACCESS)), ("hex", found_spans(body, HEX))]
@@ -160,12 +209,19 @@ def scan(docs: DataFrame, ws: Workspace, rate: float = 0.05, least_bits: float =
     outside = F.filter("tokens", lambda t: ~F.exists("base", lambda s: (s["start"] <= t["start"]) & (t["end"] <= s["end"])))
     rows = ws.keep(rows.withColumn("tokens", outside), "scanned")
     exploded = rows.filter(F.size("tokens") > 0).select("row_id", F.explode("tokens").alias("t")).select("row_id", "t.start", "t.end", "t.value")
-    capacity = F.col("n") * F.element_at(F.create_map(*[x for k, v in ALPHABETS.items() for x in (F.lit(k), F.lit(math.log2(len(v))))]), F.col("encoding"))
-    tested = battery(exploded).withColumn("bits", capacity).withColumn("stratum", F.concat_ws("|", "encoding", length_band(F.col("n")).cast("string"))).withColumn("bin", F.least(F.floor(-F.log2(F.greatest("p", F.lit(1e-300))) * BIN_STEPS), F.lit(BINS)).cast("int"))
-    tested = ws.keep(tested.filter(F.col("bits") >= least_bits), "tested")
-    cuts = cutoffs(tested, rate)
-    limit = F.coalesce(F.element_at(F.create_map(*[x for k, v in cuts.items() for x in (F.lit(k), F.lit(v))]), F.col("stratum")), F.lit(BINS + 1)) if cuts else F.lit(BINS + 1)
-    random = tested.filter(F.col("bin") < limit).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
+    bits = lookup(BITS, F.col("encoding"))
+    plain = ordinary(F.rtrim(F.col("value"), F.lit("=")))
+    compared = ws.keep(exploded.withColumn("plain", plain), "tokens")
+    none_of = lambda c: F.lit(None).cast(c)
+    null = null_tokens(compared.filter("plain")).select(none_of("long").alias("row_id"), none_of("int").alias("start"), none_of("int").alias("end"), "value", F.lit(True).alias("plain"), "copies", "encoding", "band")
+    named = compared.filter("not plain").withColumn("copies", F.lit(1).cast("long")).withColumn("encoding", encoding_of(F.rtrim(F.col("value"), F.lit("=")))).withColumn("band", none_of("int"))
+    tested = battery(named.unionByName(null)).filter(F.col("plain") | (F.col("n") * bits >= least_bits))
+    bin_of = F.least(F.floor(F.col("half") * BIN_STEPS), F.lit(BINS)).cast("int")
+    tested = ws.keep(tested.select("row_id", "start", "end", "encoding", F.coalesce("band", length_band(F.col("n"))).alias("band"), bin_of.alias("bin"), "plain", "copies"), "tested")
+    counts = tested.groupBy("encoding", "band", "bin", "plain").agg(F.sum("copies")).collect()  # at most encodings x 13 bands x 701 bins x 2
+    cuts = cutoffs([tuple(r) for r in counts], rate)
+    limit = F.coalesce(lookup(cuts, F.concat_ws("|", "encoding", F.col("band").cast("string"))), F.lit(-1)) if cuts else F.lit(-1)
+    random = tested.filter(~F.col("plain") & (F.col("bin") <= limit)).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
     inside = lambda s, t: (t["start"] <= s["start"]) & (s["end"] <= t["end"]) & ((t["start"] < s["start"]) | (s["end"] < t["end"]))
     random = random.withColumn("random", F.filter("random", lambda s: ~F.exists("random", lambda t: inside(s, t))))
     none = F.array().cast("array<struct<start:int,kind_no:int,kind:string,end:int>>")
