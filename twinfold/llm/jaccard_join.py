@@ -44,6 +44,15 @@ def shingle_set(text: bytes | None, width: int) -> np.ndarray:
     return np.unique(chained([h[i : n - width + 1 + i] for i in range(width)]))
 
 
+def set_hashes(u: np.ndarray) -> tuple[int, int]:
+    """The two hashes that name a set; 0 for the empty one."""
+    return (int(mix(u).sum(dtype=np.uint64)), int(mix(u ^ MIX).sum(dtype=np.uint64))) if len(u) else (0, 0)
+
+
+def as_longs(hashes: list[int]) -> pa.Array:
+    return pa.array(np.array(hashes, dtype=np.uint64).view(np.int64))
+
+
 @dataclass(frozen=True)
 class Band:
     low: int  # smallest size
@@ -129,22 +138,20 @@ def signature_keys(u: np.ndarray, number: int, band: Band) -> np.ndarray:
 
 
 def summaries(docs: DataFrame, width: int) -> DataFrame:
-    """Per row of docs: doc_id, n_shingles, two set hashes and a parity sketch of the set."""
+    """Per row of docs: doc_id, n_shingles, two set hashes and a parity sketch of the set, and a key of the row once it is written."""
 
     def run(batches):
         for batch in batches:
             n, h1, h2, sketch = [], [], [], []
             for text in byte_rows(batch.column("text")):
                 u = shingle_set(text, width)
-                n.append(len(u))
-                h1.append(int(mix(u).sum(dtype=np.uint64)) if len(u) else 0)
-                h2.append(int(mix(u ^ MIX).sum(dtype=np.uint64)) if len(u) else 0)
+                first, second = set_hashes(u)
+                n.append(len(u)), h1.append(first), h2.append(second)
                 sketch.append(np.packbits(np.bincount((u >> np.uint64(7)) .astype(np.int64) & (SKETCH_BITS - 1), minlength=SKETCH_BITS).astype(np.uint8) & 1).view(np.int64))
-            longs = lambda x: pa.array(np.array(x, dtype=np.uint64).view(np.int64))
             words = SKETCH_BITS // 64
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), longs(h1), longs(h2), list_array(np.concatenate(sketch), np.full(len(n), words), pa.int64())], ["doc_id", "n_shingles", "h1", "h2", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), as_longs(h1), as_longs(h2), list_array(np.concatenate(sketch), np.full(len(n), words), pa.int64())], ["doc_id", "n_shingles", "h1", "h2", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, sketch array<long>")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, sketch array<long>").withColumn("row_key", F.monotonically_increasing_id())
 
 
 def entries(docs: DataFrame, width: int, bands: list[Band], num: int, den: int) -> DataFrame:
@@ -201,12 +208,15 @@ def shared_buckets(rows: DataFrame) -> DataFrame:
 
 
 def shingle_arrays(docs: DataFrame, width: int) -> DataFrame:
+    """(h1, h2, shingles) of each row's set."""
+
     def run(batches):
         for batch in batches:
             sets = [shingle_set(t, width) for t in byte_rows(batch.column("text"))]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), list_array(np.concatenate(sets).view(np.int64) if sets else np.empty(0, np.int64), np.array([len(s) for s in sets]), pa.int64())], ["doc_id", "shingles"])
+            h1, h2 = zip(*map(set_hashes, sets)) if sets else ((), ())
+            yield pa.RecordBatch.from_arrays([as_longs(list(h1)), as_longs(list(h2)), list_array(np.concatenate(sets).view(np.int64) if sets else np.empty(0, np.int64), np.array([len(s) for s in sets]), pa.int64())], ["h1", "h2", "shingles"])
 
-    return docs.mapInArrow(run, "doc_id long, shingles array<long>")
+    return docs.select("text").mapInArrow(run, "h1 long, h2 long, shingles array<long>")
 
 
 def _bound_sql(num: int, den: int) -> str:
@@ -218,7 +228,7 @@ class JaccardJoin:
 
     A document with fewer words has its whole word sequence as its one shingle; without words, and
     for null text, the set is empty and links with nothing, not even another empty one. Repeated rows
-    and ids keep a row each; a null doc_id never becomes another document's component. An empty table gives no
+    and ids keep a row each, and rows that share an id but not their words are sets of their own; a null doc_id never becomes another document's component. An empty table gives no
     rows. Other columns of the input are ignored.
     """
 
@@ -239,10 +249,12 @@ class JaccardJoin:
     def _verified(self, pairs: DataFrame, name: str) -> DataFrame:
         """Links (u, v) among candidate pairs of representatives, by intersecting the whole sets."""
         pairs = self.ws.keep(pairs, f"{name}_pairs")
-        wanted = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-        texts = self.docs.join(wanted, "doc_id", "left_semi")
-        sets = self.ws.keep(shingle_arrays(texts, self.width).dropDuplicates(["doc_id"]), f"{name}_sets")
-        both = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y")), "b")
+        wanted = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
+        wanted = self.ws.keep(self.sets.join(wanted, "rep", "left_semi").select("rep", "doc", "h1", "h2"), f"{name}_wanted")
+        texts = self.docs.join(wanted.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+        sets = shingle_arrays(texts, self.width).join(wanted.select("rep", "h1", "h2"), ["h1", "h2"]).dropDuplicates(["rep"])
+        sets = self.ws.keep(sets.select("rep", "shingles"), f"{name}_sets")
+        both = pairs.join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("y")), "b")
         common = F.size(F.array_intersect("x", "y"))
         links = both.filter(common * (self.num + self.den) >= self.num * (F.size("x") + F.size("y"))).select(F.col("a").alias("u"), F.col("b").alias("v"))
         links = self.ws.keep(links, f"{name}_links")
@@ -256,7 +268,7 @@ class JaccardJoin:
         largest = full.agg(F.max("n_shingles")).first()[0]
         if largest is None:
             return summary.select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-        sets = ws.keep(full.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch")), "sets")
+        self.sets = sets = ws.keep(full.groupBy("h1", "h2").agg(F.min("row_key").alias("rep"), F.min("doc_id").alias("doc"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch")), "sets")
         bands = plan_bands(band_edges(largest), self.num, self.den)
 
         buckets = ws.keep(shared_buckets(entries(self.docs, self.width, bands, self.num, self.den)), "buckets")
@@ -276,6 +288,9 @@ class JaccardJoin:
         more = self._verified(self._allowed(across), "across")
         roots = connected_components(roots.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more), ws, "all")
 
-        ids = sets.join(roots, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("root", "rep").alias("component"))
-        return (summary.select("doc_id", "n_shingles", "h1", "h2").join(ids, ["h1", "h2"], "left")
-            .select("doc_id", "n_shingles", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("component")).otherwise(F.col("doc_id")).alias("component_id")))
+        linked = roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
+        least = linked.join(sets.select(F.col("rep").alias("node"), "doc"), "node").groupBy("root").agg(F.min("doc").alias("least"))
+        ids = sets.join(linked.join(least, "root").select(F.col("node").alias("rep"), "least"), "rep", "left").select("h1", "h2", F.coalesce("least", "doc").alias("component"))
+        found = summary.select("doc_id", "n_shingles", "h1", "h2").join(ids, ["h1", "h2"], "left")
+        component = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("component")).otherwise(F.col("doc_id"))
+        return ws.finish(found.select("doc_id", "n_shingles", component.alias("component_id")), "joined")
