@@ -115,7 +115,7 @@ def test_nearest_recall_and_measure(spark):
     m = np.array([x[i] for i in ids])
     unit = m / np.linalg.norm(m, axis=1, keepdims=True)
     got = {}
-    for r in neighbours.nearest(rows, Workspace(spark, "t"), search_rows=100, leaf_rows=60).collect():
+    for r in neighbours.nearest(rows, Workspace(spark, "t")).collect():
         got.setdefault(r.query_id, []).append((r["rank"], r.vec_id, r.score))
     hit = 0
     for q in ids[ids % 50 == 0]:
@@ -309,11 +309,30 @@ def test_sum_of_squares_chooses_the_smallest_sum():
     assert bins == gaps.tolist()
 
 
-def test_quality_sample_draws_its_unlabelled_rows_beside_the_labelled(spark):
-    docs = docs_of(spark, [(i, f"text {i}") for i in range(400)])
-    labels = spark.createDataFrame([(i, i % 2) for i in range(0, 400, 2)], "doc_id long, quality int")
-    rows = quality.training_sample(docs, labels, quality.Settings(labelled_rows=150, unlabelled_rows=100)).collect()
-    assert sum(r.y >= 0 for r in rows) == 150 and sum(r.y < 0 for r in rows) == 100 and len({r.doc_id for r in rows}) == 250
+def test_quality_hands_over_confident_rows_of_the_whole_table(spark):
+    rng = np.random.default_rng(1)
+    texts = [(i, " ".join(rng.choice(["good", "fine", "bad", "poor"], 8))) for i in range(300)] + [(1000 + i, "good fine good") for i in range(300)]
+    docs, s = docs_of(spark, texts), quality.Settings(labelled_rows=150, per_round=20, confident=0.7)
+    labels = spark.createDataFrame([(i, i % 2) for i in range(0, 300, 2)], "doc_id long, quality int")
+    ws = Workspace(spark, "t")
+    featured = ws.keep(quality.features(docs, s), "f")
+    sample = quality.labelled_sample(featured, labels, s)
+    assert len(sample) == 150
+    weights = {"text": rng.normal(size=quality.VIEWS["text"][2]), "meta": rng.normal(size=quality.VIEWS["meta"][2])}
+    rows = featured.collect()
+    given = {"text": np.empty(0, np.int64), "meta": np.array([rows[0].tie])}
+    scales = {"text": (1.0, 0.0), "meta": (2.0, 0.1)}
+    labelled = sample.column("doc_id").to_numpy()
+    got = quality.confident_rows(featured, weights, scales, labelled, given, s, ws, 0)
+    for name, other in (("text", "meta"), ("meta", "text")):
+        want = {}
+        for r in rows:
+            z = sum(v * weights["text"][i] for i, v in zip(r.ti, r.tv)) if name == "text" else sum(weights["meta"][i] for i in r.mi)
+            p = 1 / (1 + np.exp(-(scales[name][0] * z + scales[name][1])))
+            if max(p, 1 - p) >= 0.7 and r.doc_id not in labelled and r.tie not in given[other]:
+                want[r.tie] = int(p > 0.5)
+        first = sorted(want)[:20]
+        assert got[other].column("tie").to_pylist() == first and got[other].column("up").to_pylist() == [want[t] for t in first]
 
 
 def test_decontamination(spark):
@@ -431,7 +450,8 @@ def test_secrets_battery_tells_random_from_words(spark):
     alphabet = secrets.ALPHABETS["base64"]
     random = ["".join(rng.choice(list(alphabet), 40)) for _ in range(200)]
     words = ["Internationalization/andLocalizationOfSoftware" + w for w in ("abc", "def", "ghi")] + ["aaaaaaaaaaaaaaaaaaaaaaaaaaaaa", "queelleaiierelletionenkeitlichen", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"]
-    docs = docs_of(spark, list(enumerate(f"see {t} here" for t in random + words)))
+    plain = ["".join(rng.choice(list("etaoinshrdlu"), rng.integers(14, 20))) for _ in range(60)]  # ordinary tokens to compare with
+    docs = docs_of(spark, list(enumerate(f"see {t} here" for t in random + words)) + [(1000 + i, t) for i, t in enumerate(plain)])
     got = {r.doc_id: r.s for r in secrets.scan(docs, Workspace(spark, "t")).select("doc_id", secrets.span_text(F.col("spans")).alias("s")).collect()}
     assert np.mean(["random:4:44" in got[i] for i in range(200)]) > 0.85
     assert not any("random" in got[200 + i] for i in range(len(words)))
@@ -447,7 +467,8 @@ def test_secrets_values_after_names_and_short_tokens(spark):
         head, key = (before[i % 4], plain(40)) if i < 160 else ("my_name-", plain(20) + "+/" + plain(18)) if i < 200 else ("see ", draw(17))
         texts.append(head + key + ("==" if i % 2 else "") + " end")
         want.append(f"random:{len(head)}:{len(head) + len(key) + 2 * (i % 2)}")
-    got = {r.doc_id: r.s for r in secrets.scan(docs_of(spark, list(enumerate(texts))), Workspace(spark, "t")).select("doc_id", secrets.span_text(F.col("spans")).alias("s")).collect()}
+    plain = [(1000 + i, "".join(rng.choice(list("etaoinshrdlu"), rng.integers(14, 20)))) for i in range(60)]  # ordinary tokens to compare with
+    got = {r.doc_id: r.s for r in secrets.scan(docs_of(spark, list(enumerate(texts)) + plain), Workspace(spark, "t")).select("doc_id", secrets.span_text(F.col("spans")).alias("s")).collect()}
     hit = [w in got[i].split(",") for i, w in enumerate(want)]
     assert np.mean(hit[:160]) > 0.85 and np.mean(hit[160:200]) > 0.85 and np.mean(hit[200:]) > 0.85
     assert secrets.least_length(80) == 14 and not any("random" in r.s for r in secrets.scan(docs_of(spark, [(1, "see 0123456789abc here = = ===")]), Workspace(spark, "t")).select(secrets.span_text(F.col("spans")).alias("s")).collect())
