@@ -42,6 +42,11 @@ def explode_tokens(docs: DataFrame, rules: TokenRules = TokenRules("all"), text:
     return docs.select(*keep, F.posexplode(tokens_of(text)).alias("pos", "term")).filter(rules.keeps(F.col("term")))
 
 
+def explode_terms(docs: DataFrame, rules: TokenRules = TokenRules(), text: str = "text", keep: tuple[str | Column, ...] = ("doc_id",)) -> DataFrame:
+    """(keep.., term) of each row's distinct kept terms; the rules are tested on rows, in generated code."""
+    return docs.select(*keep, F.explode(F.array_distinct(tokens_of(text))).alias("term")).filter(rules.keeps(F.col("term")))
+
+
 def distinct_terms(text: Column | str, rules: TokenRules) -> Column:
     return F.filter(F.array_distinct(tokens_of(text)), rules.keeps)
 

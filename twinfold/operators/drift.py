@@ -7,8 +7,9 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from twinfold.functions.text import TokenRules, distinct_terms
+from twinfold.functions.text import TokenRules, explode_terms
 from twinfold.operators import rankcorr, rarity
+from twinfold.runtime import Workspace, spread
 
 #: Membership of the three monthly snapshots: doc_id % 1000 below the limit.
 SNAPSHOTS = {"aug": 848, "sep": 933, "oct": 1000}
@@ -21,7 +22,7 @@ def member(name: str, doc_id: Column | None = None) -> Column:
 
 def snapshot_counts(docs: DataFrame, rules: TokenRules = TokenRules()) -> DataFrame:
     """(term, aug, sep, oct): document counts in all three snapshots from one scan."""
-    rows = docs.select("doc_id", F.explode(distinct_terms("text", rules)).alias("term"))
+    rows = explode_terms(spread(docs.select("doc_id", "text")), rules)
     return rows.groupBy("term").agg(*[F.count_if(member(s)).alias(s) for s in SNAPSHOTS])
 
 
@@ -41,11 +42,17 @@ def growth(docs: DataFrame, by: Column) -> DataFrame:
     return counted.select(F.coalesce("db", F.lit("total")).alias("db"), *SNAPSHOTS, pct("aug", "sep").alias("pct1"), pct("sep", "oct").alias("pct2"))
 
 
-def rank_table(docs: DataFrame, kinds: tuple[str, ...] = ("alpha", "alnum_plus"), form=rankcorr.spearman_ties, min_count: int = 5) -> DataFrame:
-    """(period, kind, n, r) for every period and term set, on terms that both snapshots admit."""
+def rank_table(docs: DataFrame, kinds: tuple[str, ...] = ("alpha", "alnum_plus"), form=rankcorr.spearman_ties, min_count: int = 5, ws: Workspace | None = None) -> DataFrame:
+    """(period, kind, n, r) for every period and term set, on terms that both snapshots admit.
+
+    Texts are read once: the widest set holds the others, and its counts are written.
+    """
+    ws = ws or Workspace(docs.sparkSession, "drift")
+    widest = next(k for k in ("all", "alnum_plus", "alpha") if k in kinds)
+    held = ws.keep(snapshot_counts(docs, TokenRules(widest)), "snapshot_counts")
     out = []
     for kind in kinds:
-        counts = snapshot_counts(docs, TokenRules(kind))
+        counts = held if kind == widest else held.filter(TokenRules(kind).keeps(F.col("term")))
         for a, b in PERIODS:
             pairs = counts.filter((F.col(a) >= min_count) & (F.col(b) >= min_count)).select("term", F.col(a).alias("x"), F.col(b).alias("y"))
             out.append(form(pairs).select(F.lit(f"{a}-{b}").alias("period"), F.lit(kind).alias("kind"), "n", "r"))
@@ -66,7 +73,7 @@ def survival(docs: DataFrame, counts: DataFrame, sizes: dict[str, int], sample:
     only. A document whose list is shorter than k has no signature of that length under that table; it counts in
     the total and is unchanged when both lists are equal.
     """
-    words = sample.select("doc_id", F.col(domain).alias("domain"), F.explode(distinct_terms("text", rules)).alias("term")).join(counts, "term")
+    words = explode_terms(sample, rules, keep=("doc_id", F.col(domain).alias("domain"))).join(counts, "term")
 
     def top(name: str, also: str | None = None) -> Column:
         ok = (F.col(name) >= min_count)

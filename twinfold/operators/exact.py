@@ -9,24 +9,29 @@ from pyspark.sql import functions as F
 
 from twinfold.functions.text import TokenRules, body_length, tokens_of
 from twinfold.operators.rarity import looked_up
+from twinfold.runtime import broadcast_if_small, spread
 
 
 def top_terms(docs: DataFrame, table: DataFrame, k: int = 6, max_idf: float | None = 0.8, occurrence: str = "first", rules: TokenRules = TokenRules(), table_rows: int | None = None, text: str = "text") -> DataFrame:
     """(doc_id, len, top) with top an array<struct(term_id, term, pos)> of the k rarest terms, rarest first.
 
-    One exchange, by doc_id, before the two aggregations that both group by it; an input that is
-    bucketed by doc_id needs none. Documents without an eligible term keep their row with an empty array.
+    Texts are read once and never shuffled: a token that the table holds becomes one number of its id and position, these
+    are gathered by doc_id, combined before the exchange, and the k chosen terms are named afterwards. Documents
+    without an eligible term keep their row with an empty array; ``once`` takes only terms that occur once.
     """
-    admitted = table.filter(F.col("idf") <= max_idf) if max_idf is not None else table
-    dealt = docs.select("doc_id", text).repartition("doc_id")
-    rows = dealt.select("doc_id", F.posexplode_outer(tokens_of(text)).alias("pos", "term"))
-    found = looked_up(rows.filter(rules.keeps(F.col("term"))), admitted.select("term", "term_id"), table_rows)
-    spots = found.groupBy("doc_id", "term_id", "term").agg(F.min("pos").alias("pos"), F.count("*").alias("n"))
-    if occurrence == "once":
-        spots = spots.filter("n = 1")
-    best = spots.groupBy("doc_id").agg(F.slice(F.sort_array(F.collect_list(F.struct("term_id", "term", "pos"))), 1, k).alias("top"))
-    empty = F.array().cast("array<struct<term_id:int,term:string,pos:int>>")
-    return docs.select("doc_id", body_length(text).alias("len")).join(best, "doc_id", "left").withColumn("top", F.coalesce("top", empty))
+    admitted = (table.filter(F.col("idf") <= max_idf) if max_idf is not None else table).filter(rules.keeps(F.col("term"))).select("term", "term_id")
+    toks = spread(docs.select("doc_id", text)).select("doc_id", tokens_of(text).alias("t"))
+    rows = toks.select("doc_id", F.size("t").cast("long").alias("len"), F.posexplode_outer("t").alias("pos", "term"))
+    spot = F.shiftleft(F.col("term_id").cast("long"), 32) + F.col("pos")
+    held = looked_up(rows, admitted, table_rows, "left").groupBy("doc_id").agg(F.max("len").alias("len"), F.sort_array(F.collect_list(spot)).alias("at"))
+    id_at = lambda i: F.shiftright(F.get("at", i), 32)
+    new = lambda x, i: (i == 0) | (id_at(i - 1) != F.shiftright(x, 32))
+    alone = lambda x, i: new(x, i) & F.coalesce(id_at(i + 1) != F.shiftright(x, 32), F.lit(True))
+    first = held.select("doc_id", "len", F.explode_outer(F.slice(F.filter("at", alone if occurrence == "once" else new), 1, k)).alias("x"))
+    chosen = first.select("doc_id", "len", F.shiftright("x", 32).cast("int").alias("term_id"), F.col("x").bitwiseAND(0xFFFFFFFF).cast("int").alias("pos"))
+    names = broadcast_if_small(admitted, table_rows) if table_rows is not None else admitted
+    named = chosen.join(names, "term_id", "left")  # keeps the grouping by doc_id where it is a broadcast
+    return named.groupBy("doc_id").agg(F.max("len").alias("len"), F.sort_array(F.collect_list(F.when(F.col("term_id").isNotNull(), F.struct("term_id", "term", "pos")))).alias("top"))
 
 
 def items(top: Column, bin: int = 1, offset_mode: str = "relative") -> Column:
@@ -90,25 +95,30 @@ EDITS = {
 }
 
 
+def length_class(length: Column, limit: int = 200) -> Column:
+    """Short documents against the others: offsets move less in a short text, and fewer rare terms are there to choose from."""
+    return F.when(length < limit, f"below {limit}").otherwise(f"{limit} and more")
+
+
 def robustness(docs: DataFrame, table: DataFrame, bins: tuple[int, ...] = (1, 10, 25), **options) -> DataFrame:
-    """(edit, bin, docs, survived): keys that stay after each edit, by bin size."""
+    """(edit, bin, band, docs, survived): keys that stay after each edit, by bin size and body length."""
     before = top_terms(docs, table, **options)
     out = []
     for name, edit in EDITS.items():
         after = top_terms(docs.withColumn("text", edit(F.col("text"))), table, **options)
         for b in bins:
             x, y = keyed(before, bin=b, offset_mode="absolute"), keyed(after, bin=b, offset_mode="absolute").select("doc_id", F.col("key").alias("key2"))
-            out.append(x.filter("key is not null").join(y, "doc_id").agg(F.count("*").alias("docs"), F.count_if(F.col("key") == F.col("key2")).alias("survived")).select(F.lit(name).alias("edit"), F.lit(b).alias("bin"), "docs", "survived"))
+            out.append(x.filter("key is not null").join(y, "doc_id").groupBy(length_class(F.col("len")).alias("band")).agg(F.count("*").alias("docs"), F.count_if(F.col("key") == F.col("key2")).alias("survived")).select(F.lit(name).alias("edit"), F.lit(b).alias("bin"), "band", "docs", "survived"))
     return reduce(lambda a, b: a.unionByName(b), out)
 
 
 def tradeoff(docs: DataFrame, table: DataFrame, bins: tuple[int, ...] = (1, 10, 25), **options) -> DataFrame:
-    """(bin, groups, false_groups): what wider bins let together, length not compared."""
+    """(bin, band, groups, false_groups): what wider bins let together, length not compared; a group's band is that of its shortest body."""
     tops = top_terms(docs, table, **options)
     body = docs.select("doc_id", F.sha2(F.array_join(tokens_of("text"), " "), 256).alias("body"))
     out = []
     for b in bins:
         sig = keyed(tops, bin=b)
-        g = members(sig, same_length=False).join(body, "doc_id").groupBy("key").agg(F.countDistinct("body").alias("bodies"))
-        out.append(g.agg(F.count("*").alias("groups"), F.count_if(F.col("bodies") > 1).alias("false_groups")).select(F.lit(b).alias("bin"), "groups", "false_groups"))
+        g = members(sig, same_length=False).join(body, "doc_id").groupBy("key").agg(F.countDistinct("body").alias("bodies"), F.min("len").alias("len"))
+        out.append(g.groupBy(length_class(F.col("len")).alias("band")).agg(F.count("*").alias("groups"), F.count_if(F.col("bodies") > 1).alias("false_groups")).select(F.lit(b).alias("bin"), "band", "groups", "false_groups"))
     return reduce(lambda a, b: a.unionByName(b), out)

@@ -20,7 +20,7 @@ def midranks(pairs: DataFrame, column: str, name: str) -> DataFrame:
 def ranked(pairs: DataFrame) -> DataFrame:
     """pairs(term, x, y) plus mid ranks rx and ry; ranking by df is ranking by idf reversed, which leaves
     the coefficient as it is."""
-    return pairs.join(F.broadcast(midranks(pairs, "x", "rx")), "x").join(F.broadcast(midranks(pairs, "y", "ry")), "y")
+    return pairs.join(midranks(pairs, "x", "rx"), "x").join(midranks(pairs, "y", "ry"), "y")
 
 
 def spearman_ties(pairs: DataFrame) -> DataFrame:
@@ -46,7 +46,7 @@ def _dense_order(pairs: DataFrame, column: str, name: str) -> DataFrame:
     per = pairs.groupBy(column).count()
     before = per.select(column, (F.sum("count").over(Window.orderBy(column)) - F.col("count")).alias("before"))
     inside = pairs.select("term", column).withColumn("inside", F.row_number().over(Window.partitionBy(column).orderBy("term")))
-    return inside.join(F.broadcast(before), column).select("term", (F.col("before") + F.col("inside")).cast("double").alias(name))
+    return inside.join(before, column).select("term", (F.col("before") + F.col("inside")).cast("double").alias(name))
 
 
 def pearson_midrank(pairs: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from twinfold.functions.text import TokenRules, tokens_of
-from twinfold.runtime import broadcast_if_small
+from twinfold.runtime import Workspace, broadcast_if_small, spread
 from twinfold.schemas import require
 
 
@@ -24,18 +24,36 @@ def raw_idf(df: Column, n: Column | int) -> Column:
 
 
 def term_listing(docs: DataFrame, by: tuple[str, ...] = (), rules: TokenRules = TokenRules(), text: str = "text") -> DataFrame:
-    """(by.., term, df, cf) in one scan and one shuffle, combined before it: each document gives every
-    occurrence once and every distinct term once more, so no document is shuffled to be counted."""
-    words = F.filter(tokens_of(text), rules.keeps)
-    marked = F.concat(F.transform(F.array_distinct(words), lambda t: F.struct(t.alias("term"), F.lit(1).alias("df"), F.lit(0).alias("cf"))), F.transform(words, lambda t: F.struct(t.alias("term"), F.lit(0).alias("df"), F.lit(1).alias("cf"))))
-    return docs.select(*by, F.explode(marked).alias("t")).groupBy(*by, F.col("t.term").alias("term")).agg(F.sum("t.df").alias("df"), F.sum("t.cf").alias("cf"))
+    """(by.., term, df, cf) in one scan and one shuffle, combined before it.
 
+    A row's distinct tokens and then all its tokens are laid behind each other and exploded once; a position below
+    the number of distinct ones counts for df, the others for cf.
+    """
+    toks = spread(docs.select(*by, text)).select(*by, tokens_of(text).alias("__all"))
+    both = toks.select(*by, F.array_distinct("__all").alias("__once"), "__all")
+    rows = both.select(*by, F.size("__once").alias("__n"), F.posexplode(F.concat("__once", "__all")).alias("__pos", "term")).filter(rules.keeps(F.col("term")))
+    return rows.groupBy(*by, "term").agg(F.count_if(F.col("__pos") < F.col("__n")).alias("df"), F.count_if(F.col("__pos") >= F.col("__n")).alias("cf"))
+
+
+def merge_listings(*listings: DataFrame, disjoint: bool = True, key: str = "doc_key") -> DataFrame:
+    """(term, df, cf) over databases. Disjoint ones give term listings, whose counts add up.
 
-def merge_listings(*listings: DataFrame) -> DataFrame:
-    """Sum of (term, df, cf) over databases that share no document."""
+    Databases that share documents give ``document_terms`` rows instead, in which a document of several databases has one
+    key: its terms count once.
+    """
+    if not disjoint:
+        rows = reduce(lambda a, b: a.unionByName(b), [x.select(key, "term", "n") for x in listings])
+        once = rows.groupBy(key, "term").agg(F.max("n").alias("n"))
+        return once.groupBy("term").agg(F.count("*").alias("df"), F.sum("n").alias("cf"))
     return reduce(lambda a, b: a.unionByName(b), [x.select("term", "df", "cf") for x in listings]).groupBy("term").agg(F.sum("df").alias("df"), F.sum("cf").alias("cf"))
 
 
+def document_terms(docs: DataFrame, key: str, rules: TokenRules = TokenRules(), text: str = "text") -> DataFrame:
+    """(key, term, n) of each document: the listing of a database that may share documents with others."""
+    rows = spread(docs.select(key, text)).select(key, F.explode(tokens_of(text)).alias("term")).filter(rules.keeps(F.col("term")))
+    return rows.groupBy(key, "term").agg(F.count("*").alias("n"))
+
+
 def build_table(listing: DataFrame, n_docs: int, min_count: int = 5, basis: str = "df", max_idf: float | None = None) -> DataFrame:
     """(term, df, cf, idf) of the admitted terms."""
     out = listing.filter(F.col(basis) >= min_count).select("term", "df", "cf", normalized_idf(F.col("df"), n_docs).alias("idf"))
@@ -53,12 +71,15 @@ def assign_ids(table: DataFrame) -> DataFrame:
     per = table.groupBy("df").count()
     before = per.select("df", (F.sum("count").over(Window.orderBy("df")) - F.col("count")).alias("before"))
     inside = table.withColumn("inside", F.row_number().over(Window.partitionBy("df").orderBy("term")))
-    return inside.join(F.broadcast(before), "df").withColumn("term_id", (F.col("before") + F.col("inside")).cast("int")).drop("before", "inside")
+    return inside.join(before, "df").withColumn("term_id", (F.col("before") + F.col("inside")).cast("int")).drop("before", "inside")
 
 
-def rarity_table(docs: DataFrame, n_docs: int | None = None, rules: TokenRules = TokenRules(), min_count: int = 5, basis: str = "df", max_idf: float | None = None) -> DataFrame:
+def rarity_table(docs: DataFrame, n_docs: int | None = None, rules: TokenRules = TokenRules(), min_count: int = 5, basis: str = "df", max_idf: float | None = None, ws: Workspace | None = None) -> DataFrame:
+    """The table with ids. Texts are read once: the admitted part of the listing is written, and ranks and ids come from that."""
+    ws = ws or Workspace(docs.sparkSession, "rarity")
+    listing = ws.keep(term_listing(docs, rules=rules).filter(F.col(basis) >= min_count), "listing")
     n = docs.count() if n_docs is None else n_docs
-    return assign_ids(build_table(term_listing(docs, rules=rules), n, min_count, basis, max_idf))
+    return assign_ids(build_table(listing, n, min_count, basis, max_idf))
 
 
 def compare_ranks(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -73,22 +94,23 @@ def relative_rank(table: DataFrame, name: str) -> DataFrame:
     per = table.groupBy("df").count()
     w = Window.orderBy("df")
     spot = per.select("df", (F.sum("count").over(w) - F.col("count")).alias("rarer"), F.sum("count").over(Window.partitionBy()).alias("total"))
-    return table.select("term", "df").join(F.broadcast(spot), "df").select("term", F.coalesce(F.try_divide(F.col("rarer"), F.col("total") - 1), F.lit(0.0)).alias(name))
+    return table.select("term", "df").join(spot, "df").select("term", F.coalesce(F.try_divide(F.col("rarer"), F.col("total") - 1), F.lit(0.0)).alias(name))
 
 
-def looked_up(rows: DataFrame, table: DataFrame, size: int | None = None) -> DataFrame:
-    """Inner join of rows(term, ..) with the table; broadcast only under a counted size."""
-    return rows.join(broadcast_if_small(table, size) if size is not None else table, "term")
+def looked_up(rows: DataFrame, table: DataFrame, size: int | None = None, how: str = "inner") -> DataFrame:
+    """Join of rows(term, ..) with the table; broadcast only under a counted size."""
+    return rows.join(broadcast_if_small(table, size) if size is not None else table, "term", how)
 
 
-def policy(name: str, snapshots: list[tuple[str, DataFrame]], every: int = 2, **options) -> dict[str, DataFrame]:
+def policy(name: str, snapshots: list[tuple[str, DataFrame]], every: int = 2, domain: Column | None = None, **options) -> dict[str, DataFrame]:
     """The rarity table in force at each snapshot.
 
     ``frozen`` keeps the first, ``always`` and ``two_pass`` rebuild from each snapshot itself, ``every_k``
-    rebuilds at every k-th.
+    rebuilds at every k-th. The scope is the whole meta-collection, or the documents of one ``domain``, a condition.
     """
     out, current = {}, None
     for i, (label, docs) in enumerate(snapshots):
+        docs = docs.filter(domain) if domain is not None else docs
         if current is None or name in ("always", "two_pass") or (name == "every_k" and i % every == 0):
             current = rarity_table(docs, **options)
         elif name not in ("frozen", "every_k"):

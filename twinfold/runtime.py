@@ -105,10 +105,13 @@ class Workspace:
         self.written = self.written - {name} if name else set()
 
 
-def spread(df: DataFrame) -> DataFrame:
-    """Rows dealt out where a table is read in fewer tasks than there are cores, as from one small file; larger tables stay as they are read."""
+def spread(df: DataFrame, bytes_per_core: int = 32 << 20) -> DataFrame:
+    """Rows of a scan dealt out where it is too small to give every core a task, as a file of one row group is; larger
+    tables and anything but a scan stay as they are. The rows are the same either way."""
     cores = df.sparkSession.sparkContext.defaultParallelism
-    return df.repartition(cores) if df._jdf.queryExecution().toRdd().getNumPartitions() < cores else df
+    plan = df._jdf.queryExecution().optimizedPlan()
+    small = plan.collectLeaves().size() == 1 and int(str(plan.stats().sizeInBytes())) < cores * bytes_per_core
+    return df.repartition(cores) if small else df
 
 
 def broadcast_if_small(df: DataFrame, rows: int, limit: int = 200_000) -> DataFrame:
