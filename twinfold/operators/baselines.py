@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twinfold.functions.text import TokenRules, distinct_terms, tokens_of
+from twinfold.functions.text import TokenRules, explode_terms, tokens_of
+from twinfold.operators.setjoin import set_pairs
 from twinfold.operators.taxonomy import shingles
+from twinfold.runtime import spread
 
 
 def text_hash(docs: DataFrame, normalized: bool = False) -> DataFrame:
@@ -16,43 +18,37 @@ def text_hash(docs: DataFrame, normalized: bool = False) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, width: int = 5) -> DataFrame:
-    return docs.select("doc_id", shingles(tokens_of("text"), width).alias("s"))
-
-
-def _overlaps(sets: DataFrame) -> DataFrame:
-    """(a, b, shared, na, nb) of all pairs that share an element of their sets."""
-    rows = sets.select("doc_id", F.size("s").alias("n"), F.explode("s").alias("g"))
-    a, b = rows.select("g", F.col("doc_id").alias("a"), F.col("n").alias("na")), rows.select("g", F.col("doc_id").alias("b"), F.col("n").alias("nb"))
-    return a.join(b, "g").filter("a < b").groupBy("a", "b", "na", "nb").agg(F.count("*").alias("shared"))
+    return spread(docs.select("doc_id", "text")).select("doc_id", shingles(tokens_of("text"), width).alias("s"))
 
 
 def resemblance(docs: DataFrame, permille: int = 500, width: int = 5) -> DataFrame:
     """(a, b, score): Jaccard of shingle sets."""
-    return _overlaps(shingle_sets(docs, width)).filter(f"shared * 1000 >= {permille} * (na + nb - shared)").select("a", "b", (F.col("shared") / (F.col("na") + F.col("nb") - F.col("shared"))).alias("score"))
+    return set_pairs(shingle_sets(docs, width).filter(F.size("s") > 0), permille, "jaccard").select("a", "b", (F.col("shared") / (F.col("na") + F.col("nb") - F.col("shared"))).alias("score"))
 
 
 def containment(docs: DataFrame, permille: int = 800, width: int = 5) -> DataFrame:
     """(a, b, score): share of the smaller shingle set that the other has."""
-    return _overlaps(shingle_sets(docs, width)).filter(f"shared * 1000 >= {permille} * least(na, nb)").select("a", "b", (F.col("shared") / F.least("na", "nb")).alias("score"))
+    return set_pairs(shingle_sets(docs, width).filter(F.size("s") > 0), permille, "shorter").select("a", "b", (F.col("shared") / F.least("na", "nb")).alias("score"))
+
+
+def word_sets(docs: DataFrame, min_words: int = 20) -> DataFrame:
+    """(doc_id, s): distinct words of all kinds of the documents that have enough of them."""
+    return spread(docs.select("doc_id", "text")).select("doc_id", F.array_distinct(tokens_of("text")).alias("s")).filter(F.size("s") >= min_words)
 
 
 def word_containment(docs: DataFrame, permille: int = 800, base: str = "longer", min_words: int = 20) -> DataFrame:
-    """(a, b, shared): the definition itself, on distinct words of all kinds.
-
-    Base ``longer``: a prefix of the rarest words makes the candidates, as in the near method, with df over
-    this very corpus; base ``shorter`` is the full inverted index, for small corpora.
-    """
-    words = docs.select("doc_id", distinct_terms("text", TokenRules("all")).alias("s")).filter(F.size("s") >= min_words)
-    if base == "shorter":
-        return _overlaps(words).filter(f"shared * 1000 >= {permille} * least(na, nb)").select("a", "b", "shared")
-    df = words.select(F.explode("s").alias("w")).groupBy("w").agg(F.count("*").alias("df"))
-    ordered = words.select("doc_id", F.explode("s").alias("w")).join(df, "w").groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("df", "w"))).alias("v")).select("doc_id", F.size("v").alias("n"), F.col("v.w").alias("s"))
-    pre = ordered.select("doc_id", "n", F.explode(F.slice("s", 1, F.col("n") - F.ceil(F.col("n") * permille / F.lit(1000.0)).cast("int") + 1)).alias("w"))
-    a, b = pre.select("w", F.col("doc_id").alias("a"), F.col("n").alias("na")), pre.select("w", F.col("doc_id").alias("b"), F.col("n").alias("nb"))
-    met = a.join(b, "w").filter(f"a < b and least(na, nb) * 1000 >= {permille} * greatest(na, nb)").select("a", "b").distinct()
-    s = ordered.select("doc_id", "s")
-    both = met.join(s.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a").join(s.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b")
-    return both.withColumn("shared", F.size(F.array_intersect("x", "y")).cast("long")).filter(f"shared * 1000 >= {permille} * greatest(size(x), size(y))").select("a", "b", "shared")
+    """(a, b, shared): the definition itself, on distinct words of all kinds, by rare prefixes with df over this very corpus."""
+    return set_pairs(word_sets(docs, min_words), permille, base).select("a", "b", "shared")
+
+
+def truth_in_results(results: DataFrame, docs: DataFrame, permille: int = 800, min_words: int = 20) -> DataFrame:
+    """(query_id, a, b): the definition, base the longer, on the pairs inside each result list; only listed documents are read."""
+    listed = results.select("query_id", "doc_id")
+    sets = word_sets(docs.join(listed.select("doc_id").distinct(), "doc_id", "left_semi"), min_words)
+    met = listed.withColumnRenamed("doc_id", "a").join(listed.withColumnRenamed("doc_id", "b"), "query_id").filter("a < b")
+    both = met.select("a", "b").distinct().join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b")
+    true = both.filter(F.size(F.array_intersect("x", "y")) * 1000 >= permille * F.greatest(F.size("x"), F.size("y"))).select("a", "b")
+    return met.join(true, ["a", "b"]).select("query_id", "a", "b")
 
 
 def minhash(docs: DataFrame, permille: int = 500, width: int = 5, bands: int = 20, rows: int = 4) -> DataFrame:
@@ -73,6 +69,6 @@ def minhash(docs: DataFrame, permille: int = 500, width: int = 5, bands: int = 2
 def idf_band_hash(docs: DataFrame, table: DataFrame, low: float = 0.3, high: float = 0.7, rules: TokenRules = TokenRules()) -> DataFrame:
     """(doc_id, key): hash of all a document's terms inside a rarity band, in term order; null without any."""
     inside = table.filter((F.col("idf") >= low) & (F.col("idf") <= high)).select("term")
-    rows = docs.select("doc_id", F.explode(distinct_terms("text", rules)).alias("term")).join(inside, "term", "left_semi")
+    rows = explode_terms(spread(docs.select("doc_id", "text")), rules).join(inside, "term", "left_semi")
     keys = rows.groupBy("doc_id").agg(F.sha1(F.array_join(F.sort_array(F.collect_list("term")), " ")).alias("key"))
     return docs.select("doc_id").join(keys, "doc_id", "left")

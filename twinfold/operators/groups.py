@@ -16,41 +16,55 @@ def components(pairs: DataFrame, ws: Workspace) -> DataFrame:
     return roots.select(F.col("node").alias("doc_id"), F.col("root").alias("set_id")).unionByName(roots.select(F.col("root").alias("doc_id"), F.col("root").alias("set_id")).distinct())
 
 
-def star(pairs: DataFrame, ws: Workspace, max_rounds: int = 50) -> DataFrame:
-    """(doc_id, set_id): leaders by rounds over the whole corpus.
+def star(pairs: DataFrame, ws: Workspace, walk_edges: int = 100_000) -> DataFrame:
+    """(doc_id, set_id): leaders over the whole corpus, as a single walk in order of id gives them.
 
-    A document with no smaller open neighbour becomes a leader and takes its open neighbours; both
-    leave. This gives what a single walk in order of id gives. One action a round, each round written.
+    Components are found first. One of at most ``walk_edges`` pairs is walked in one task, whatever the length of its
+    chains; larger ones go by rounds, in which a document with no smaller open neighbour becomes a leader, takes its open
+    neighbours, and both leave. Rounds are written, and there is no limit to them.
     """
-    edges = ws.keep(pairs.select(F.col("a").alias("u"), F.col("b").alias("v")).filter("u <> v").distinct(), "star_edges_0")
-    done = None
-    for step in range(1, max_rounds + 1):
-        if not edges.limit(1).count():
-            break
-        later = edges.select("v").distinct()
-        lead = edges.select("u").distinct().join(later, F.col("u") == F.col("v"), "left_anti")
-        taken = edges.join(lead, "u", "left_semi").groupBy("v").agg(F.min("u").alias("set_id")).select(F.col("v").alias("doc_id"), "set_id")
+    edges = ws.keep(pairs.select(F.col("a").alias("u"), F.col("b").alias("v")).filter("u <> v").distinct(), "star_edges")
+    roots = connected_components(edges, ws, "star_components")
+    part = roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
+    named = edges.join(part, F.col("u") == F.col("node")).select("u", "v", "root")
+    sizes = ws.keep(named.groupBy("root").agg(F.count("*").alias("n")), "star_sizes")
+
+    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
+        linked = set(zip(pdf["u"], pdf["v"]))
+        lead = _walk(sorted({x for e in linked for x in e}), linked)
+        return pd.DataFrame({"doc_id": list(lead), "set_id": list(lead.values())})
+
+    done = named.join(sizes.filter(F.col("n") <= walk_edges), "root", "left_semi").groupBy("root").applyInPandas(walk, "doc_id long, set_id long")
+    open_edges, step = ws.keep(named.join(sizes.filter(F.col("n") > walk_edges), "root", "left_semi").select("u", "v"), "star_open_0"), 0
+    while open_edges.limit(1).count():
+        step += 1
+        later = open_edges.select("v").distinct()
+        lead = open_edges.select("u").distinct().join(later, F.col("u") == F.col("v"), "left_anti")
+        taken = open_edges.join(lead, "u", "left_semi").groupBy("v").agg(F.min("u").alias("set_id")).select(F.col("v").alias("doc_id"), "set_id")
         own = lead.select(F.col("u").alias("doc_id"), F.col("u").alias("set_id"))
         settled = ws.keep(taken.unionByName(own), f"star_sets_{step}")
-        done = settled if done is None else done.unionByName(settled)
+        done = done.unionByName(settled)
         gone = settled.select("doc_id")
-        edges = ws.keep(edges.join(gone, F.col("u") == F.col("doc_id"), "left_anti").join(gone, F.col("v") == F.col("doc_id"), "left_anti"), f"star_edges_{step}")
-    else:
-        raise RuntimeError(f"sets did not settle in {max_rounds} rounds")
-    return done if done is not None else edges.select(F.col("u").alias("doc_id"), F.col("v").alias("set_id"))
+        left = open_edges.join(gone, F.col("u") == F.col("doc_id"), "left_anti").join(gone, F.col("v") == F.col("doc_id"), "left_anti")
+        open_edges = ws.keep(left, f"star_open_{step}")
+        if not step % 20:  # one plan reads twenty rounds at most
+            done = ws.keep(done, f"star_done_{step}")
+    return done
 
 
 def _walk(order: list[int], linked: set[tuple[int, int]]) -> dict[int, int]:
     """Leader walk of one list: a document joins the first earlier leader that it matches."""
-    leaders: list[int] = []
+    near: dict[int, list[int]] = {}
+    for a, b in linked:
+        near.setdefault(a, []).append(b)
+        near.setdefault(b, []).append(a)
+    place: dict[int, int] = {}  # of leaders, in the order in which they became such
     out: dict[int, int] = {}
     for d in order:
-        lead = next((x for x in leaders if (min(x, d), max(x, d)) in linked), None)
+        lead = min((x for x in near.get(d, ()) if x in place), key=place.__getitem__, default=None)
         if lead is None:
-            leaders.append(d)
-            out[d] = d
-        else:
-            out[d] = lead
+            place[d] = len(place)
+        out[d] = d if lead is None else lead
     return out
 
 

@@ -7,8 +7,11 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twinfold.functions.text import TokenRules, body_length, distinct_terms
+from twinfold.functions.text import TokenRules, explode_terms, tokens_of
+from twinfold.operators import setjoin
 from twinfold.operators.rarity import looked_up
+from twinfold.operators.setjoin import decide, need, prefix_length, shared_count  # noqa: F401
+from twinfold.runtime import spread
 
 
 def stand_in_date(doc_id: Column) -> Column:
@@ -19,15 +22,16 @@ def stand_in_date(doc_id: Column) -> Column:
 def signature(docs: DataFrame, table: DataFrame, n: int = 60, pub_date: Column | None = None, rules: TokenRules = TokenRules(), table_rows: int | None = None, max_idf: float | None = None, text: str = "text") -> DataFrame:
     """(doc_id, pub_day, len, vec): vec holds the ids of the n rarest terms, rarest first.
 
-    Distinct terms are looked up where they are read; one exchange of ids, combined before it, gathers
-    them by document. Documents without an eligible term keep their row with an empty vector.
+    Texts are read once. Distinct terms are looked up where they are read; one exchange of ids, combined before it,
+    gathers them by document. Documents without an eligible term keep their row with an empty vector. Nothing but text
+    and date of a document has a part in its signature.
     """
-    admitted = table.filter(F.col("idf") <= max_idf) if max_idf is not None else table
+    admitted = (table.filter(F.col("idf") <= max_idf) if max_idf is not None else table).filter(rules.keeps(F.col("term"))).select("term", "term_id")
     day = pub_date if pub_date is not None else stand_in_date(F.col("doc_id"))
-    base = docs.select("doc_id", F.datediff(day, F.lit("1980-01-01").cast("date")).alias("pub_day"), body_length(text).alias("len"))
-    rows = docs.select("doc_id", F.explode(distinct_terms(text, rules)).alias("term"))
-    vec = looked_up(rows, admitted.select("term", "term_id"), table_rows).groupBy("doc_id").agg(F.slice(F.sort_array(F.collect_list("term_id")), 1, n).alias("vec"))
-    return base.join(vec, "doc_id", "left").withColumn("vec", F.coalesce("vec", F.array().cast("array<int>")))
+    dealt = spread(docs.select("doc_id", F.datediff(day, F.lit("1980-01-01").cast("date")).alias("pub_day"), F.col(text).alias("text")))
+    toks = dealt.select("doc_id", "pub_day", tokens_of("text").alias("t"))
+    rows = toks.select("doc_id", "pub_day", F.size("t").cast("long").alias("len"), F.explode_outer(F.array_distinct("t")).alias("term"))
+    return looked_up(rows, admitted, table_rows, "left").groupBy("doc_id", "pub_day", "len").agg(F.slice(F.sort_array(F.collect_list("term_id")), 1, n).alias("vec"))
 
 
 def pad(sig: DataFrame, docs: DataFrame, table: DataFrame, n: int = 60, how: str = "own", rules: TokenRules = TokenRules(), text: str = "text") -> DataFrame:
@@ -38,7 +42,7 @@ def pad(sig: DataFrame, docs: DataFrame, table: DataFrame, n: int = 60, how: str
     """
     if how == "sentinel":
         return sig.withColumn("vec", F.concat("vec", F.expr(f"transform(sequence(1, greatest(1, {n} - size(vec))), i -> -i)"))).withColumn("vec", F.slice("vec", 1, n))
-    unlisted = docs.select("doc_id", F.explode(distinct_terms(text, rules)).alias("term")).join(table.select("term"), "term", "left_anti")
+    unlisted = explode_terms(spread(docs.select("doc_id", text)), rules, text).join(table.select("term"), "term", "left_anti")
     fill = unlisted.groupBy("doc_id").agg(F.slice(F.transform(F.sort_array(F.collect_list("term")), lambda t: pad_id(t)), 1, n).alias("fill"))
     return sig.join(fill, "doc_id", "left").withColumn("vec", F.slice(F.array_distinct(F.concat("vec", F.coalesce("fill", F.array().cast("array<int>")))), 1, n)).drop("fill")
 
@@ -48,19 +52,6 @@ def pad_id(term: Column) -> Column:
     return (-1 - F.conv(F.substr(F.md5(term), F.lit(1), F.lit(7)), 16, 10).cast("long")).cast("int")
 
 
-def need(ratio_permille: int, base: Column) -> Column:
-    return F.ceil(base * ratio_permille / F.lit(1000.0)).cast("int")
-
-
-def decide(shared: Column, na: Column, nb: Column, ratio_permille: int = 800, base: str = "longer", n: int = 60) -> Column:
-    size = {"longer": F.greatest(na, nb), "shorter": F.least(na, nb), "fixed": F.lit(n)}[base]
-    return shared * 1000 >= size * ratio_permille
-
-
-def shared_count(a: Column, b: Column) -> Column:
-    return F.size(F.array_intersect(a, b))
-
-
 def compare(a: Column, b: Column, n_need: Column | int = 48) -> Column:
     """struct(shared, compared, decision): entries of a inspected, rarest first, until the outcome is certain."""
     goal = F.lit(n_need) if isinstance(n_need, int) else n_need
@@ -77,39 +68,48 @@ def compare(a: Column, b: Column, n_need: Column | int = 48) -> Column:
     return F.struct(shared_count(a, b).alias("shared"), done["seen"].alias("compared"), (done["hits"] >= goal).alias("decision"))
 
 
-def prefix_length(size: Column, ratio_permille: int) -> Column:
-    return size - need(ratio_permille, size) + 1
+def windows(x: str, y: str, date_window: int | None, len_tol_permille: int | None) -> Column:
+    """Both windows on the columns pub_day and len of two sides; the length tolerance is a share of the longer."""
+    ok = F.lit(True)
+    if date_window is not None:
+        ok = ok & (F.abs(F.col(f"{x}_pub_day") - F.col(f"{y}_pub_day")) <= date_window)
+    if len_tol_permille is not None:
+        ok = ok & (F.abs(F.col(f"{x}_len") - F.col(f"{y}_len")) * 1000 <= F.greatest(f"{x}_len", f"{y}_len") * len_tol_permille)
+    return ok
 
 
-def pairs(sig: DataFrame, ratio_permille: int = 800, base: str = "longer", date_window: int | None = None, len_tol_permille: int | None = 200, min_terms: int = 0, mode: str = "prefix", n: int = 60) -> DataFrame:
-    """(a, b, shared) of documents whose vectors pass ``decide`` inside the windows.
+def class_pairs(sig: DataFrame, ratio_permille: int = 800, base: str = "longer", date_window: int | None = None, len_tol_permille: int | None = 200, min_terms: int = 0, n: int = 60) -> tuple[DataFrame, DataFrame]:
+    """(links(a, b, shared) between classes, members(cid, doc_id, pub_day, len, vec)).
 
-    ``prefix`` joins on the rarest ids only: with base ``longer``, two sets of sizes x >= y that share
-    r * x have a common id among the first x - ceil(r x) + 1 of the longer and the first
-    y - ceil(r y) + 1 of the shorter. A pair is emitted at its first common prefix id alone, so nothing
-    is made distinct. ``cross`` compares all pairs, for small inputs and tests; ``bins`` compares within
-    date and length bins.
+    A class holds the documents of one vector, date bin and length bin; bins are as wide as the windows, so documents
+    inside the windows are in the same bin or a neighbouring one. ``setjoin.expanded`` turns links into pairs.
     """
-    s = sig.filter(F.size("vec") >= max(1, min_terms))
-    side = lambda p: s.select(F.col("doc_id").alias(p), F.col("pub_day").alias(f"{p}_day"), F.col("len").alias(f"{p}_len"), F.col("vec").alias(f"{p}_vec"))
-    windows = [F.col("a") < F.col("b")]
+    s = sig.filter(F.size("vec") >= max(1, min_terms)).select("doc_id", "pub_day", "len", "vec")
+    bins = []
     if date_window is not None:
-        windows.append(F.abs(F.col("a_day") - F.col("b_day")) <= date_window)
+        s, bins = s.withColumn("day_bin", F.floor(F.col("pub_day") / (date_window + 1))), bins + ["day_bin"]
     if len_tol_permille is not None:
-        windows.append(F.abs(F.col("a_len") - F.col("b_len")) * 1000 <= F.greatest("a_len", "b_len") * len_tol_permille)
-    hold = windows[0]
-    for w in windows[1:]:
-        hold = hold & w
+        s, bins = s.filter("len > 0").withColumn("length_bin", length_bin(F.col("len"), len_tol_permille)), bins + ["length_bin"]
+    members = setjoin.classed(s, *bins)
+    return setjoin.class_links(members, ratio_permille, base, n, "day_bin" if date_window is not None else None, "length_bin" if len_tol_permille is not None else None), members
+
+
+def pairs(sig: DataFrame, ratio_permille: int = 800, base: str = "longer", date_window: int | None = None, len_tol_permille: int | None = 200, min_terms: int = 0, mode: str = "prefix", n: int = 60) -> DataFrame:
+    """(a, b, shared) of documents whose vectors pass ``decide`` inside the windows.
+
+    ``prefix`` joins classes of copies on (rare id, date bin, length bin), whatever the base, and expands the links by
+    membership; base ``truncate`` cuts both vectors to the size of the shorter. ``cross`` compares all pairs, the
+    baseline for small inputs and tests; ``bins`` compares within date and length bins.
+    """
     if mode == "prefix":
-        if base != "longer":
-            raise ValueError("the prefix needs base 'longer'")
-        bins = lambda p: F.array(F.lit(0)) if len_tol_permille is None else length_bins(F.col(f"{p}_len"), len_tol_permille, spread=p == "b")
-        index = lambda p: side(p).select(p, f"{p}_day", f"{p}_len", F.slice(f"{p}_vec", 1, prefix_length(F.size(f"{p}_vec"), ratio_permille)).alias(f"{p}_pre")).select("*", F.explode(f"{p}_pre").alias("id")).select("*", F.explode(bins(p)).alias("bin"))
-        met = index("a").join(index("b"), ["id", "bin"]).filter(hold).filter(F.element_at(F.array_intersect("a_pre", "b_pre"), 1) == F.col("id")).select("a", "b")
-        met = met.join(side("a").select("a", "a_vec"), "a").join(side("b").select("b", "b_vec"), "b")
-    elif mode == "bins":
+        links, members = class_pairs(sig, ratio_permille, base, date_window, len_tol_permille, min_terms, n)
+        return setjoin.expanded(links, members, "pub_day", "len", where=windows("x", "y", date_window, len_tol_permille))
+    s = sig.filter(F.size("vec") >= max(1, min_terms))
+    side = lambda p: s.select(F.col("doc_id").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in ("pub_day", "len", "vec")])
+    hold = (F.col("a") < F.col("b")) & windows("a", "b", date_window, len_tol_permille)
+    if mode == "bins":
         width = date_window if date_window is not None else 42
-        day = lambda p: F.floor(F.col(f"{p}_day") / (width + 1))
+        day = lambda p: F.floor(F.col(f"{p}_pub_day") / (width + 1))
         left = side("a").withColumn("d", day("a")).withColumn("l", F.explode(length_bins(F.col("a_len"), len_tol_permille or 200, False)))
         right = side("b").withColumn("d", F.explode(F.array(day("b") - 1, day("b"), day("b") + 1))).withColumn("l", F.explode(length_bins(F.col("b_len"), len_tol_permille or 200, True)))
         met = left.join(right, ["d", "l"]).filter(hold)
@@ -117,14 +117,18 @@ def pairs(sig: DataFrame, ratio_permille: int = 800, base: str = "longer", date_
         met = side("a").join(side("b"), hold)
     else:
         raise ValueError(mode)
-    counted = met.withColumn("shared", shared_count(F.col("a_vec"), F.col("b_vec")))
+    counted = met.withColumn("shared", shared_count(F.col("a_vec"), F.col("b_vec"), base))
     return counted.filter(decide(F.col("shared"), F.size("a_vec"), F.size("b_vec"), ratio_permille, base, n)).select("a", "b", F.col("shared").cast("int").alias("shared"))
 
 
+def length_bin(length: Column, tol_permille: int) -> Column:
+    """Logarithmic bins, one tolerance wide."""
+    return F.floor(F.log(length.cast("double")) / -math.log(1 - tol_permille / 1000))
+
+
 def length_bins(length: Column, tol_permille: int, spread: bool) -> Column:
-    """Logarithmic bins, one tolerance wide; ``spread`` adds both neighbours. Length 0 has no bin."""
-    width = -math.log(1 - tol_permille / 1000)
-    b = F.floor(F.log(length.cast("double")) / width)
+    """The bin as an array; ``spread`` adds both neighbours. Length 0 has no bin."""
+    b = length_bin(length, tol_permille)
     own = F.array(b - 1, b, b + 1) if spread else F.array(b)
     return F.when(length > 0, own).otherwise(F.array().cast("array<bigint>"))
 
@@ -141,21 +145,19 @@ def pairs_in_results(results: DataFrame, sig: DataFrame, **options) -> DataFrame
 
 
 def truncated_pairs(sig: DataFrame, ratio_permille: int = 800, len_tol_permille: int = 200, min_terms: int = 1) -> DataFrame:
-    """Short-document option: both vectors cut to the size of the shorter, rarest first.
+    """Short-document option: both vectors cut to the size of the shorter, rarest first. Each vector's own prefix loses
+    nothing, as a cut vector's prefix is no longer than that."""
+    return pairs(sig, ratio_permille, "truncate", None, len_tol_permille, min_terms)
 
-    Length bins and a shared id make the candidates; a pair that shares an id is counted once.
-    """
-    s = sig.filter(F.size("vec") >= min_terms)
-    side = lambda p: s.select(F.col("doc_id").alias(p), F.col("len").alias(f"{p}_len"), F.col("vec").alias(f"{p}_vec"))
-    index = lambda p: side(p).select(p, f"{p}_len", F.explode(f"{p}_vec").alias("id")).select("*", F.explode(length_bins(F.col(f"{p}_len"), len_tol_permille, p == "b")).alias("bin"))
-    met = index("a").join(index("b"), ["id", "bin"]).filter(f"a < b and abs(a_len - b_len) * 1000 <= {len_tol_permille} * greatest(a_len, b_len)").select("a", "b").distinct()
-    met = met.join(side("a").select("a", "a_vec"), "a").join(side("b").select("b", "b_vec"), "b").withColumn("m", F.least(F.size("a_vec"), F.size("b_vec")))
-    shared = F.size(F.array_intersect(F.expr("slice(a_vec, 1, m)"), F.expr("slice(b_vec, 1, m)")))
-    return met.withColumn("shared", shared.cast("int")).filter(F.col("shared") * 1000 >= F.col("m") * ratio_permille).select("a", "b", "shared")
+
+def overflow(pub_day: Column, length: Column, vec: Column) -> Column:
+    """Whether ``pack`` has to clamp: a day or length outside 16 bits, an id outside 24."""
+    wide = lambda c, most: F.coalesce((c < 0) | (c > most), F.lit(False))
+    return wide(pub_day, 65535) | wide(length, 65535) | F.exists(vec, lambda i: (i < 0) | (i > 0xFFFFFF))
 
 
 def pack(pub_day: Column, length: Column, vec: Column) -> Column:
-    """Binary of 2 + 2 + 3 bytes a term; both 16-bit fields stop at 65,535."""
+    """Binary of 2 + 2 + 3 bytes a term; both 16-bit fields stop at 65,535, which ``overflow`` tells."""
     two = lambda c: F.lpad(F.hex(F.least(F.greatest(c, F.lit(0)), F.lit(65535)).cast("long")), 4, "0")
     return F.unhex(F.concat(two(pub_day), two(length), F.array_join(F.transform(vec, lambda i: F.lpad(F.hex(i.cast("long")), 6, "0")), "")))
 

@@ -5,16 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twinfold.functions.text import TokenRules, distinct_terms, explode_tokens
+from twinfold.functions.text import TokenRules, distinct_terms, explode_terms, explode_tokens
+from twinfold.runtime import broadcast_if_small, spread
 
 
 def ranked_lists(queries: DataFrame, docs: DataFrame, table: DataFrame, top: int = 20, rules: TokenRules = TokenRules()) -> DataFrame:
     """queries(query_id, text) to (query_id, rank, doc_id, score): summed rarity, in millionths, of the
     distinct matched terms; ties to the smaller doc_id."""
     weight = table.select("term", F.round(F.col("idf") * 1_000_000).cast("long").alias("w"))
-    asked = queries.select("query_id", F.explode(distinct_terms("text", rules)).alias("term")).join(weight, "term")
-    held = docs.select("doc_id", F.explode(distinct_terms("text", rules)).alias("term"))
-    scored = held.join(F.broadcast(asked), "term").groupBy("query_id", "doc_id").agg(F.sum("w").alias("score"))  # the queries' terms: hundreds of queries
+    asked = explode_terms(queries, rules, keep=("query_id",)).join(weight, "term")
+    held = explode_terms(spread(docs.select("doc_id", "text")), rules)
+    scored = held.join(broadcast_if_small(asked, asked.count()), "term").groupBy("query_id", "doc_id").agg(F.sum("w").alias("score"))
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "doc_id")
     return scored.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= top).select("query_id", "rank", "doc_id", "score")
 
