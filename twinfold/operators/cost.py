@@ -2,12 +2,34 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import time
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twinfold.operators import near
 
 
+def job_cost(spark: SparkSession, action: Callable[[], object]) -> tuple[object, dict[str, float]]:
+    """What the action gives, and its wall seconds, shuffled and spilled bytes, from the status store, of the stages that it ended.
+
+    Actions of one session at the same time count each other's stages.
+    """
+    store = spark.sparkContext._jsc.sc().statusStore()
+    no_quantiles = spark.sparkContext._gateway.new_array(spark._jvm.double, 0)
+
+    def stages() -> dict:
+        rows = store.stageList(None, False, False, no_quantiles, None)
+        return {(s.stageId(), s.attemptId()): s for s in (rows.apply(i) for i in range(rows.size()))}
+
+    before, began = set(stages()), time.time()
+    out = action()
+    seconds = time.time() - began
+    new = [s for k, s in stages().items() if k not in before]
+    return out, {"seconds": seconds, "stages": len(new), "shuffle_bytes": sum(s.shuffleWriteBytes() for s in new), "spilled_bytes": sum(s.diskBytesSpilled() for s in new), "input_bytes": sum(s.inputBytes() for s in new)}
+
+
 def signature_bytes(sig: DataFrame) -> DataFrame:
     packed = F.octet_length(near.pack(F.col("pub_day"), F.col("len"), F.col("vec")))
     return sig.agg(F.count("*").alias("docs"), F.max(packed).alias("max_bytes"), F.sum(packed).alias("total_bytes"))
@@ -37,6 +59,7 @@ def funnel(results: DataFrame, sig: DataFrame, date_window: int = 42, len_tol_pe
     date = F.abs(F.col("a_pub_day") - F.col("b_pub_day")) <= date_window
     length = date & (F.abs(F.col("a_len") - F.col("b_len")) * 1000 <= F.greatest("a_len", "b_len") * len_tol_permille)
     shared = near.shared_count(F.col("a_vec"), F.col("b_vec"))
-    vector = length & (F.greatest(F.size("a_vec"), F.size("b_vec")) > 0) & near.decide(shared, F.size("a_vec"), F.size("b_vec"), ratio_permille)
+    size = F.greatest(F.size("a_vec"), F.size("b_vec"))
+    vector = F.when(length & (size > 0), shared * 1000 >= size * ratio_permille)  # vectors are compared only where both windows hold
     one = met.agg(F.count("*").alias("all"), F.count_if(date).alias("date"), F.count_if(length).alias("length"), F.count_if(vector).alias("vector"))
     return one.unpivot([], ["all", "date", "length", "vector"], "stage", "pairs")

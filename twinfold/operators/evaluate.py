@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -11,30 +11,40 @@ def as_sets(pairs: DataFrame) -> DataFrame:
     return pairs.groupBy("query_id", "lead").agg(F.sort_array(F.collect_set("doc_id")).alias("members")).filter(F.size("members") > 1)
 
 
-def agreement(found: DataFrame, truth: DataFrame, match: str = "overlap") -> DataFrame:
-    """One row (agree, misses, over) of found and truth (query_id, lead, doc_id).
+def links_of(sets: DataFrame) -> DataFrame:
+    """(query_id, a, b) of the pairs inside sets, which a result list bounds."""
+    return sets.select("query_id", F.explode("members").alias("a"), "members").select("query_id", "a", F.explode("members").alias("b")).filter("a < b").distinct()
+
+
+def agreement(found: DataFrame, truth: DataFrame, match: str = "overlap", by: Column | None = None) -> DataFrame:
+    """(by.., agree, misses, over) of found and truth (query_id, lead, doc_id); one row without ``by``, a column over query_id.
 
     ``exact``: the same members; ``overlap``: at least two members in common; ``pairs``: counted on linked pairs.
     """
     f, t = as_sets(found), as_sets(truth)
     if match == "pairs":
-        link = lambda s: s.select("query_id", F.explode("members").alias("a"), "members").select("query_id", "a", F.explode("members").alias("b")).filter("a < b").distinct()
-        f, t = link(f), link(t)
-        both = f.join(t, ["query_id", "a", "b"], "left_semi").agg(F.count("*").alias("agree"))
-        return both.crossJoin(t.agg(F.count("*").alias("t"))).crossJoin(f.agg(F.count("*").alias("f"))).select("agree", (F.col("t") - F.col("agree")).alias("misses"), (F.col("f") - F.col("agree")).alias("over"))
+        f, t = links_of(f), links_of(t)
+        hold = (F.col("f.query_id") == F.col("t.query_id")) & (F.col("f.a") == F.col("t.a")) & (F.col("f.b") == F.col("t.b"))
+    else:
+        same = F.col("f.members") == F.col("t.members") if match == "exact" else F.size(F.array_intersect("f.members", "t.members")) > 1
+        hold = (F.col("f.query_id") == F.col("t.query_id")) & same
     a, b = f.alias("f"), t.alias("t")
-    same = F.col("f.members") == F.col("t.members") if match == "exact" else F.size(F.array_intersect("f.members", "t.members")) > 1
-    hold = (F.col("f.query_id") == F.col("t.query_id")) & same
-    agree = b.join(a, hold, "left_semi").agg(F.count("*").alias("agree"))
-    misses = b.join(a, hold, "left_anti").agg(F.count("*").alias("misses"))
-    over = a.join(b, hold, "left_anti").agg(F.count("*").alias("over"))
-    return agree.crossJoin(misses).crossJoin(over)
+    one = lambda d, p, kind: d.select(F.col(f"{p}.query_id").alias("query_id"), F.lit(kind).alias("kind"))
+    rows = one(b.join(a, hold, "left_semi"), "t", "agree").unionByName(one(b.join(a, hold, "left_anti"), "t", "misses")).unionByName(one(a.join(b, hold, "left_anti"), "f", "over"))
+    counts = [F.count_if(F.col("kind") == k).alias(k) for k in ("agree", "misses", "over")]
+    return rows.groupBy(by).agg(*counts) if by is not None else rows.agg(*counts)
+
+
+def half(query_id: Column | str = "query_id") -> Column:
+    """Odd queries train, even ones test."""
+    return F.when((F.col(query_id) if isinstance(query_id, str) else query_id) % 2 == 1, "train").otherwise("test").alias("half")
 
 
 def precision_recall(counts: DataFrame) -> DataFrame:
     p = F.try_divide(F.col("agree"), F.col("agree") + F.col("over"))
     r = F.try_divide(F.col("agree"), F.col("agree") + F.col("misses"))
-    return counts.select("agree", "misses", "over", r.alias("recall"), p.alias("precision"), F.try_divide(2 * p * r, p + r).alias("f1"))
+    other = [c for c in counts.columns if c not in ("agree", "misses", "over")]
+    return counts.select(*other, "agree", "misses", "over", r.alias("recall"), p.alias("precision"), F.try_divide(2 * p * r, p + r).alias("f1"))
 
 
 def failures(found: DataFrame, truth: DataFrame, narrower: DataFrame, numeric: DataFrame) -> DataFrame:
@@ -49,14 +59,16 @@ def failures(found: DataFrame, truth: DataFrame, narrower: DataFrame, numeric: D
     return over.join(stays, ["query_id", "lead"], "left").join(quant, ["query_id", "lead"], "left").groupBy(cause.alias("cause")).agg(F.count("*").alias("sets"))
 
 
-def query_split(results: DataFrame, sets: DataFrame) -> DataFrame:
-    """(queries, with_sets, without_sets)."""
+def query_split(results: DataFrame, sets: DataFrame, by: Column | None = None) -> DataFrame:
+    """(by.., queries, with_sets, without_sets)."""
     held = as_sets(sets).select("query_id").distinct().withColumn("has", F.lit(1))
-    return results.select("query_id").distinct().join(held, "query_id", "left").agg(F.count("*").alias("queries"), F.count("has").alias("with_sets"), (F.count("*") - F.count("has")).alias("without_sets"))
+    rows = results.select("query_id").distinct().join(held, "query_id", "left")
+    return rows.groupBy(*([by] if by is not None else [])).agg(F.count("*").alias("queries"), F.count("has").alias("with_sets"), (F.count("*") - F.count("has")).alias("without_sets"))
 
 
-def size_hist(sets: DataFrame) -> DataFrame:
-    return as_sets(sets).groupBy(F.size("members").alias("size")).agg(F.count("*").alias("sets"))
+def size_hist(sets: DataFrame, by: Column | None = None) -> DataFrame:
+    """(by.., size, sets)."""
+    return as_sets(sets).groupBy(*([by] if by is not None else []), F.size("members").alias("size")).agg(F.count("*").alias("sets"))
 
 
 def arbitrate(first: DataFrame, second: DataFrame, third: DataFrame) -> tuple[DataFrame, DataFrame]:

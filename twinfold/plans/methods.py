@@ -68,9 +68,15 @@ def near_sql(where: str, n: int = 60) -> str:
     return f"WITH {TOK}, {tab()}, {vec(n)} SELECT a, b, shared::INT AS shared FROM met WHERE {where}"
 
 
-def tops(cap: str = "idf <= 0.8", k: int = 6) -> str:
-    return f"""f AS (SELECT doc_id, term_id, term, min(pos) AS pos FROM tok JOIN tab USING (term) WHERE {cap} GROUP BY ALL),
-top AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY term_id) AS r FROM f) WHERE r <= {k})"""
+def tops(cap: str = "idf <= 0.8", k: int = 6, tab: str = "tab", end: str = "", tok: str = "tok") -> str:
+    return f"""f{end} AS (SELECT doc_id, term_id, term, min(pos) AS pos FROM {tok} JOIN {tab} USING (term) WHERE {cap} GROUP BY ALL),
+top{end} AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY term_id) AS r FROM f{end}) WHERE r <= {k})"""
+
+
+def key_of(end: str, bin: int = 1, relative: bool = True, k: int = 6, name: str | None = None) -> str:
+    """ky..(doc_id, key) from top.., for queries with several tables or texts."""
+    base = "min(pos) OVER (PARTITION BY doc_id)" if relative else "0"
+    return f"""ky{name or end} AS (SELECT doc_id, sha1(string_agg(term || ':' || off, '|' ORDER BY r)) AS key FROM (SELECT doc_id, term, r, (ceil((pos - {base}) / {bin}.0) * {bin})::INT AS off FROM top{end}) GROUP BY doc_id HAVING count(*) >= {k})"""
 
 
 def keys(bin: int = 1, relative: bool = True, k: int = 6) -> str:
@@ -112,7 +118,54 @@ res AS MATERIALIZED (SELECT query_id, rank::INT AS rank, doc_id, score FROM full
 
 FOUND = f"found AS MATERIALIZED (SELECT x.query_id, met.a, met.b, shared FROM res x JOIN met ON x.doc_id = met.a JOIN res y ON y.doc_id = met.b AND y.query_id = x.query_id WHERE {LENGTH_OK} AND {SHARE_OK} AND abs(da - db) <= 42 AND ma >= 20 AND mb >= 20)"
 WORDS = "dw AS MATERIALIZED (SELECT doc_id, hash(w) AS w, m FROM (SELECT doc_id, unnest(list_distinct(t)) AS w, len(list_distinct(t)) AS m FROM toks WHERE len(list_distinct(t)) >= 20)), wc AS MATERIALIZED (SELECT a.doc_id AS a, b.doc_id AS b, a.m AS ma, b.m AS mb, count(*) AS shared FROM dw a JOIN dw b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL)"
-TRUTH = "tp AS MATERIALIZED (SELECT a, b FROM wc WHERE shared * 1000 >= 800 * greatest(ma, mb)), truth AS (SELECT x.query_id, tp.a, tp.b FROM tp JOIN res x ON x.doc_id = tp.a JOIN res y ON y.doc_id = tp.b AND y.query_id = x.query_id)"
+PAD = f"""unl AS (SELECT DISTINCT doc_id, term FROM tok WHERE {KEEPS['alpha']} AND term NOT IN (SELECT term FROM tab)),
+fl AS (SELECT doc_id, (-1 - ('0x' || substr(md5(term), 1, 7))::BIGINT)::INT AS term_id, row_number() OVER (PARTITION BY doc_id ORDER BY term) + 60 AS r FROM unl),
+mixed AS (SELECT doc_id, term_id, min(r) AS r FROM (SELECT * FROM v UNION ALL SELECT doc_id, term_id, r FROM fl WHERE r <= 120) GROUP BY ALL),
+padded AS MATERIALIZED (SELECT doc_id, term_id, i AS r FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY r) AS i FROM mixed) WHERE i <= 60),
+pz AS MATERIALIZED (SELECT doc_id, count(*) AS m FROM padded GROUP BY doc_id)"""
+#: Pairs inside result lists, and the judged truth among them.
+LISTED = """lp AS MATERIALIZED (SELECT DISTINCT x.doc_id AS a, y.doc_id AS b FROM res x JOIN res y ON x.query_id = y.query_id AND x.doc_id < y.doc_id),
+lw AS MATERIALIZED (SELECT doc_id, list_distinct(t) AS s FROM toks WHERE doc_id IN (SELECT doc_id FROM res) AND len(list_distinct(t)) >= 20),
+tc AS MATERIALIZED (SELECT lp.a, lp.b, len(list_intersect(p.s, q.s)) AS shared, len(p.s) AS ma, len(q.s) AS mb FROM lp JOIN lw p ON p.doc_id = lp.a JOIN lw q ON q.doc_id = lp.b),
+truth AS MATERIALIZED (SELECT x.query_id, a, b FROM tc JOIN res x ON x.doc_id = a JOIN res y ON y.doc_id = b AND y.query_id = x.query_id WHERE shared * 1000 >= 800 * greatest(ma, mb)),
+ps AS MATERIALIZED (SELECT a, b, count(*) AS shared FROM lp JOIN padded p ON p.doc_id = a JOIN padded q ON q.doc_id = b AND q.term_id = p.term_id GROUP BY a, b)"""
+HALF = "CASE WHEN query_id % 2 = 1 THEN 'train' ELSE 'test' END"
+
+
+def found_sql(name: str, days: int, permille: int = 800) -> str:
+    return f"{name} AS MATERIALIZED (SELECT rx.query_id, a, b FROM ps JOIN pz p ON p.doc_id = a JOIN pz q ON q.doc_id = b JOIN ln x ON x.doc_id = a JOIN ln y ON y.doc_id = b JOIN res rx ON rx.doc_id = a JOIN res ry ON ry.doc_id = b AND ry.query_id = rx.query_id WHERE p.m >= 20 AND q.m >= 20 AND abs(x.day - y.day) <= {days} AND abs(x.len - y.len) * 1000 <= 200 * greatest(x.len, y.len) AND shared * 1000 >= {permille} * greatest(p.m, q.m))"
+
+
+def walk_sql(pairs: str, lists: str = "res") -> str:
+    """set_..(query_id, rank, doc_id, lead): the leader walk of each list, one rank a step; mem_..: sets of two and more."""
+    return f"""nb_{pairs} AS MATERIALIZED (SELECT query_id, doc_id, list(o) AS near FROM (SELECT query_id, a AS doc_id, b AS o FROM {pairs} UNION ALL SELECT query_id, b, a FROM {pairs}) GROUP BY ALL),
+row_{pairs} AS MATERIALIZED (SELECT r.query_id, r.rank, r.doc_id, coalesce(near, []) AS near FROM {lists} r LEFT JOIN nb_{pairs} n ON n.query_id = r.query_id AND n.doc_id = r.doc_id),
+walk_{pairs} AS (SELECT DISTINCT query_id, 0 AS rank, []::BIGINT[] AS leaders, NULL::BIGINT AS doc_id, NULL::BIGINT AS lead FROM {lists}
+  UNION ALL SELECT w.query_id, r.rank, CASE WHEN len(list_filter(w.leaders, lambda x: list_contains(r.near, x))) = 0 THEN list_append(w.leaders, r.doc_id) ELSE w.leaders END, r.doc_id, coalesce(list_filter(w.leaders, lambda x: list_contains(r.near, x))[1], r.doc_id)
+  FROM walk_{pairs} w JOIN row_{pairs} r ON r.query_id = w.query_id AND r.rank = w.rank + 1),
+set_{pairs} AS MATERIALIZED (SELECT query_id, rank::INT AS rank, doc_id, lead FROM walk_{pairs} WHERE rank > 0),
+mem_{pairs} AS MATERIALIZED (SELECT query_id, lead, list_sort(list(DISTINCT doc_id)) AS members FROM set_{pairs} GROUP BY ALL HAVING count(DISTINCT doc_id) > 1)"""
+
+
+def study_sql(select: str, *found: str, truth: bool = False) -> str:
+    """A query over result lists, padded vectors, truth, and leader sets of the given found pairs."""
+    parts = [TOK, tab(), vec(), lists_sql(), PAD, LISTED, *found, *[walk_sql(f.split(" ")[0]) for f in found], *([walk_sql("truth")] if truth else [])]
+    return "WITH RECURSIVE " + ",\n".join(parts) + f"\n{select}"
+
+
+AGREE_ON = {"exact": "f.members = t.members", "overlap": "len(list_intersect(f.members, t.members)) > 1"}
+
+
+def agree_sql(found: str, match: str) -> str:
+    """SELECT half, agree, misses, over of found sets against the truth."""
+    if match == "pairs":
+        link = lambda m: f"(SELECT DISTINCT query_id, x.i AS a, y.i AS b FROM (SELECT query_id, members, unnest(members) AS i FROM {m}) x, LATERAL (SELECT unnest(x.members) AS i) y WHERE x.i < y.i)"
+        f, t, hold = link(f"mem_{found}"), link("mem_truth"), "f.a = t.a AND f.b = t.b"
+    else:
+        f, t, hold = f"mem_{found}", "mem_truth", AGREE_ON[match]
+    return f"""SELECT {HALF} AS half, count(*) FILTER (WHERE kind = 'agree') AS agree, count(*) FILTER (WHERE kind = 'misses') AS misses, count(*) FILTER (WHERE kind = 'over') AS over FROM (
+  SELECT query_id, CASE WHEN EXISTS (SELECT 1 FROM {f} f WHERE f.query_id = t.query_id AND {hold}) THEN 'agree' ELSE 'misses' END AS kind FROM {t} t
+  UNION ALL SELECT query_id, 'over' FROM {f} f WHERE NOT EXISTS (SELECT 1 FROM {t} t WHERE f.query_id = t.query_id AND {hold})) GROUP BY 1"""
 
 
 # ---- inputs --------------------------------------------------------------------------------------
@@ -154,23 +207,28 @@ def lists(spark: SparkSession, sf: str, docs: DataFrame, t: DataFrame, ws: Works
     return ws.keep(r.join(full, "query_id", "left_semi"), f"lists_{top}")
 
 
-def study(spark: SparkSession, sf: str, top: int = 20, date_window: int = 42) -> dict:
+def study(spark: SparkSession, sf: str, top: int = 20, date_window: int = 42, padded: bool = True, ratio_permille: int = 800) -> dict:
+    """Signatures, result lists and found pairs. Short vectors are padded with the documents' own unlisted terms, which served best."""
     sig, docs, t, ws = signed(spark, sf)
+    if padded:
+        sig = ws.keep(near.pad(sig, docs, t), "padded")
     res = lists(spark, sf, docs, t, ws, top)
-    found = ws.keep(near.pairs_in_results(res, sig, date_window=date_window), "found")
+    found = ws.keep(near.pairs_in_results(res, sig, date_window=date_window, ratio_permille=ratio_permille), "found")
     return {"sig": sig, "docs": docs, "table": t, "ws": ws, "results": res, "found": found}
 
 
+def found_again(s: dict, date_window: int) -> DataFrame:
+    """The found pairs of the same study under another date window."""
+    return s["ws"].keep(near.pairs_in_results(s["results"], s["sig"], date_window=date_window), f"found_{date_window}")
+
+
 def truth_pairs(s: dict) -> DataFrame:
-    truth = s["ws"].keep(baselines.word_containment(s["docs"]), "truth")
-    r = s["results"].select("query_id", "doc_id")
-    return truth.join(r.withColumnRenamed("doc_id", "a"), "a").join(r.withColumnRenamed("doc_id", "b"), ["query_id", "b"]).select("query_id", "a", "b")
+    return s["ws"].keep(baselines.truth_in_results(s["results"], s["docs"]), "truth")
 
 
 def sets_of(s: dict, pairs: DataFrame | None = None) -> DataFrame:
     """Leader sets of the result lists, written."""
-    linked = s["found"] if pairs is None else s["ws"].keep(pairs, "judged_pairs")
-    return s["ws"].keep(groups.leader_sets(s["results"], linked), "found_sets" if pairs is None else "judged_sets")
+    return s["ws"].keep(groups.leader_sets(s["results"], s["found"] if pairs is None else pairs), "sets")
 
 
 # ---- T: text and term statistics -----------------------------------------------------------------
@@ -222,6 +280,14 @@ def t6_meta_merge(spark, sf):
     return rarity.merge_listings(*[rarity.term_listing(d) for d in four_databases(spark, sf)])
 
 
+@query(f"WITH {TOK} SELECT term, count(DISTINCT doc_id)::BIGINT AS df, count(*)::BIGINT AS cf FROM tok WHERE {KEEPS['alpha']} AND (doc_id % 3 < 2 OR doc_id % 2 = 0) GROUP BY term")
+def t6_overlapping_merge(spark, sf):
+    """Two databases that share documents: a shared document counts once."""
+    docs = docs_of(spark, sf)
+    both = [rarity.document_terms(d, "doc_id") for d in (docs.filter("doc_id % 3 < 2"), docs.filter("doc_id % 2 = 0"))]
+    return rarity.merge_listings(*both, disjoint=False, key="doc_id")
+
+
 @query(f"WITH {TOK}, {tab()} SELECT term, df::BIGINT AS df, round(idf, 6) AS idf, round(ln((n + 0.5) / df), 6) AS raw FROM tab, n_tab")
 def t7_normalized_idf(spark, sf):
     docs = docs_of(spark, sf)
@@ -268,6 +334,15 @@ def t12_policies(spark, sf):
     return ws.keep(reduce(lambda a, b: a.unionByName(b), out), "policies")
 
 
+@query("WITH " + TOK + ", " + ", ".join(tab(name=f"t_{s}", where=f"doc_id % 1000 < {LIMITS[s]} AND lang = 'en'") for s in LIMITS) + " " + " UNION ALL ".join(f"SELECT '{s}' AS snapshot, count(*)::BIGINT AS terms, sum(df)::BIGINT AS total_df FROM t_{s}" for s in LIMITS))
+def t12_domain_scope(spark, sf):
+    """Tables of one domain, rebuilt at every snapshot."""
+    docs = docs_of(spark, sf)
+    snaps = [(s, docs.filter(drift.member(s))) for s in drift.SNAPSHOTS]
+    out = [t.agg(F.count("*").alias("terms"), F.sum("df").alias("total_df")).select(F.lit(s).alias("snapshot"), "terms", "total_df") for s, t in rarity.policy("always", snaps, domain=F.col("lang") == "en").items()]
+    return reduce(lambda a, b: a.unionByName(b), out)
+
+
 # ---- C: correlation and drift --------------------------------------------------------------------
 
 
@@ -425,7 +500,32 @@ def i9_verify(spark, sf):
     return exact.verify(exact.keyed(topped(spark, sf)), docs_of(spark, sf))
 
 
-@query()
+EDIT_SQL = {
+    "ticker": r"regexp_replace(text, '^((?:\S+\s+){9}\S+)', '\1 (XYZ)')",
+    "substitution": r"regexp_replace(text, '^((?:\S+\s+){4})\S+', '\1changed')",
+    "appended": "text || chr(10) || 'Additional paragraph follows here today.'",
+}
+BAND_SQL = "CASE WHEN len < 200 THEN 'below 200' ELSE '200 and more' END AS band"
+
+
+def robustness_sql() -> str:
+    parts = [TOK, tab(), "ln0 AS (SELECT doc_id, len(t) AS len FROM toks)", tops(end="_b")] + [key_of("_b", b, False, name=f"_b{b}") for b in (1, 10, 25)]
+    out = []
+    for e, expr in EDIT_SQL.items():
+        parts += [f"tok_{e} AS MATERIALIZED (SELECT doc_id, unnest(t) AS term, unnest(range(0, len(t))) AS pos FROM (SELECT doc_id, {words(expr)} AS t FROM documents))", tops(end=f"_{e}", tok=f"tok_{e}")]
+        for b in (1, 10, 25):
+            parts.append(key_of(f"_{e}", b, False, name=f"_{e}{b}"))
+            out.append(f"SELECT '{e}' AS edit, {b} AS bin, {BAND_SQL}, count(*) AS docs, count(*) FILTER (WHERE x.key = y.key) AS survived FROM ky_b{b} x JOIN ln0 USING (doc_id) LEFT JOIN ky_{e}{b} y USING (doc_id) GROUP BY ALL")
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(out)
+
+
+def tradeoff_sql() -> str:
+    parts = [TOK, tab(), "bd AS (SELECT doc_id, len(t) AS len, array_to_string(t, ' ') AS body FROM toks)", tops(end="_b")] + [key_of("_b", b, True, name=f"_b{b}") for b in (1, 10, 25)]
+    out = [f"SELECT {b} AS bin, {BAND_SQL}, count(*) AS groups, count(*) FILTER (WHERE bodies > 1) AS false_groups FROM (SELECT key, min(len) AS len, count(DISTINCT body) AS bodies FROM ky_b{b} JOIN bd USING (doc_id) GROUP BY key HAVING count(*) > 1) GROUP BY ALL" for b in (1, 10, 25)]
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(out)
+
+
+@query(robustness_sql())
 def i10_robustness(spark, sf):
     ws = Workspace(spark, "robust")
     docs = docs_of(spark, sf)
@@ -433,7 +533,7 @@ def i10_robustness(spark, sf):
     return ws.keep(exact.robustness(docs, t, table_rows=size), "robustness")
 
 
-@query()
+@query(tradeoff_sql())
 def i11_tradeoff(spark, sf):
     ws = Workspace(spark, "tradeoff")
     docs = docs_of(spark, sf)
@@ -489,20 +589,26 @@ def n7_comparisons(spark, sf):
 
 @query(f"WITH {TOK}, {tab()}, {vec()}, {lists_sql()}, {FOUND} SELECT query_id, a, b, shared::INT AS shared FROM found")
 def n9_result_pairs(spark, sf):
+    return study(spark, sf, padded=False)["found"]
+
+
+@query(study_sql(f"SELECT query_id, a, b, p.shared::INT AS shared FROM f JOIN ps p USING (a, b)", found_sql("f", 42)))
+def n13_padded_result_pairs(spark, sf):
+    """Pairs of result lists on padded vectors, as the study settles on."""
     return study(spark, sf)["found"]
 
 
+@query(f"WITH {TOK}, {tab()}, {vec()}, {PAD}, sp AS (SELECT p.doc_id AS a, q.doc_id AS b, count(*) AS shared FROM padded p JOIN padded q ON p.term_id = q.term_id AND p.doc_id < q.doc_id GROUP BY ALL), w AS (SELECT a, b, shared, x.len AS la, y.len AS lb, p.m AS ma, q.m AS mb FROM sp JOIN pz p ON p.doc_id = a JOIN pz q ON q.doc_id = b JOIN ln x ON x.doc_id = a JOIN ln y ON y.doc_id = b) SELECT a, b, shared::INT AS shared FROM w WHERE {LENGTH_OK} AND {SHARE_OK}")
+def n13_padded_pairs(spark, sf):
+    sig, docs, t, ws = signed(spark, sf)
+    return near.pairs(ws.keep(near.pad(sig, docs, t), "padded"))
+
+
 @query(near_sql("false").replace("SELECT a, b, shared::INT AS shared FROM met WHERE false", f""", cutp AS (SELECT met.a, met.b, least(ma, mb) AS m, count(*) AS shared FROM met JOIN v x ON x.doc_id = met.a AND x.r <= least(ma, mb) JOIN v y ON y.doc_id = met.b AND y.r <= least(ma, mb) AND x.term_id = y.term_id WHERE {LENGTH_OK} GROUP BY ALL) SELECT a, b, shared::INT AS shared FROM cutp WHERE shared * 1000 >= 800 * m""").replace("  , cutp", ", cutp"))
 def n12_truncate(spark, sf):
     return near.truncated_pairs(signed(spark, sf)[0])
 
 
-PAD = f"""unl AS (SELECT DISTINCT doc_id, term FROM tok WHERE {KEEPS['alpha']} AND term NOT IN (SELECT term FROM tab)),
-fl AS (SELECT doc_id, (-1 - ('0x' || substr(md5(term), 1, 7))::BIGINT)::INT AS term_id, row_number() OVER (PARTITION BY doc_id ORDER BY term) + 60 AS r FROM unl),
-mixed AS (SELECT doc_id, term_id, min(r) AS r FROM (SELECT * FROM v UNION ALL SELECT doc_id, term_id, r FROM fl WHERE r <= 120) GROUP BY ALL),
-padded AS (SELECT doc_id, term_id, i AS r FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY r) AS i FROM mixed) WHERE i <= 60)"""
-
-
 @query(f"WITH {TOK}, {tab()}, {vec()}, {PAD} SELECT ln.doc_id, count(term_id)::INT AS size, coalesce(string_agg(term_id::VARCHAR, ',' ORDER BY r), '') AS vec FROM ln LEFT JOIN padded USING (doc_id) GROUP BY ln.doc_id")
 def n13_pad(spark, sf):
     sig, docs, t, _ = signed(spark, sf)
@@ -530,6 +636,13 @@ def n18_packed(spark, sf):
     return signed(spark, sf)[0].select("doc_id", F.hex(near.pack(F.col("pub_day"), F.col("len"), F.col("vec"))).alias("packed"))
 
 
+@query(f"WITH {TOK}, {tab()}, {vec()}, d AS (SELECT doc_id, (day + 30000 * (doc_id % 4))::INT AS day, len FROM ln) SELECT d.doc_id, day > 65535 OR len > 65535 OR coalesce(max(term_id), 0) > 16777215 AS overflow FROM d LEFT JOIN v USING (doc_id) GROUP BY d.doc_id, day, len")
+def n18_overflow(spark, sf):
+    """Which encodings clamp, with days moved into the far future for some documents."""
+    sig = signed(spark, sf)[0].withColumn("pub_day", (F.col("pub_day") + 30000 * (F.col("doc_id") % 4)).cast("int"))
+    return sig.select("doc_id", near.overflow(F.col("pub_day"), F.col("len"), F.col("vec")).alias("overflow"))
+
+
 REACH = "e AS (SELECT a, b FROM p UNION ALL SELECT b, a FROM p), reach AS (SELECT DISTINCT a AS doc_id, a AS seen FROM e UNION SELECT r.doc_id, e.b FROM reach r JOIN e ON e.a = r.seen)"
 
 
@@ -539,13 +652,13 @@ def n17_components(spark, sf):
     return groups.components(near.pairs(sig), ws)
 
 
-@query()
+@query(f"WITH RECURSIVE {TOK}, {tab()}, {vec()}, p AS (SELECT 0 AS query_id, a, b FROM met WHERE {LENGTH_OK} AND {SHARE_OK}), all_docs AS (SELECT 0 AS query_id, doc_id, row_number() OVER (ORDER BY doc_id) AS rank FROM (SELECT a AS doc_id FROM p UNION SELECT b FROM p)), {walk_sql('p', 'all_docs')} SELECT doc_id, lead AS set_id FROM set_p")
 def n17_star(spark, sf):
     sig, _, _, ws = signed(spark, sf)
     return groups.star(near.pairs(sig), ws)
 
 
-@query()
+@query(study_sql("SELECT query_id, rank, doc_id, lead FROM set_f", found_sql("f", 42)))
 def n17_leader_sets(spark, sf):
     return sets_of(study(spark, sf))
 
@@ -558,14 +671,13 @@ def n17_cliques(spark, sf):
 
 # ---- taxonomy, presentation ----------------------------------------------------------------------
 
-TYPED = f"""WITH {TOK}, {tab()}, {vec()}, cp AS (SELECT a, b, shared / greatest(ma, mb)::DOUBLE AS share FROM met WHERE shared * 1000 >= 400 * greatest(ma, mb)),
-ft AS (SELECT doc_id, len(t) AS n, array_to_string(t, ' ') AS joined, list_transform(list_filter(string_split(coalesce(text, ''), chr(10)), lambda p: trim(p) <> ''), lambda p: sha1(array_to_string({words('p')}, ' '))) AS paras,
-  CASE WHEN len(t) >= 3 THEN list_distinct(list_transform(range(1, len(t) - 1), lambda i: array_to_string(t[i:i + 2], ' '))) ELSE [] END AS grams FROM toks WHERE doc_id IN (SELECT a FROM cp UNION SELECT b FROM cp)),
-o AS (SELECT cp.*, CASE WHEN x.n > y.n THEN y ELSE x END AS s, CASE WHEN x.n > y.n THEN x ELSE y END AS l FROM cp JOIN ft x ON x.doc_id = a JOIN ft y ON y.doc_id = b)
-SELECT a, b, CASE WHEN s.joined = l.joined THEN 'exact' WHEN starts_with(l.joined, s.joined || ' ') THEN 'excerpt'
+FEATURES_SQL = """{ft} AS MATERIALIZED (SELECT doc_id, len(t) AS n, array_to_string(t, ' ') AS joined, list_transform(list_filter(string_split(coalesce(text, ''), chr(10)), lambda p: trim(p) <> ''), lambda p: sha1(array_to_string({words}, ' '))) AS paras,
+  CASE WHEN len(t) >= 3 THEN list_distinct(list_transform(range(1, len(t) - 1), lambda i: array_to_string(t[i:i + 2], ' '))) ELSE [] END AS grams FROM toks WHERE doc_id IN ({docs}))"""
+KINDS_SQL = """SELECT a, b, CASE WHEN s.joined = l.joined THEN 'exact' WHEN starts_with(l.joined, s.joined || ' ') THEN 'excerpt'
   WHEN len(list_filter(s.paras, lambda p: NOT list_contains(l.paras, p))) = 0 AND len(list_filter(l.paras, lambda p: NOT list_contains(s.paras, p))) > 0 THEN 'elaboration'
   WHEN len(s.grams) > 0 AND len(list_intersect(s.grams, l.grams)) * 10 >= len(s.grams) * 9 AND l.n > s.n THEN 'insertion'
-  WHEN share >= 0.4 AND share < 0.8 THEN 'focus' ELSE 'other' END AS type FROM o"""
+  WHEN share >= 0.4 AND share < 0.8 THEN 'focus' ELSE 'other' END AS type FROM (SELECT {cp}.*, CASE WHEN x.n > y.n THEN y ELSE x END AS s, CASE WHEN x.n > y.n THEN x ELSE y END AS l FROM {cp} JOIN {ft} x ON x.doc_id = a JOIN {ft} y ON y.doc_id = b)"""
+TYPED = f"WITH {TOK}, {tab()}, {vec()}, cp AS (SELECT a, b, shared / greatest(ma, mb)::DOUBLE AS share FROM met WHERE shared * 1000 >= 400 * greatest(ma, mb)), {FEATURES_SQL.format(ft='ft', docs='SELECT a FROM cp UNION SELECT b FROM cp', words=words('p'))} {KINDS_SQL.format(cp='cp', ft='ft')}"
 
 
 def typed_pairs(sig: DataFrame, docs: DataFrame) -> DataFrame:
@@ -593,7 +705,30 @@ def x_taxonomy_pairs(spark, sf):
     return typed_pairs(sig, docs)
 
 
-@query()
+def census_sql() -> str:
+    parts = [TOK, tab(), vec(), ASKED.replace("LIMIT 60", "LIMIT 25").replace("item_id < 40", "item_id < 25"), f"qt AS (SELECT DISTINCT query_id, term FROM (SELECT query_id, unnest({words('text')}) AS term FROM asked))"]
+    parts += [f"tl AS (SELECT doc_id, CASE WHEN contains(text, chr(10)) THEN substr(text, 1, instr(text, chr(10)) - 1) ELSE '' END AS title FROM toks)"]
+    out = []
+    for c, asks, member in (("A", "query_id < 25", "doc_id % 1000 < 933"), ("B", "query_id >= 1000", "true")):
+        parts += [
+            f"sc{c} AS (SELECT q.query_id, d.doc_id, sum(round(idf * 1000000)::BIGINT)::BIGINT AS score FROM qt q JOIN tab USING (term) JOIN (SELECT DISTINCT doc_id, term FROM tok WHERE {member}) d USING (term) WHERE {asks} GROUP BY ALL)",
+            f"res{c} AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, doc_id) AS rank FROM sc{c}) WHERE rank <= 20)",
+            f"lp{c} AS MATERIALIZED (SELECT DISTINCT x.doc_id AS a, y.doc_id AS b FROM res{c} x JOIN res{c} y ON x.query_id = y.query_id AND x.doc_id < y.doc_id)",
+            f"cp{c} AS (SELECT a, b, coalesce(met.shared, 0) / greatest(coalesce(p.m, 0), coalesce(q.m, 0), 1)::DOUBLE AS share FROM lp{c} LEFT JOIN met USING (a, b) LEFT JOIN sz p ON p.doc_id = a LEFT JOIN sz q ON q.doc_id = b)",
+            FEATURES_SQL.format(ft=f"ft{c}", docs=f"SELECT doc_id FROM res{c}", words=words("p")),
+            f"ty{c} AS MATERIALIZED ({KINDS_SQL.format(cp=f'cp{c}', ft=f'ft{c}')})",
+            f"tp{c} AS MATERIALIZED (SELECT x.query_id, t.a, t.b, t.type FROM ty{c} t JOIN res{c} x ON x.doc_id = t.a JOIN res{c} y ON y.doc_id = t.b AND y.query_id = x.query_id WHERE t.type <> 'other')",
+            walk_sql(f"tp{c}", f"res{c}"),
+            f"la{c} AS MATERIALIZED (SELECT t.query_id, s.lead, t.type, t.a, t.b FROM tp{c} t JOIN set_tp{c} s ON s.query_id = t.query_id AND s.doc_id = t.a)",
+            f"me{c} AS MATERIALIZED (SELECT DISTINCT query_id, lead, type, unnest([a, b]) AS doc_id FROM la{c})"]
+        out += [f"SELECT '{c}' AS collection, 'sets_' || type AS measure, count(DISTINCT (query_id, lead)) AS value FROM la{c} GROUP BY type", f"SELECT '{c}', 'docs_' || type, count(*) FROM me{c} GROUP BY type",
+            f"SELECT '{c}', unnest(['returned', 'queries']), unnest([count(*), count(DISTINCT query_id)]) FROM res{c}",
+            f"SELECT '{c}', unnest(['sets', 'docs', 'with_sets']), unnest([count(DISTINCT (query_id, lead)), count(DISTINCT (query_id, doc_id)), count(DISTINCT query_id)]) FROM me{c}",
+            f"SELECT '{c}', unnest(['pairs', 'same_title']), unnest([count(*), count(*) FILTER (WHERE x.title = y.title)]) FROM tp{c} t JOIN tl x ON x.doc_id = t.a JOIN tl y ON y.doc_id = t.b WHERE type = 'exact'"]
+    return "WITH RECURSIVE " + ",\n".join(parts) + "\n" + " UNION ALL ".join(out)
+
+
+@query(census_sql())
 def w1_census(spark, sf):
     """(collection, measure, value): 25 benchmark queries on A, 25 user turns on B, top 20, types of duplicate sets."""
     sig, docs, t, ws = signed(spark, sf)
@@ -612,10 +747,14 @@ def w1_census(spark, sf):
 
 def _sets_with(spark, sf):
     s = study(spark, sf)
-    return s["ws"].keep(sets_of(s), "sets"), s["sig"].select("doc_id", "pub_day", "len")
+    return sets_of(s), s["sig"].select("doc_id", "pub_day", "len")
 
 
-@query()
+def shown_sql(select: str) -> str:
+    return study_sql(select, found_sql("f", 42))
+
+
+@query(shown_sql("SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY lr, rank, doc_id)::INT AS display_pos, (rank > lr)::INT AS indent, doc_id FROM (SELECT *, min(rank) OVER (PARTITION BY query_id, lead) AS lr FROM set_f)"))
 def p1_nested(spark, sf):
     return present.nested(_sets_with(spark, sf)[0])
 
@@ -628,11 +767,11 @@ def _pick(by):
     return run
 
 
-for _name, _by in (("p2_best_rank", "best_rank"), ("p3_first", "first_published"), ("p3_last", "last_published"), ("p4_longest", "longest")):
-    query(name=_name)(_pick(_by))
+for _name, _by, _order in (("p2_best_rank", "best_rank", "rank"), ("p3_first", "first_published", "day"), ("p3_last", "last_published", "day DESC"), ("p4_longest", "longest", "len DESC")):
+    query(shown_sql(f"SELECT query_id, lead, doc_id FROM (SELECT query_id, lead, doc_id, row_number() OVER (PARTITION BY query_id, lead ORDER BY {_order}, doc_id) AS i FROM set_f JOIN ln USING (doc_id)) WHERE i = 1"), _name)(_pick(_by))
 
 
-@query()
+@query(shown_sql("SELECT query_id, rank, doc_id, lead FROM (SELECT *, row_number() OVER (PARTITION BY query_id, lead ORDER BY rank, doc_id) AS i FROM set_f) WHERE i > 1"))
 def p5_suppressed(spark, sf):
     return present.suppressed(_sets_with(spark, sf)[0])
 
@@ -688,7 +827,25 @@ def b8_meta_or_domain(spark, sf):
     return one(docs, "meta").unionByName(one(docs.filter("lang = 'en'"), "domain"))
 
 
-query(ORACLES["c2_plain"], "b9_ties_ignored")(QUERIES["c2_plain"])
+@query(f"""WITH {TOK}, {tab(name='meta')}, {tab(name='dom', where="lang = 'en'")}, tok_en AS (SELECT * FROM tok WHERE lang = 'en'),
+{tops(tab='meta', end='_m', tok='tok_en')}, {tops(tab='dom', end='_d', tok='tok_en')}, {key_of('_m')}, {key_of('_d')}
+SELECT count(*) AS docs, count(m.key) AS signed_meta, count(d.key) AS signed_domain, count(*) FILTER (WHERE m.key IS DISTINCT FROM d.key) AS changed FROM (SELECT doc_id FROM toks WHERE lang = 'en') LEFT JOIN ky_m m USING (doc_id) LEFT JOIN ky_d d USING (doc_id)""")
+def b8_signatures_by_scope(spark, sf):
+    """Six-term keys of one domain's documents under the meta-collection's table and under the domain's own."""
+    ws = Workspace(spark, "scope")
+    docs = docs_of(spark, sf)
+    own = docs.filter("lang = 'en'")
+    meta, dom = (ws.keep(exact.signature(own, rarity.rarity_table(d)), name).select("doc_id", F.col("key").alias(name)) for d, name in ((docs, "meta"), (own, "domain")))
+    return meta.join(dom, "doc_id").agg(F.count("*").alias("docs"), F.count("meta").alias("signed_meta"), F.count("domain").alias("signed_domain"), F.count_if(~F.col("meta").eqNullSafe(F.col("domain"))).alias("changed"))
+
+
+@query(f"SELECT period, p.n, round(p.r - t.r, 5) AS overstated FROM ({ORACLES['c2_plain']}) p JOIN ({ORACLES['c1_spearman']}) t USING (period)")
+def b9_ties_ignored(spark, sf):
+    """What ignoring ties adds to the coefficient."""
+    ws = Workspace(spark, "ties")
+    docs = docs_of(spark, sf)
+    plain, true = (ws.keep(drift.rank_table(docs, ("alpha",), f).select("period", "n", F.round("r", 6).alias(c)), c) for f, c in ((rankcorr.spearman_plain, "plain"), (rankcorr.spearman_ties, "ties")))
+    return plain.join(true.drop("n"), "period").select("period", "n", F.round(F.col("plain") - F.col("ties"), 5).alias("overstated"))
 
 
 @query(f"WITH {TOK}, {WORDS} SELECT a, b, shared::BIGINT AS shared FROM wc WHERE shared * 1000 >= 800 * greatest(ma, mb)")
@@ -710,48 +867,70 @@ def w6_results(spark, sf):
     return lists(spark, sf, docs, t, ws)
 
 
-AGREE = f"WITH {TOK}, {tab()}, {vec()}, {lists_sql()}, {FOUND}, {WORDS}, {TRUTH}, x AS (SELECT CASE WHEN query_id % 2 = 1 THEN 'train' ELSE 'test' END AS half, f.a IS NOT NULL AS f, t.a IS NOT NULL AS t FROM found f FULL JOIN truth t USING (query_id, a, b))"
+def judged(spark, sf, date_window: int = 84, **options) -> tuple[dict, DataFrame, DataFrame]:
+    """The study, found sets and judged sets; twelve weeks is the window of the main table."""
+    s = study(spark, sf, date_window=date_window, **options)
+    return s, sets_of(s), sets_of(s, truth_pairs(s))
 
 
-def pair_counts(found: DataFrame, truth: DataFrame) -> DataFrame:
-    """(half, agree, misses, over) on linked pairs of result lists, odd queries being the training half."""
-    f, t = found.select("query_id", "a", "b", F.lit(True).alias("f")), truth.select("query_id", "a", "b", F.lit(True).alias("t"))
-    both = f.join(t, ["query_id", "a", "b"], "full_outer")
-    half = F.when(F.col("query_id") % 2 == 1, "train").otherwise("test")
-    ok = lambda c: F.coalesce(c, F.lit(False))
-    return both.groupBy(half.alias("half")).agg(F.count_if(ok(F.col("f")) & ok(F.col("t"))).alias("agree"), F.count_if(~ok(F.col("f"))).alias("misses"), F.count_if(~ok(F.col("t"))).alias("over"))
+@query(study_sql(agree_sql("f", "overlap"), found_sql("f", 84), truth=True))
+def m1_agreement(spark, sf):
+    """Duplicate sets found, missed and over-identified, by half."""
+    s, found, truth = judged(spark, sf)
+    return s["ws"].keep(evaluate.agreement(found, truth, by=evaluate.half()), "agreement")
 
 
-@query(AGREE + " SELECT half, count(*) FILTER (WHERE f AND t) AS agree, count(*) FILTER (WHERE NOT f) AS misses, count(*) FILTER (WHERE NOT t) AS over FROM x GROUP BY half")
-def m1_agreement(spark, sf):
-    s = study(spark, sf)
-    return pair_counts(s["found"], truth_pairs(s))
+@query(study_sql(f"SELECT half, count(*) FILTER (WHERE f AND t) AS agree, count(*) FILTER (WHERE NOT f) AS misses, count(*) FILTER (WHERE NOT t) AS over FROM (SELECT {HALF} AS half, x.a IS NOT NULL AS f, y.a IS NOT NULL AS t FROM f x FULL JOIN truth y USING (query_id, a, b)) GROUP BY half", found_sql("f", 84)))
+def m1_pair_agreement(spark, sf):
+    """The same on linked pairs."""
+    s = study(spark, sf, date_window=84)
+    keyed = lambda d, c: d.select("query_id", "a", "b", F.lit(True).alias(c))
+    both = keyed(s["found"], "f").join(keyed(truth_pairs(s), "t"), ["query_id", "a", "b"], "full_outer")
+    return both.groupBy(evaluate.half()).agg(F.count_if(F.col("f") & F.col("t")).alias("agree"), F.count_if(F.col("f").isNull()).alias("misses"), F.count_if(F.col("t").isNull()).alias("over"))
 
 
-@query()
+MATCHES = ("exact", "overlap", "pairs")
+
+
+@query(study_sql(" UNION ALL ".join(f"SELECT '{m}' AS match, half, agree, misses, over, round(r, 6) AS recall, round(p, 6) AS precision, round(2 * p * r / nullif(p + r, 0), 6) AS f1 FROM (SELECT *, agree / nullif(agree + misses, 0)::DOUBLE AS r, agree / nullif(agree + over, 0)::DOUBLE AS p FROM ({agree_sql('f', m)}))" for m in MATCHES), found_sql("f", 84), truth=True))
 def m2_precision_recall(spark, sf):
-    s = study(spark, sf)
-    truth = sets_of(s, truth_pairs(s))
-    out = [evaluate.precision_recall(evaluate.agreement(sets_of(s), truth, m)).withColumn("match", F.lit(m)) for m in ("exact", "overlap", "pairs")]
-    return s["ws"].keep(reduce(lambda a, b: a.unionByName(b), out), "pr")
+    s, found, truth = judged(spark, sf)
+    out = [evaluate.precision_recall(evaluate.agreement(found, truth, m, evaluate.half())).withColumn("match", F.lit(m)) for m in MATCHES]
+    rows = reduce(lambda a, b: a.unionByName(b), out)
+    return s["ws"].keep(rows.select("match", "half", "agree", "misses", "over", *[F.round(c, 6).alias(c) for c in ("recall", "precision", "f1")]), "measures")
 
 
-@query()
+LOOSE = 200  # in thousandths: at the usual ratio the stand-in truth knows no over-identified set
+
+
+@query(study_sql(f"""SELECT cause, count(*) AS sets FROM (SELECT CASE WHEN NOT EXISTS (SELECT 1 FROM mem_g g WHERE g.query_id = o.query_id AND len(list_intersect(g.members, o.members)) > 1) THEN 'date window'
+  WHEN EXISTS (SELECT 1 FROM toks WHERE list_contains(o.members, doc_id) AND len(t) > 0 AND len(list_filter(t, lambda x: regexp_matches(x, '\\p{{N}}'))) / len(t)::DOUBLE > 0.01) THEN 'numeric' ELSE 'debatable' END AS cause
+  FROM mem_f o WHERE NOT EXISTS (SELECT 1 FROM mem_truth t WHERE t.query_id = o.query_id AND len(list_intersect(t.members, o.members)) > 1)) GROUP BY cause""", found_sql("f", 84, LOOSE), found_sql("g", 42, LOOSE), truth=True))
 def m3_failures(spark, sf):
-    wide, narrow = study(spark, sf, date_window=84), study(spark, sf)
-    numeric = wide["docs"].filter(tx.numeric_share(tx.tokens_of("text")) > 0.1).select("doc_id")
-    return evaluate.failures(sets_of(wide), sets_of(wide, truth_pairs(wide)), sets_of(narrow), numeric)
+    """Causes of the sets over-identified at a loose ratio: gone in six weeks, numeric, or debatable."""
+    s, found, truth = judged(spark, sf, ratio_permille=LOOSE)
+    narrow = sets_of(s, s["ws"].keep(near.pairs_in_results(s["results"], s["sig"], date_window=42, ratio_permille=LOOSE), "narrow"))
+    numeric = s["docs"].filter(tx.numeric_share(tx.tokens_of("text")) > 0.01).select("doc_id")
+    return evaluate.failures(found, truth, narrow, numeric)
+
 
+BOTH_SETS = (("judged", "truth"), ("found", "f"))
 
-@query(f"WITH {TOK}, {tab()}, {vec()}, {lists_sql()}, {FOUND} SELECT count(DISTINCT query_id) AS queries, (SELECT count(DISTINCT query_id) FROM found) AS with_sets, count(DISTINCT query_id) - (SELECT count(DISTINCT query_id) FROM found) AS without_sets FROM res")
+
+@query(study_sql(" UNION ALL ".join(f"SELECT '{side}' AS side, {HALF} AS half, count(*) AS queries, count(m) AS with_sets, count(*) - count(m) AS without_sets FROM (SELECT DISTINCT query_id FROM res) LEFT JOIN (SELECT DISTINCT query_id, 1 AS m FROM mem_{name}) USING (query_id) GROUP BY ALL" for side, name in BOTH_SETS), found_sql("f", 84), truth=True))
 def m4_query_split(spark, sf):
-    s = study(spark, sf)
-    return evaluate.query_split(s["results"], sets_of(s))
+    """Queries with and without duplicate sets by half, judged and found."""
+    s, found, truth = judged(spark, sf)
+    one = lambda sets, side: evaluate.query_split(s["results"], sets, evaluate.half()).withColumn("side", F.lit(side))
+    return one(truth, "judged").unionByName(one(found, "found"))
 
 
-@query()
+@query(study_sql(" UNION ALL ".join(f"SELECT '{side}' AS side, {HALF} AS half, len(members)::INT AS size, count(*) AS sets FROM mem_{name} GROUP BY ALL" for side, name in BOTH_SETS), found_sql("f", 84), truth=True))
 def m5_size_hist(spark, sf):
-    return evaluate.size_hist(sets_of(study(spark, sf)))
+    """Sets by size and half, judged and found."""
+    _, found, truth = judged(spark, sf)
+    one = lambda sets, side: evaluate.size_hist(sets, evaluate.half()).withColumn("side", F.lit(side))
+    return one(truth, "judged").unionByName(one(found, "found"))
 
 
 @query(f"WITH {TOK}, {tab()}, {vec()} SELECT count(*) AS docs, max(4 + 3 * coalesce(m, 0))::INT AS max_bytes, sum(4 + 3 * coalesce(m, 0))::BIGINT AS total_bytes FROM ln LEFT JOIN sz USING (doc_id)")
@@ -772,13 +951,13 @@ SELECT unnest(['all', 'date', 'length', 'vector']) AS stage, unnest([count(*), c
 
 def _funnel(top):
     def run(spark, sf):
-        s = study(spark, sf, top)
+        s = study(spark, sf, top, padded=False)
         return cost.funnel(s["results"], s["sig"])
 
     return run
 
 
-for _top in (20, 100):
+for _top in (20, 100, 500):
     query(funnel_sql(_top), "m11_funnel" if _top == 20 else f"w11_funnel_{_top}")(_funnel(_top))
 
 
@@ -792,7 +971,7 @@ def m12_arbitration(spark, sf):
 
 @query(f"WITH {TOK}, {tab()}, {vec()}, {lists_sql()} SELECT count(*) AS examined, count(DISTINCT doc_id) AS distinct_docs, round(avg(len), 6) AS mean_len FROM res JOIN ln USING (doc_id)")
 def m13_describe(spark, sf):
-    s = study(spark, sf)
+    s = study(spark, sf, padded=False)
     return evaluate.describe(s["results"], s["sig"].select("doc_id", "len")).withColumn("mean_len", F.round("mean_len", 6))
 
 
@@ -812,16 +991,31 @@ def w5_pages(spark, sf):
     return exact.groups(exact.signature(pages, rarity.rarity_table(pages)))
 
 
-@query()
+@query(study_sql(" UNION ALL ".join(f"SELECT {d} AS days, * FROM ({agree_sql(f'f{d}', 'overlap')})" for d in (84, 42)), found_sql("f84", 84), found_sql("f42", 42), truth=True))
 def w9_windows(spark, sf):
-    out = []
-    for days in (84, 42):
-        s = study(spark, sf, date_window=days)
-        out.append(pair_counts(s["found"], truth_pairs(s)).select(F.lit(days).alias("window"), "half", "agree", "misses", "over"))
-    return out[0].unionByName(out[1])
-
-
-@query()
+    """Sets against the judged ones under twelve and six weeks, by half."""
+    s, found, truth = judged(spark, sf)
+    narrow = sets_of(s, found_again(s, 42))
+    one = lambda sets, days: evaluate.agreement(sets, truth, by=evaluate.half()).withColumn("days", F.lit(days))
+    return s["ws"].keep(one(found, 84).unionByName(one(narrow, 42)), "windows")
+
+
+W10_SQL = f"""WITH {TOK}, {tab()}, {vec()}, {PAD},
+dw AS MATERIALIZED (SELECT doc_id, hash(w) AS w, m FROM (SELECT doc_id, unnest(list_distinct(t)) AS w, len(list_distinct(t)) AS m FROM toks)), wc AS (SELECT a.doc_id AS a, b.doc_id AS b, a.m AS ma, b.m AS mb, count(*) AS shared FROM dw a JOIN dw b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL),
+tr AS MATERIALIZED (SELECT a, b FROM wc WHERE shared * 1000 >= 800 * greatest(ma, mb)),
+sd AS MATERIALIZED (SELECT ln.doc_id, len, coalesce(m, 0) AS m FROM ln LEFT JOIN sz USING (doc_id)),
+two AS (SELECT x.doc_id AS a, y.doc_id AS b, x.len AS la, y.len AS lb, x.m AS ma, y.m AS mb FROM sd x JOIN sd y ON x.doc_id < y.doc_id AND abs(x.len - y.len) * 1000 <= 200 * greatest(x.len, y.len) AND x.len > 0 AND y.len > 0),
+pd AS (SELECT p.doc_id AS a, q.doc_id AS b, count(*) AS shared FROM padded p JOIN padded q ON p.term_id = q.term_id AND p.doc_id < q.doc_id GROUP BY ALL),
+tcut AS (SELECT met.a, met.b FROM met JOIN v x ON x.doc_id = met.a AND x.r <= least(ma, mb) JOIN v y ON y.doc_id = met.b AND y.r <= least(ma, mb) AND x.term_id = y.term_id WHERE {LENGTH_OK} GROUP BY met.a, met.b, ma, mb HAVING count(*) * 1000 >= 800 * least(ma, mb)),
+opt AS MATERIALIZED (SELECT 'unequal' AS option, a, b FROM met WHERE {LENGTH_OK} AND {SHARE_OK} UNION ALL SELECT 'truncate', a, b FROM tcut
+  UNION ALL SELECT 'pad', two.a, two.b FROM two JOIN pd USING (a, b) JOIN pz p ON p.doc_id = two.a JOIN pz q ON q.doc_id = two.b WHERE pd.shared * 1000 >= 800 * greatest(p.m, q.m)
+  UNION ALL SELECT 'pad_sentinel', two.a, two.b FROM two LEFT JOIN met USING (a, b) WHERE coalesce(met.shared, 0) + least(60 - two.ma, 60 - two.mb) >= 48),
+names AS (SELECT unnest(['unequal', 'truncate', 'pad', 'pad_sentinel']) AS option),
+j AS (SELECT coalesce(o.option, t.option) AS option, coalesce(o.a, t.a) AS a, coalesce(o.b, t.b) AS b, o.a IS NOT NULL AS f, t.a IS NOT NULL AS t FROM opt o FULL JOIN (SELECT option, a, b FROM names, tr) t ON o.option = t.option AND o.a = t.a AND o.b = t.b)
+SELECT option, CASE WHEN least(p.m, q.m) < 20 THEN 'below 20' WHEN least(p.m, q.m) < 60 THEN '20 to 59' ELSE '60' END AS band, count(*) FILTER (WHERE f AND t) AS agree, count(*) FILTER (WHERE NOT f) AS misses, count(*) FILTER (WHERE NOT t) AS over FROM j JOIN sd p ON p.doc_id = a JOIN sd q ON q.doc_id = b GROUP BY ALL"""
+
+
+@query(W10_SQL)
 def w10_short_documents(spark, sf):
     """(option, band, agree, misses, over) of each short-document option against the word definition, by the smaller vector."""
     sig, docs, t, ws = signed(spark, sf)
@@ -837,11 +1031,31 @@ def w10_short_documents(spark, sf):
     return ws.keep(reduce(lambda a, b: a.unionByName(b), out), "short")
 
 
-@query("WITH k AS (SELECT sha1(regexp_replace(coalesce(text, ''), '[0-9]+', '0', 'g')) AS masked, count(*) AS docs, count(DISTINCT text) AS texts FROM documents GROUP BY 1) SELECT masked, docs, texts FROM k WHERE docs > 1 AND texts > 1")
+SHARES = (250, 500, 1000)  # of 1,000 documents
+
+
+@query(f"WITH {TOK}, {tab()}, {vec()}, pre AS (SELECT v.* FROM v JOIN sz USING (doc_id) WHERE m = 60 AND r <= 13), cand AS MATERIALIZED (SELECT DISTINCT x.doc_id AS a, y.doc_id AS b FROM pre x JOIN pre y ON x.term_id = y.term_id AND x.doc_id < y.doc_id) " + " UNION ALL ".join(f"SELECT {k} AS share, (SELECT count(*) FROM documents WHERE doc_id % 1000 < {k}) AS docs, (SELECT count(*) FROM met WHERE ma = 60 AND mb = 60 AND a % 1000 < {k} AND b % 1000 < {k}) AS sharing, (SELECT count(*) FROM cand WHERE a % 1000 < {k} AND b % 1000 < {k}) AS candidates, (SELECT count(*) FROM met WHERE ma = 60 AND mb = 60 AND shared >= 48 AND a % 1000 < {k} AND b % 1000 < {k}) AS duplicates" for k in SHARES))
+def w11_growth(spark, sf):
+    """Pairs of full vectors as the collection grows: sharing any id, meeting by prefix, and duplicates."""
+    sig, _, _, ws = signed(spark, sf)
+    full = ws.keep(sig.filter("size(vec) = 60"), "full")
+    out = []
+    for k in SHARES:
+        s = full.filter(F.col("doc_id") % 1000 < k)
+        met = ws.keep(cost.comparisons(s, mode="prefix"), f"compared_{k}")
+        rows = s.select("doc_id", F.explode("vec").alias("id"))
+        any_id = rows.withColumnRenamed("doc_id", "a").join(rows.withColumnRenamed("doc_id", "b"), "id").filter("a < b").select("a", "b").distinct()
+        n = sig.filter(F.col("doc_id") % 1000 < k).agg(F.count("*").alias("docs"))
+        out.append(n.crossJoin(any_id.agg(F.count("*").alias("sharing"))).crossJoin(met.agg(F.count("*").alias("candidates"), F.count_if("decision").alias("duplicates"))).select(F.lit(k).alias("share"), "docs", "sharing", "candidates", "duplicates"))  # one row each
+    return reduce(lambda a, b: a.unionByName(b), out)
+
+
+@query("WITH k AS (SELECT sha1(regexp_replace(piece, '[0-9]+', '0', 'g')) AS masked, count(*) AS pieces, count(DISTINCT piece) AS texts FROM (SELECT unnest(string_split(coalesce(html, ''), '<')) AS piece FROM pages) WHERE regexp_matches(piece, '[0-9]') GROUP BY 1) SELECT masked, pieces, texts FROM k WHERE texts > 1")
 def w12_templates(spark, sf):
-    """Texts that differ in numbers alone."""
-    k = docs_of(spark, sf).groupBy(tx.number_masked_key(F.col("text")).alias("masked")).agg(F.count("*").alias("docs"), F.countDistinct("text").alias("texts"))
-    return k.filter("docs > 1 and texts > 1")
+    """Pieces of pages, from tag to tag, that differ in numbers alone; no two whole documents do."""
+    pieces = table(spark, sf, "pages").select(F.explode(F.split(F.coalesce("html", F.lit("")), "<")).alias("piece")).filter(F.col("piece").rlike("[0-9]"))
+    k = pieces.groupBy(tx.number_masked_key(F.col("piece")).alias("masked")).agg(F.count("*").alias("pieces"), F.countDistinct("piece").alias("texts"))
+    return k.filter("texts > 1")
 
 
 @query(" UNION ALL ".join(f"SELECT {n} AS n, count(*) AS pairs FROM ({near_sql(f'{LENGTH_OK} AND {SHARE_OK}', n)})" for n in (30, 40, 50, 60)))
@@ -890,7 +1104,15 @@ def w16_meta_collection(spark, sf):
     return rarity.build_table(rarity.merge_listings(*[rarity.term_listing(d) for d in dbs]), n).select("term", "df", F.round("idf", 6).alias("idf"))
 
 
-@query()
+def churn_sql() -> str:
+    parts = [TOK, "tok_first AS (SELECT * FROM tok WHERE doc_id % 1000 < 848)"]
+    for n, limit in LIMITS.items():
+        parts += [tab(name=f"t_{n}", where=f"doc_id % 1000 < {limit}"), tops(tab=f"t_{n}", end=f"_{n}", tok="tok_first"), key_of(f"_{n}")]
+    rows = [f"SELECT '{p}' AS policy, '{n}' AS snapshot, count(*) AS signed, count(*) FILTER (WHERE x.key IS DISTINCT FROM y.key) AS changed FROM ky_aug x LEFT JOIN ky_{used} y USING (doc_id)" for p in ("frozen", "every_k", "always") for n, used in zip(LIMITS, POLICIES[p])]
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(rows)
+
+
+@query(churn_sql())
 def w17_policy_churn(spark, sf):
     """(policy, snapshot, signed, changed): six-term keys of the first snapshot that change against August under each policy."""
     docs = docs_of(spark, sf)
