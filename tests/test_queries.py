@@ -9,7 +9,8 @@ import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
 CORE = [n for n in entry.queries() if not n.startswith(("op1", "op2_", "op3_", "op4_", "op5_", "op6_", "op7_", "op8_", "op9_", "pipeline"))]
-SOME = ["t1_tokens", "t9_term_ids", "c6_rank_table", "i5_exact_groups", "i9_verify", "n1_vector", "n5_near_pairs", "n13_pad", "n18_packed", "n17_components", "x_taxonomy_pairs", "w6_results", "op_join_asof", "op_session", "op_udtf", "s2_signatures", "s3_dedup", "s4_interval", "s6_tombstones"]
+SLOW = ("w11_funnel_500", "s7_", "c7_survival_hash", "c9_", "p3_", "p4_")  # variants of others, or slow even here
+SOME = [n for n in entry.oracle_sql() if n in CORE and not n.startswith(SLOW)]
 
 
 @pytest.fixture(scope="module")

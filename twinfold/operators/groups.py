@@ -17,7 +17,8 @@ def components(pairs: DataFrame, ws: Workspace) -> DataFrame:
 
 
 def star(pairs: DataFrame, ws: Workspace, walk_edges: int = 100_000) -> DataFrame:
-    """(doc_id, set_id): leaders over the whole corpus, as a single walk in order of id gives them.
+    """(doc_id, set_id): leaders over the whole corpus, as a single walk in order of id gives them, and their followers;
+    a document that ends without a set mate is in no set.
 
     Components are found first. One of at most ``walk_edges`` pairs is walked in one task, whatever the length of its
     chains; larger ones go by rounds, in which a document with no smaller open neighbour becomes a leader, takes its open
@@ -32,7 +33,8 @@ def star(pairs: DataFrame, ws: Workspace, walk_edges: int = 100_000) -> DataFram
     def walk(pdf: pd.DataFrame) -> pd.DataFrame:
         linked = set(zip(pdf["u"], pdf["v"]))
         lead = _walk(sorted({x for e in linked for x in e}), linked)
-        return pd.DataFrame({"doc_id": list(lead), "set_id": list(lead.values())})
+        led = {x for d, x in lead.items() if d != x}
+        return pd.DataFrame([(d, x) for d, x in lead.items() if x in led], columns=["doc_id", "set_id"])
 
     done = named.join(sizes.filter(F.col("n") <= walk_edges), "root", "left_semi").groupBy("root").applyInPandas(walk, "doc_id long, set_id long")
     open_edges, step = ws.keep(named.join(sizes.filter(F.col("n") > walk_edges), "root", "left_semi").select("u", "v"), "star_open_0"), 0

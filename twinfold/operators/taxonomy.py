@@ -26,6 +26,18 @@ def features(docs: DataFrame) -> DataFrame:
     return toks.select("doc_id", F.size("toks").alias("n"), F.array_join("toks", " ").alias("joined"), F.transform(paragraphs(F.col("text")), lambda p: F.sha1(F.array_join(tokens_of(p), " "))).alias("paras"), shingles(F.col("toks")).alias("grams"))
 
 
+def candidates(docs: DataFrame) -> DataFrame:
+    """(a, b) of all pairs that types 1 to 4 can hold of: equal token streams, nine tenths of the smaller set of 3-grams
+    in the other (which an excerpt and an insertion have), or all distinct paragraphs of one in the other."""
+    from twinfold.operators.setjoin import set_pairs
+
+    f = features(docs)
+    same = set_pairs(f.select("doc_id", F.array(F.sha1("joined")).alias("s")), 1000, "longer")
+    grams = set_pairs(f.select("doc_id", F.col("grams").alias("s")).filter(F.size("s") > 0), 900, "shorter")
+    paras = set_pairs(f.select("doc_id", F.array_distinct("paras").alias("s")).filter(F.size("s") > 0), 1000, "shorter")
+    return same.select("a", "b").unionByName(grams.select("a", "b")).unionByName(paras.select("a", "b")).distinct()
+
+
 def classify(pairs: DataFrame, docs: DataFrame, focus: tuple[float, float] = (0.4, 0.8)) -> DataFrame:
     """pairs(a, b, share) to (a, b, type): s is the shorter (smaller id on ties), l the longer document.
 

@@ -652,7 +652,7 @@ def n17_components(spark, sf):
     return groups.components(near.pairs(sig), ws)
 
 
-@query(f"WITH RECURSIVE {TOK}, {tab()}, {vec()}, p AS (SELECT 0 AS query_id, a, b FROM met WHERE {LENGTH_OK} AND {SHARE_OK}), all_docs AS (SELECT 0 AS query_id, doc_id, row_number() OVER (ORDER BY doc_id) AS rank FROM (SELECT a AS doc_id FROM p UNION SELECT b FROM p)), {walk_sql('p', 'all_docs')} SELECT doc_id, lead AS set_id FROM set_p")
+@query(f"WITH RECURSIVE {TOK}, {tab()}, {vec()}, p AS (SELECT 0 AS query_id, a, b FROM met WHERE {LENGTH_OK} AND {SHARE_OK}), all_docs AS (SELECT 0 AS query_id, doc_id, row_number() OVER (ORDER BY doc_id) AS rank FROM (SELECT a AS doc_id FROM p UNION SELECT b FROM p)), {walk_sql('p', 'all_docs')} SELECT doc_id, lead AS set_id FROM set_p JOIN mem_p USING (lead)")
 def n17_star(spark, sf):
     sig, _, _, ws = signed(spark, sf)
     return groups.star(near.pairs(sig), ws)
@@ -687,15 +687,36 @@ def typed_pairs(sig: DataFrame, docs: DataFrame) -> DataFrame:
     return taxonomy.classify(p.select("a", "b", (F.col("shared") / F.greatest("ma", "mb")).alias("share")), docs)
 
 
+WHOLE = f"""WITH {TOK}, {tab()}, {vec()}, {FEATURES_SQL.format(ft='ft', docs='SELECT doc_id FROM documents', words=words('p'))},
+gr AS (SELECT doc_id, unnest(grams) AS g, len(grams) AS m FROM ft), pa AS (SELECT doc_id, unnest(list_distinct(paras)) AS g, len(list_distinct(paras)) AS m FROM ft),
+gp AS (SELECT x.doc_id AS a, y.doc_id AS b FROM gr x JOIN gr y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY x.doc_id, y.doc_id, x.m, y.m HAVING count(*) * 1000 >= 900 * least(x.m, y.m)),
+pp AS (SELECT x.doc_id AS a, y.doc_id AS b FROM pa x JOIN pa y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY x.doc_id, y.doc_id, x.m, y.m HAVING count(*) >= least(x.m, y.m)),
+al AS (SELECT a, b FROM gp UNION SELECT a, b FROM pp UNION SELECT x.doc_id, y.doc_id FROM ft x JOIN ft y ON x.joined = y.joined AND x.doc_id < y.doc_id UNION SELECT a, b FROM met WHERE shared * 1000 >= 400 * greatest(ma, mb)),
+cp AS (SELECT a, b, coalesce(met.shared, 0) / greatest(coalesce(p.m, 0), coalesce(q.m, 0), 1)::DOUBLE AS share FROM al LEFT JOIN met USING (a, b) LEFT JOIN sz p ON p.doc_id = a LEFT JOIN sz q ON q.doc_id = b)
+{KINDS_SQL.format(cp='cp', ft='ft')}"""
+
+
+@query(WHOLE)
+def x_taxonomy_whole(spark, sf):
+    """Types of all pairs, found by content as well as by the vectors, so that a short excerpt of a long text is among them."""
+    sig, docs, _, ws = signed(spark, sf)
+    met = ws.keep(taxonomy.candidates(docs).unionByName(near.pairs(sig, 400, len_tol_permille=None).select("a", "b")).distinct(), "met")
+    return taxonomy.classify(with_share(met, sig), docs)
+
+
+def with_share(pairs: DataFrame, sig: DataFrame) -> DataFrame:
+    """pairs(a, b) plus share: the overlap of the vectors as a fraction of the larger."""
+    vec = lambda p: sig.select(F.col("doc_id").alias(p), F.col("vec").alias(f"{p}_vec"))
+    longest = F.greatest(F.size("a_vec"), F.size("b_vec"), F.lit(1))
+    return pairs.join(vec("a"), "a").join(vec("b"), "b").select("a", "b", (near.shared_count(F.col("a_vec"), F.col("b_vec")) / longest).alias("share"))
+
+
 def typed_in_results(results: DataFrame, sig: DataFrame, docs: DataFrame, ws: Workspace, name: str) -> DataFrame:
     """(query_id, a, b, type) of all pairs inside each result list; the overlap of vectors bounds ``focus`` alone."""
     listed = results.select("query_id", "doc_id")
     met = listed.withColumnRenamed("doc_id", "a").join(listed.withColumnRenamed("doc_id", "b"), "query_id").filter("a < b")
     met = ws.keep(met, f"met_{name}")
-    vec = lambda p: sig.select(F.col("doc_id").alias(p), F.col("vec").alias(f"{p}_vec"))
-    longest = F.greatest(F.size("a_vec"), F.size("b_vec"), F.lit(1))
-    pairs = met.select("a", "b").distinct().join(vec("a"), "a").join(vec("b"), "b").select("a", "b", (near.shared_count(F.col("a_vec"), F.col("b_vec")) / longest).alias("share"))
-    kinds = taxonomy.classify(pairs, docs.join(listed.select("doc_id").distinct(), "doc_id", "left_semi"))
+    kinds = taxonomy.classify(with_share(met.select("a", "b").distinct(), sig), docs.join(listed.select("doc_id").distinct(), "doc_id", "left_semi"))
     return met.join(kinds, ["a", "b"]).select("query_id", "a", "b", "type")
 
 

@@ -246,10 +246,16 @@ def op_approx(spark, sf):
     return table(spark, sf, "lineitem").agg((F.abs(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")) - exact) <= 0.1 * exact).alias("close"))
 
 
-@query("WITH RECURSIVE e AS (SELECT doc_id AS a, doc_id * 2 AS b FROM documents WHERE doc_id BETWEEN 1 AND 40), r AS (SELECT 1::BIGINT AS n UNION SELECT e.b FROM r JOIN e ON e.a = r.n) SELECT n FROM r")
+COPIES = "SELECT lag(doc_id) OVER (PARTITION BY text ORDER BY doc_id) AS a, doc_id AS b FROM documents"
+
+
+@query(f"WITH RECURSIVE e AS (SELECT a, b FROM ({COPIES}) WHERE a IS NOT NULL), both_ways AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e), r AS (SELECT DISTINCT a AS doc_id, a AS seen FROM both_ways UNION SELECT r.doc_id, e.b FROM r JOIN both_ways e ON e.a = r.seen) SELECT doc_id, min(seen) AS set_id FROM r GROUP BY doc_id")
 def op_recursive(spark, sf):
+    """Components of a small pair set, each copy paired with the one before it, by walking up from their least ids."""
     table(spark, sf, "documents").createOrReplaceTempView("documents_view")
-    return spark.sql("WITH RECURSIVE e AS (SELECT doc_id AS a, doc_id * 2 AS b FROM documents_view WHERE doc_id BETWEEN 1 AND 40), r(n) AS (SELECT 1L UNION ALL SELECT e.b FROM r JOIN e ON e.a = r.n) SELECT DISTINCT n FROM r")
+    pairs = COPIES.replace("documents", "documents_view")
+    return spark.sql(f"""WITH RECURSIVE e AS (SELECT a, b FROM ({pairs}) WHERE a IS NOT NULL), roots AS (SELECT a FROM e LEFT ANTI JOIN (SELECT b AS a FROM e) USING (a)),
+      r(set_id, doc_id) AS (SELECT a, a FROM roots UNION ALL SELECT r.set_id, e.b FROM r JOIN e ON e.a = r.doc_id) SELECT doc_id, set_id FROM r""")
 
 
 @query("SELECT doc_id, unnest(string_split(substr(text, 1, 40), ' ')) AS word FROM documents")
@@ -282,34 +288,71 @@ def op_pandas_udf(spark, sf):
     return _part_counts(spark, sf).select("l_partkey", F.round(idf("n"), 6).alias("idf"))
 
 
-@query("SELECT l_returnflag, round(sum(l_quantity) / count(*), 6) AS mean FROM lineitem GROUP BY 1")
+def _tokens_sql(select: str) -> str:
+    from twinfold.plans import methods as m
+
+    return f"WITH {m.TOK}, {m.tab()} {select}"
+
+
+@query(_tokens_sql("SELECT df::BIGINT AS df, round(avg(term_id), 6) AS mid_rank FROM tab GROUP BY df"))
 def op_grouped_agg_udf(spark, sf):
+    """Mid ranks of tied counts by a grouped-aggregate function, over at most 64 sums a count, made before it."""
+    from twinfold.operators.rarity import rarity_table
+
     @F.pandas_udf("double")
-    def mean(x: pd.Series) -> float:
-        return float(x.mean())
+    def mid(total: pd.Series, n: pd.Series) -> float:
+        return float(total.sum() / n.sum())
 
-    return table(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.round(mean("l_quantity"), 6).alias("mean"))
+    sums = rarity_table(table(spark, sf, "documents")).groupBy("df", F.pmod("term_id", F.lit(64))).agg(F.sum("term_id").alias("total"), F.count("*").alias("n"))
+    return sums.groupBy("df").agg(F.round(mid("total", "n"), 6).alias("mid_rank"))
 
 
-@query("SELECT doc_id, unnest(string_split(source, 'r')) AS piece FROM documents")
+@query(_tokens_sql("SELECT term, count(*) AS n FROM tok GROUP BY term"))
 def op_udtf(spark, sf):
-    @F.udtf(returnType="piece string")
-    class Pieces:
-        def eval(self, source: str):
-            for p in source.split("r"):
-                yield (p,)
+    """The tokenizer as a table function; its native twin is ``t1_tokens``."""
+    from twinfold.functions.text import TOKEN
+
+    @F.udtf(returnType="term string")
+    class Tokenize:
+        def __init__(self):
+            import regex
 
-    spark.udtf.register("twinfold_pieces", Pieces)
+            self.token = regex.compile(TOKEN)
+
+        def eval(self, text: str):
+            for m in self.token.finditer((text or "").lower()):
+                yield (m[0],)
+
+    spark.udtf.register("twinfold_tokenize", Tokenize)
     table(spark, sf, "documents").createOrReplaceTempView("documents_view")
-    return spark.sql("SELECT d.doc_id, p.piece FROM documents_view d, LATERAL twinfold_pieces(d.source) p")
+    return spark.sql("SELECT w.term, count(*) AS n FROM documents_view d, LATERAL twinfold_tokenize(d.text) w GROUP BY w.term")
 
 
-@query("SELECT o_custkey, max(o_totalprice) - min(o_totalprice) AS spread FROM orders GROUP BY 1")
-def op_apply_in_pandas(spark, sf):
-    def spread(pdf: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame({"o_custkey": [pdf["o_custkey"].iloc[0]], "spread": [pdf["o_totalprice"].max() - pdf["o_totalprice"].min()]})
+def _fold_sql() -> str:
+    from twinfold.plans import methods as m
 
-    return table(spark, sf, "orders").select("o_custkey", "o_totalprice").groupBy("o_custkey").applyInPandas(spread, "o_custkey long, spread double")
+    return f"""WITH RECURSIVE g AS (SELECT substr(text, 1, 12) AS query_id, n_chars, min(doc_id) AS doc_id FROM documents WHERE text IS NOT NULL GROUP BY ALL),
+      lst AS (SELECT query_id, doc_id, n_chars, row_number() OVER (PARTITION BY query_id ORDER BY doc_id) AS rank FROM g),
+      pr AS (SELECT x.query_id, x.doc_id AS a, y.doc_id AS b FROM lst x JOIN lst y ON x.query_id = y.query_id AND x.doc_id < y.doc_id WHERE abs(x.n_chars - y.n_chars) * 1000 <= 20 * greatest(x.n_chars, y.n_chars)), {m.walk_sql('pr', 'lst')} SELECT doc_id, lead FROM set_pr"""
+
+
+@query(_fold_sql())
+def op_apply_in_pandas(spark, sf):
+    """Leader fold of documents that begin alike: each joins the first earlier leader of nearly its length. Equal lengths
+    are one row before, so a group holds at most the distinct lengths."""
+
+    def fold(pdf: pd.DataFrame) -> pd.DataFrame:
+        leaders: list[tuple[int, int]] = []
+        out = []
+        for d, n in sorted(zip(pdf["doc_id"].tolist(), pdf["n_chars"].tolist())):
+            lead = next((x for x, m in leaders if abs(n - m) * 1000 <= 20 * max(n, m)), None)
+            if lead is None:
+                leaders.append((d, n))
+            out.append((d, d if lead is None else lead))
+        return pd.DataFrame(out, columns=["doc_id", "lead"])
+
+    rows = table(spark, sf, "documents").filter("text is not null").groupBy(F.substr("text", F.lit(1), F.lit(12)).alias("start"), "n_chars").agg(F.min("doc_id").alias("doc_id"))
+    return rows.groupBy("start").applyInPandas(fold, "doc_id long, lead long")
 
 
 def _events(spark, sf):
