@@ -222,11 +222,21 @@ def scan(docs: DataFrame, ws: Workspace, rate: float = 0.05, least_bits: float =
     cuts = cutoffs([tuple(r) for r in counts], rate)
     limit = F.coalesce(lookup(cuts, F.concat_ws("|", "encoding", F.col("band").cast("string"))), F.lit(-1)) if cuts else F.lit(-1)
     random = tested.filter(~F.col("plain") & (F.col("bin") <= limit)).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
-    inside = lambda s, t: (t["start"] <= s["start"]) & (s["end"] <= t["end"]) & ((t["start"] < s["start"]) | (s["end"] < t["end"]))
-    random = random.withColumn("random", F.filter("random", lambda s: ~F.exists("random", lambda t: inside(s, t))))
     none = F.array().cast("array<struct<start:int,kind_no:int,kind:string,end:int>>")
+    random = random.withColumn("random", outermost(F.col("random"), none))
     return rows.join(random, "row_id", "left").select("doc_id", "base", F.array_sort(F.concat("base", F.coalesce("random", none))).alias("spans"))
 
 
+def outermost(spans: Column, none: Column) -> Column:
+    """The spans that lie in no other, in one pass: in order of start, and longest first, such a span ends beyond all before it."""
+    ordered = F.array_sort(F.transform(spans, lambda s: F.struct(s["start"].alias("start"), (-s["end"]).alias("back"), s.alias("span"))))
+
+    def step(acc, s):
+        end = s["span"]["end"]
+        return F.struct(F.greatest(acc["top"], end).alias("top"), F.when(end > acc["top"], F.array_append(acc["out"], s["span"])).otherwise(acc["out"]).alias("out"))
+
+    return F.aggregate(ordered, F.struct(F.lit(-1).alias("top"), none.alias("out")), step)["out"]
+
+
 def span_text(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
