@@ -6,7 +6,7 @@ middle, and lag-1 serial correlation. Fisher's method joins the three into one m
 random. What is reported is controlled, not what is rejected: a token's p-value is the share of ordinary tokens that
 look as random as it does. Ordinary are tokens of letters alone or of digits alone, separators aside, as words and
 numbers are; the null of an encoding and length band holds the ordinary tokens that the alphabet can spell, in either
-case, of that length or shorter and repeated to it. Benjamini and Hochberg's rule then bounds the share of false
+case, of that length or shorter and measured as if it went on alike to it. Benjamini and Hochberg's rule then bounds the share of false
 reports in each. Texts are scanned whole; only counts per (encoding, band, bin of the measure), a table of fixed size, are
 gathered.
 """
@@ -114,12 +114,11 @@ def lookup(values: dict, key: Column) -> Column:
     return F.element_at(F.create_map(*[x for k, v in values.items() for x in (F.lit(k), v if isinstance(v, Column) else F.lit(v))]), key)
 
 
-def battery(tokens: DataFrame) -> DataFrame:
-    """tokens(.., value) plus encoding, where it is not given, n, p_uniform, p_runs, p_serial, half and p; rows without an encoding go.
+def statistics(tokens: DataFrame) -> DataFrame:
+    """tokens(.., value) plus encoding, where it is not given, n and the statistics of the three tests; rows without an encoding go.
 
     Uniformity counts symbols by the classes of the alphabet (its two halves where it has one class), as words and
-    numbers miss whole classes; its p-value is the Wilson-Hilferty approximation. ``half`` is Fisher's sum of the
-    negative logarithms.
+    numbers miss whole classes.
     """
     sizes = {k: (c if len(c := class_sizes(v)) > 1 else [len(v) // 2, len(v) - len(v) // 2]) for k, v in ALPHABETS.items()}
     edges = {k: F.array(*[F.lit(x) for x in itertools.accumulate([0, *c])]) for k, c in sizes.items()}
@@ -128,21 +127,34 @@ def battery(tokens: DataFrame) -> DataFrame:
     sliced = named.withColumn("x", F.expr("transform(sequence(1, length(body)), i -> instr(alphabet, substr(body, i, 1)) - 1)")).withColumn("n", F.size("x")).withColumn("m", F.length("alphabet"))
     uniform = F.expr("""aggregate(sequence(0, size(edges) - 2), 0.0D, (s, j) -> s +
         pow(size(filter(x, v -> v >= edges[j] AND v < edges[j + 1])) - n * double(edges[j + 1] - edges[j]) / m, 2) / (n * double(edges[j + 1] - edges[j]) / m))""")
-    high = "size(filter(x, v -> 2 * v >= m))"
-    tested = (sliced.withColumn("chi2", uniform).withColumn("high", F.expr(high)).withColumn("low", F.expr("n - high"))
+    return (sliced.withColumn("chi2", uniform).withColumn("high", F.expr("size(filter(x, v -> 2 * v >= m))")).withColumn("low", F.expr("n - high")).withColumn("df", F.size("edges") - 2)
         .withColumn("runs", F.expr("1 + size(filter(sequence(0, n - 2), i -> (2 * x[i] >= m) <> (2 * x[i + 1] >= m)))"))
         .withColumn("mean", F.expr("aggregate(x, 0.0D, (s, v) -> s + v) / n"))
         .withColumn("spread", F.expr("aggregate(x, 0.0D, (s, v) -> s + pow(v - mean, 2))"))
-        .withColumn("lag", F.expr("aggregate(sequence(0, n - 2), 0.0D, (s, i) -> s + (x[i] - mean) * (x[i + 1] - mean))")))
-    df = F.size("edges") - 2
-    z_uniform = (F.cbrt(F.col("chi2") / df) - (1 - 2 / (9 * df))) / F.sqrt(2 / (9 * df))
+        .withColumn("lag", F.expr("aggregate(sequence(0, n - 2), 0.0D, (s, i) -> s + (x[i] - mean) * (x[i + 1] - mean))"))
+        .drop("alphabet", "x", "edges", "m", "mean"))
+
+
+def measured(found: DataFrame, stretch: Column) -> DataFrame:
+    """Statistics to p_uniform, p_runs, p_serial, half and p. ``half`` is Fisher's sum of the negative logarithms, and the
+    first p-value is the Wilson-Hilferty approximation.
+
+    ``stretch`` measures a token as if it went on alike to so many times its length: evidence grows in proportion.
+    """
+    df, n, long = F.col("df"), F.col("n"), F.col("n") * stretch
+    z_uniform = (F.cbrt(F.col("chi2") * stretch / df) - (1 - 2 / (9 * df))) / F.sqrt(2 / (9 * df))
     both = 2.0 * F.col("high") * F.col("low")
-    z_runs = (F.col("runs") - (both / F.col("n") + 1)) / F.sqrt(both * (both - F.col("n")) / (F.col("n") * F.col("n") * (F.col("n") - 1)))
-    p_runs = F.when((F.col("high") == 0) | (F.col("low") == 0), F.pow(F.lit(2.0), 1 - F.col("n"))).when(both <= F.col("n"), F.lit(1.0)).otherwise(2 * normal_tail(F.abs(z_runs)))
-    p_serial = F.when(F.col("spread") == 0, F.pow(F.lit(2.0), 1 - F.col("n"))).otherwise(2 * normal_tail(F.abs(F.try_divide("lag", "spread") * F.sqrt("n"))))
-    tested = tested.withColumn("p_uniform", normal_tail(z_uniform)).withColumn("p_runs", p_runs).withColumn("p_serial", p_serial)
+    z_runs = (F.col("runs") - (both / n + 1)) / F.sqrt(both * (both - n) / (n * n * (n - 1))) * F.sqrt(stretch)
+    p_runs = F.when((F.col("high") == 0) | (F.col("low") == 0), F.pow(F.lit(2.0), 1 - long)).when(both <= n, F.lit(1.0)).otherwise(2 * normal_tail(F.abs(z_runs)))
+    p_serial = F.when(F.col("spread") == 0, F.pow(F.lit(2.0), 1 - long)).otherwise(2 * normal_tail(F.abs(F.try_divide("lag", "spread") * F.sqrt(long))))
+    tested = found.withColumn("p_uniform", normal_tail(z_uniform)).withColumn("p_runs", p_runs).withColumn("p_serial", p_serial)
     half = -(F.log(F.greatest("p_uniform", F.lit(1e-12))) + F.log(F.greatest("p_runs", F.lit(1e-12))) + F.log(F.greatest("p_serial", F.lit(1e-12))))
-    return tested.withColumn("half", F.greatest(half, F.lit(0.0))).withColumn("p", F.exp(-F.col("half")) * (1 + F.col("half") + F.col("half") * F.col("half") / 2)).drop("alphabet", "x", "edges", "m", "high", "low", "runs", "mean", "spread", "lag", "chi2")
+    return tested.withColumn("half", F.greatest(half, F.lit(0.0))).withColumn("p", F.exp(-F.col("half")) * (1 + F.col("half") + F.col("half") * F.col("half") / 2)).drop("high", "low", "runs", "spread", "lag", "chi2", "df")
+
+
+def battery(tokens: DataFrame) -> DataFrame:
+    """tokens(.., value) plus encoding, n, p_uniform, p_runs, p_serial, half and p; rows without an encoding go."""
+    return measured(statistics(tokens), F.lit(1.0))
 
 
 def length_band(n: Column) -> Column:
@@ -155,15 +167,17 @@ def ordinary(body: Column) -> Column:
     return ~(body.rlike("[0-9]") & body.rlike("[A-Za-z]"))
 
 
-def null_tokens(tokens: DataFrame) -> DataFrame:
-    """tokens(value) to (value, copies, encoding, band): each distinct token under every alphabet that spells it, in either
-    case, in its own length band and repeated to the least length of each longer one."""
-    n, want = F.length("body"), F.when(F.col("band") == F.col("own"), F.length("body")).otherwise(F.ceil(F.pow(F.lit(2.0), F.col("band") / 2)).cast("int"))
+def null_measures(tokens: DataFrame) -> DataFrame:
+    """tokens(value) to (copies, encoding, band, half): each distinct token under every alphabet that spells it, in either
+    case, in its own length band and as if it went on alike to the least length of each longer one."""
     spelled = {k: F.upper("body") if not any(map(str.islower, a)) else F.lower("body") if not any(map(str.isupper, a)) else F.col("body") for k, a in ALPHABETS.items()}
-    each = F.array(*[F.when(fits(spelled[k], a), F.struct(F.lit(k).alias("encoding"), spelled[k].alias("body"))) for k, a in ALPHABETS.items()])
+    each = F.array(*[F.when(fits(spelled[k], a), F.struct(F.lit(k).alias("encoding"), spelled[k].alias("value"))) for k, a in ALPHABETS.items()])
     rows = tokens.groupBy(F.rtrim(F.col("value"), F.lit("=")).alias("body")).agg(F.count("*").alias("copies"))
-    rows = rows.select("copies", F.explode(F.array_compact(each)).alias("e")).select("copies", "e.*").withColumn("own", length_band(n)).withColumn("band", F.explode(F.sequence("own", F.lit(TOP_BAND))))
-    return rows.select(F.when(F.col("band") == F.col("own"), F.col("body")).otherwise(F.substr(F.expr("repeat(body, 64)"), F.lit(1), want)).alias("value"), "copies", "encoding", "band")
+    tasks = int(tokens.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # few bytes but much work: not to be coalesced
+    found = statistics(rows.repartition(tasks).select("copies", F.explode(F.array_compact(each)).alias("e")).select("copies", "e.*"))
+    bands = found.withColumn("own", length_band(F.col("n"))).withColumn("band", F.explode(F.sequence("own", F.lit(TOP_BAND))))
+    stretch = F.when(F.col("band") == F.col("own"), F.lit(1.0)).otherwise(F.ceil(F.pow(F.lit(2.0), F.col("band") / 2)) / F.col("n"))
+    return measured(bands, stretch).select("copies", "encoding", "band", "half")
 
 
 def cutoffs(counts: list[tuple], rate: float) -> dict[str, int]:
@@ -209,19 +223,18 @@ def scan(docs: DataFrame, ws: Workspace, rate: float = 0.05, least_bits: float =
     outside = F.filter("tokens", lambda t: ~F.exists("base", lambda s: (s["start"] <= t["start"]) & (t["end"] <= s["end"])))
     rows = ws.keep(rows.withColumn("tokens", outside), "scanned")
     exploded = rows.filter(F.size("tokens") > 0).select("row_id", F.explode("tokens").alias("t")).select("row_id", "t.start", "t.end", "t.value")
-    bits = lookup(BITS, F.col("encoding"))
     plain = ordinary(F.rtrim(F.col("value"), F.lit("=")))
     compared = ws.keep(exploded.withColumn("plain", plain), "tokens")
-    none_of = lambda c: F.lit(None).cast(c)
-    null = null_tokens(compared.filter("plain")).select(none_of("long").alias("row_id"), none_of("int").alias("start"), none_of("int").alias("end"), "value", F.lit(True).alias("plain"), "copies", "encoding", "band")
-    named = compared.filter("not plain").withColumn("copies", F.lit(1).cast("long")).withColumn("encoding", encoding_of(F.rtrim(F.col("value"), F.lit("=")))).withColumn("band", none_of("int"))
-    tested = battery(named.unionByName(null)).filter(F.col("plain") | (F.col("n") * bits >= least_bits))
+    named = compared.filter("not plain").withColumn("encoding", encoding_of(F.rtrim(F.col("value"), F.lit("="))))
+    tested = battery(named).filter(F.col("n") * lookup(BITS, F.col("encoding")) >= least_bits)
     bin_of = F.least(F.floor(F.col("half") * BIN_STEPS), F.lit(BINS)).cast("int")
-    tested = ws.keep(tested.select("row_id", "start", "end", "encoding", F.coalesce("band", length_band(F.col("n"))).alias("band"), bin_of.alias("bin"), "plain", "copies"), "tested")
-    counts = tested.groupBy("encoding", "band", "bin", "plain").agg(F.sum("copies")).collect()  # at most encodings x 13 bands x 701 bins x 2
+    tested = ws.keep(tested.select("row_id", "start", "end", "encoding", length_band(F.col("n")).alias("band"), bin_of.alias("bin")), "tested")
+    null = null_measures(compared.filter("plain")).groupBy("encoding", "band", bin_of.alias("bin"), F.lit(True).alias("plain")).agg(F.sum("copies").alias("n"))
+    seen = tested.groupBy("encoding", "band", "bin", F.lit(False).alias("plain")).agg(F.count("*").alias("n"))
+    counts = null.unionByName(seen).collect()  # at most encodings x 13 bands x 701 bins x 2
     cuts = cutoffs([tuple(r) for r in counts], rate)
     limit = F.coalesce(lookup(cuts, F.concat_ws("|", "encoding", F.col("band").cast("string"))), F.lit(-1)) if cuts else F.lit(-1)
-    random = tested.filter(~F.col("plain") & (F.col("bin") <= limit)).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
+    random = tested.filter(F.col("bin") <= limit).groupBy("row_id").agg(F.collect_list(F.struct("start", F.lit(len(kinds)).alias("kind_no"), F.lit("random").alias("kind"), "end")).alias("random"))
     none = F.array().cast("array<struct<start:int,kind_no:int,kind:string,end:int>>")
     random = random.withColumn("random", outermost(F.col("random"), none))
     return rows.join(random, "row_id", "left").select("doc_id", "base", F.array_sort(F.concat("base", F.coalesce("random", none))).alias("spans"))
