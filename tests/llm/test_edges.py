@@ -109,7 +109,7 @@ def test_tokens_equal_the_library_on_random_texts():
     from tokenizers import Tokenizer
 
     rng = np.random.default_rng(11)
-    bits = ["<|endoftext|>", "<|EndOfText|>", "<|ENDOFTEXT|>", "<|startoftext|>", "<|StartOfText|>", "<|endoftext", "|>", " ", "\n", "\t", "Don't", "ÉCOLE", "é", "Σας", "x.", ",", "9", "日本", " ", "\x85", "İ", "'S", "ab", "AB"]
+    bits = ["<|endoftext|>", "<|EndOfText|>", "<|ENDOFTEXT|>", "<|startoftext|>", "<|StartOfText|>", "<|endoftext", "|>", " ", "\n", "\t", "Don't", "ÉCOLE", "é", "Σας", "x.", ",", "9", "%%%", "(", "_", "-", "é,", "日本", " ", "\x85", "İ", "'S", "ab", "AB"]
     for name in ("word_bpe_49k.json", "byte_bpe_50k.json"):
         lib, own = Tokenizer.from_file(vocabulary_path(name)), PieceTokenizer(vocabulary_path(name), limit=50)
         assert own.known_kind == (name == "word_bpe_49k.json")

@@ -7,12 +7,13 @@ the first time a worker sees it and looked up afterwards.
 
 from __future__ import annotations
 
+import codecs
 import itertools
 import json
 import os
-import unicodedata
+import sys
+from array import array
 
-import numpy as np
 
 VOCABULARY = "word_bpe_49k.json"
 
@@ -37,7 +38,17 @@ def _byte_letters() -> dict[int, int]:
     return dict(zip(own, own)) | {b: 256 + i for i, b in enumerate(rest)}
 
 
-BYTE_LETTERS = _byte_letters()
+BYTE_LETTERS = "".join(chr(c) for _, c in sorted(_byte_letters().items()))
+MARKS = bytes(b for b in range(33, 127) if not chr(b).isalnum() and b != 39)  # printable ASCII; an apostrophe may start a token with letters
+DOTTED_I = "\u0130".encode()  # becomes two characters, a letter and a mark
+LAST_LATIN_LEAD = 0xC9  # the UTF-8 lead byte of code points up to U+024F, whose letters are all composed
+
+
+def id_bytes(ids: list[int]) -> bytes:
+    out = array("I", ids)
+    if sys.byteorder != "little":
+        out.byteswap()
+    return out.tobytes()
 
 
 class PieceTokenizer:
@@ -66,7 +77,6 @@ class PieceTokenizer:
         plain = all(not (t["normalized"] or t["lstrip"] or t["rstrip"] or t["single_word"]) and not t["content"].split()[1:] and t["content"].strip() == t["content"] for t in added)
         model = spec.get("model") or {}
         self.known_kind = plain and spec.get("normalizer") == NORMALIZER and spec.get("pre_tokenizer") == PRE_TOKENIZER and not spec.get("truncation") and model.get("type") == "BPE" and not model.get("ignore_merges")
-        self.marks = {m: self._whole(m) for m in (b".", b",")}
 
     def __call__(self, text: bytes) -> bytes:
         if not self.known_kind:
@@ -88,29 +98,38 @@ class PieceTokenizer:
         return b"".join(found)
 
     def _learn(self, piece: bytes) -> bytes:
-        """Ids of a new piece. A full stop or comma after an ASCII letter or digit is a token of its own."""
-        last = piece[-1:]
-        if last in self.marks and piece[-2:-1].isalnum():
-            body = piece[:-1]
-            ids = (self.known.get(body) or self._word(body)) + self.marks[last]
+        """Ids of a new piece. Marks at its end, apostrophes aside, that follow a letter or digit are a token run of their own."""
+        body = piece.rstrip(MARKS)
+        marks = piece[len(body) :]
+        if marks and self._ends_in_word(body) and not any(c in piece.lower() for c in self.controls):
+            ids = (self.known.get(body) or self._word(body)) + (self.known.get(marks) or self._learn(marks))
         else:
             ids = self._word(piece)
         self.known[piece] = ids
         return ids
 
+    @staticmethod
+    def _ends_in_word(piece: bytes) -> bool:
+        """Whether the last character is an ASCII letter or digit, or a Latin letter that stays one when lower-cased."""
+        if piece[-1:].isalnum():
+            return True
+        return len(piece) > 1 and piece[-1] >= 0x80 and max(piece) <= LAST_LATIN_LEAD and piece[-2:] != DOTTED_I and piece[-2:].decode("utf-8", "replace")[-1].isalpha()
+
     def _word(self, piece: bytes) -> bytes:
         """A word of Latin letters is one pre-token, which goes to the model as it is; anything else takes the whole path."""
         if piece.isalpha():
             word = piece.lower().decode()
         else:
+            if max(piece) > LAST_LATIN_LEAD or DOTTED_I in piece:
+                return self._whole(piece)
             text = piece.decode("utf-8", "replace")
-            if not text.isalpha() or max(text) > "\u024f" or "\u0130" in text or not unicodedata.is_normalized("NFC", text):
+            if not text.isalpha():
                 return self._whole(piece)
-            word = text.lower().encode().decode("latin-1").translate(BYTE_LETTERS)
-        return np.array([t.id for t in self.model.tokenize(word)], dtype="<u4").tobytes()
+            word = codecs.charmap_decode(text.lower().encode(), "strict", BYTE_LETTERS)[0]
+        return id_bytes([t.id for t in self.model.tokenize(word)])
 
     def _whole(self, piece: bytes) -> bytes:
-        return np.array(self.encoder.encode(piece.decode("utf-8", "replace"), add_special_tokens=False).ids, dtype="<u4").tobytes()
+        return id_bytes(self.encoder.encode(piece.decode("utf-8", "replace"), add_special_tokens=False).ids)
 
 
 _tokenizers: dict[str, PieceTokenizer] = {}
