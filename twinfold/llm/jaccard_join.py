@@ -252,7 +252,7 @@ class JaccardJoin:
         wanted = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
         wanted = self.ws.keep(self.sets.join(wanted, "rep", "left_semi").select("rep", "doc", "h1", "h2"), f"{name}_wanted")
         texts = self.docs.join(wanted.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
-        sets = shingle_arrays(texts, self.width).join(wanted.select("rep", "h1", "h2"), ["h1", "h2"]).dropDuplicates(["rep"])
+        sets = shingle_arrays(texts, self.width).dropDuplicates(["h1", "h2"]).join(wanted.select("rep", "h1", "h2"), ["h1", "h2"])  # one exchange of the arrays
         sets = self.ws.keep(sets.select("rep", "shingles"), f"{name}_sets")
         both = pairs.join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("y")), "b")
         common = F.size(F.array_intersect("x", "y"))
