@@ -165,7 +165,7 @@ def features(docs: DataFrame, s: Settings) -> DataFrame:
 
     def run(batches):
         view = TextView()
-        for batch in batches:
+        for batch in (b.slice(a, 500) for b in batches for a in range(0, b.num_rows, 500)):  # few features in memory at once
             metas = [batch.column(c).to_pylist() for c in meta]
             seen: dict[tuple, np.ndarray] = {}
             texts, mi = [view(t) for t in byte_rows(batch.column(s.text))], []
