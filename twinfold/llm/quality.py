@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twinfold.llm.arrow import byte_rows, list_array
+from twinfold.llm.arrow import byte_rows, list_array, slices
 from twinfold.runtime import Workspace
 
 BUCKETS = 1 << 15
@@ -165,7 +165,7 @@ def features(docs: DataFrame, s: Settings) -> DataFrame:
 
     def run(batches):
         view = TextView()
-        for batch in (b.slice(a, 500) for b in batches for a in range(0, b.num_rows, 500)):  # few features in memory at once
+        for batch in slices(batches):
             metas = [batch.column(c).to_pylist() for c in meta]
             seen: dict[tuple, np.ndarray] = {}
             texts, mi = [view(t) for t in byte_rows(batch.column(s.text))], []
@@ -330,7 +330,7 @@ def score(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
 
     def run(batches):
         view, m = TextView(), box.value
-        for batch in batches:
+        for batch in slices(batches):
             zt, zm = np.zeros(batch.num_rows), np.zeros(batch.num_rows)
             metas = [batch.column(c).to_pylist() for c in meta]
             seen: dict[tuple, float] = {}
