@@ -7,6 +7,13 @@ import __spark_entry__ as entry
 SF = "/root/testdata/sf0.001"
 
 
+@pytest.mark.parametrize("name", ["n6_shorter_base"])
+def test_pairs_are_entered_by_rare_ids(spark, name):
+    plan = entry.queries()[name](spark, SF)._jdf.queryExecution().toString()
+    assert "NestedLoop" not in plan and "CartesianProduct" not in plan
+    assert "element_at(array_intersect(" in plan  # one row a pair, at its first common id
+
+
 def test_components_of_long_chains_of_copies(spark, tmp_path):
     rows = [(i, "the same text") for i in range(150)] + [(200, "other"), (201, "other"), (202, "alone"), (203, None), (204, None)]
     spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
