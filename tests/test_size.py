@@ -7,7 +7,7 @@ import __spark_entry__ as entry
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name", ["n6_shorter_base", "n6_fixed_base", "b1_all_pairs"])
+@pytest.mark.parametrize("name", ["n6_shorter_base", "n6_fixed_base", "b1_all_pairs", "b12_bins"])
 def test_pairs_are_entered_by_rare_ids(spark, name):
     plan = entry.queries()[name](spark, SF)._jdf.queryExecution().toString()
     assert "NestedLoop" not in plan and "CartesianProduct" not in plan
