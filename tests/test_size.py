@@ -1,8 +1,11 @@
 """Queries at sizes and forms that their first plans did not get through."""
 
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from twinfold.operators import rankcorr, setjoin
+from twinfold.runtime import Workspace
 
 SF = "/root/testdata/sf0.001"
 
@@ -19,3 +22,14 @@ def test_components_of_long_chains_of_copies(spark, tmp_path):
     spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
     got = {r.doc_id: r.set_id for r in entry.queries()["op_recursive"](spark, str(tmp_path)).collect()}
     assert got == {i: 0 for i in range(150)} | {200: 200, 201: 200, 203: 203, 204: 203}
+
+
+def test_sets_that_cannot_link_are_no_candidates(spark):
+    rows = [(i, ["common"] + [f"w{i}_{k}" for k in range(20 + 3 * i)]) for i in range(30)] + [(100 + i, [f"v{k}" for k in range(40)] + [f"x{i}"]) for i in range(4)]
+    ws = Workspace(spark, "t")
+    ordered = setjoin.in_rarity_order(spark.createDataFrame(rows, "doc_id long, s array<string>"), ws)
+    for base in ("longer", "shorter", "jaccard"):
+        for passes in (1, 3):
+            candidates = setjoin.candidate_links(ordered, 800, base, ws, passes)
+            assert candidates.count() == 6  # before, also every pair with the common element
+            assert setjoin.verified_links(candidates, ordered, 800, base, ws, passes).count() == 6
