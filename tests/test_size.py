@@ -24,6 +24,16 @@ def test_components_of_long_chains_of_copies(spark, tmp_path):
     assert got == {i: 0 for i in range(150)} | {200: 200, 201: 200, 203: 203, 204: 203}
 
 
+def test_special_values_come_from_documents(spark):
+    n = {r.case_name: r.n for r in entry.queries()["c4_special_values"](spark, SF).collect()}
+    assert n["same"] == n["reverse"] == n["all_tied"] > 1000 and n["one_term"] == 1
+
+
+def test_a_side_all_tied_has_no_coefficient(spark):
+    pairs = spark.range(300_007).select(F.col("id").cast("string").alias("term"), F.lit(1).cast("long").alias("x"), (F.col("id") % 11).alias("y"))
+    assert rankcorr.spearman_ties(pairs).first().r is None
+
+
 def test_sets_that_cannot_link_are_no_candidates(spark):
     rows = [(i, ["common"] + [f"w{i}_{k}" for k in range(20 + 3 * i)]) for i in range(30)] + [(100 + i, [f"v{k}" for k in range(40)] + [f"x{i}"]) for i in range(4)]
     ws = Workspace(spark, "t")
