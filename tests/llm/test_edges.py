@@ -15,7 +15,7 @@ import pytest
 from pyspark.sql import functions as F
 from tests.llm.test_operators import brute_run, check_packing, docs_of, encode_all, luhn, shingles
 
-from twinfold.llm import archives, chat, decontamination, packing, pseudonyms, quality, secrets, token_files
+from twinfold.llm import archives, chat, decontamination, packing, pseudonyms, quality, secrets, token_files, tokens
 from twinfold.llm.jaccard_join import JaccardJoin
 from twinfold.llm.tokens import PieceTokenizer, vocabulary_path
 from twinfold.runtime import Workspace, table
@@ -355,3 +355,17 @@ def test_pseudonyms_of_long_texts_and_clashing_columns(spark):
     rows = {r.doc_id: r for r in out.collect()}
     assert out.columns == [c for c in docs.columns if c != "PII"] + ["pii"] and len(rows[1].pii) == 20000 and len(rows[1].text) == len(text)
     assert len(set(re.findall(r"\d{3}-\d{3}-\d{4}", rows[1].text))) == 1 and rows[2].text is None and rows[3].pii == [] and rows[1]["__key"] == "k"
+
+
+def test_quality_tasks_hold_no_tokenizer_and_few_words(spark, monkeypatch):
+    runs, docs = [], table(spark, SF, "documents")
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, run, schema: runs.append(run))
+    quality.features(docs, quality.Settings())
+    quality.score(docs, quality.Model(np.zeros(1), np.zeros(1)))
+    for run in runs:
+        tokens.tokenizer(vocabulary_path())  # as a worker that a packing stage has used before
+        assert list(run(iter(()))) == [] and not tokens._tokenizers
+    view = quality.TextView()
+    for k in range(4):
+        view(b" ".join(b"w%d" % i for i in range(k * 40_000, (k + 1) * 40_000)))
+    assert len(runs) == 2 and len(view.known) <= 100_000

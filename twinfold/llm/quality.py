@@ -21,6 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from twinfold.llm import tokens
 from twinfold.llm.arrow import byte_rows, list_array, slices
 from twinfold.runtime import Workspace
 
@@ -54,7 +55,7 @@ class Model:
 class TextView:
     """Hashed words (share of the words, square-rooted) and ten shape features of a whole text."""
 
-    def __init__(self, limit: int = 300_000):
+    def __init__(self, limit: int = 50_000):
         self.known: dict[bytes, int] = {}
         self.limit = limit
 
@@ -164,6 +165,7 @@ def features(docs: DataFrame, s: Settings) -> DataFrame:
     meta = [c for c in s.meta if c in docs.columns]
 
     def run(batches):
+        tokens.forget()
         view = TextView()
         for batch in slices(batches):
             metas = [batch.column(c).to_pylist() for c in meta]
@@ -329,6 +331,7 @@ def score(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
     box = docs.sparkSession.sparkContext.broadcast(model)  # fixed size
 
     def run(batches):
+        tokens.forget()
         view, m = TextView(), box.value
         for batch in slices(batches):
             zt, zm = np.zeros(batch.num_rows), np.zeros(batch.num_rows)

@@ -14,6 +14,7 @@ import os
 import sys
 from array import array
 
+import pyarrow as pa
 
 VOCABULARY = "word_bpe_49k.json"
 
@@ -140,3 +141,9 @@ def tokenizer(path: str) -> PieceTokenizer:
     if path not in _tokenizers:
         _tokenizers[path] = PieceTokenizer(path)
     return _tokenizers[path]
+
+
+def forget() -> None:
+    """Lets go of the tokenizers and freed buffers of a worker process, for tasks of operators that use none: workers outlive a stage."""
+    _tokenizers.clear()
+    pa.default_memory_pool().release_unused()
