@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from twinfold.operators import rankcorr, setjoin
+from twinfold.operators import baselines, rankcorr, setjoin
 from twinfold.runtime import Workspace
 
 SF = "/root/testdata/sf0.001"
@@ -43,3 +43,24 @@ def test_sets_that_cannot_link_are_no_candidates(spark):
             candidates = setjoin.candidate_links(ordered, 800, base, ws, passes)
             assert candidates.count() == 6  # before, also every pair with the common element
             assert setjoin.verified_links(candidates, ordered, 800, base, ws, passes).count() == 6
+
+
+@pytest.mark.parametrize("base, permille", [("shorter", 800), ("longer", 800), ("jaccard", 500)])
+def test_blocks_have_the_links_of_the_shuffled_join(spark, base, permille):
+    docs = Workspace(spark, "t").keep(baselines.word_sets(spark.read.parquet(f"{SF}/documents.parquet"), 3), "words")
+    odd = spark.createDataFrame([(9000 + i, [f"o{k}" for k in range(i % 7)] + ["the"]) for i in range(40)] + [(9100, []), (9101, [])], "doc_id long, s array<string>")
+    ws = Workspace(spark, "t")
+    ordered = setjoin.in_rarity_order(docs.unionByName(odd), ws)
+    rows = lambda d: sorted(map(tuple, d.select("a", "b", "shared").collect()))
+    want = rows(setjoin.verified_links(setjoin.candidate_links(ordered, permille, base, ws, 1), ordered, permille, base, ws, 1))
+    for block in (1 << 22, 12_000):
+        got = setjoin.block_links(ordered, permille, base, ws, block)
+        assert rows(got) == want and len(want) > 10
+        assert len(setjoin.blocks_of(ordered, block)) > (0 if block > 12_000 else 1)
+
+
+def test_sets_are_not_shuffled_by_their_elements(spark):
+    ws = Workspace(spark, "t")
+    frame = spark.createDataFrame([(i, [f"w{k}" for k in range(i % 5, 40)]) for i in range(30)], "doc_id long, s array<string>")
+    assert setjoin.set_pairs(frame, 800, "shorter", ws).count() == 435
+    assert not any("candidates" in x or "wanted" in x for x in ws.written)
