@@ -1,5 +1,6 @@
 """Queries at sizes and forms that their first plans did not get through."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -64,3 +65,19 @@ def test_sets_are_not_shuffled_by_their_elements(spark):
     frame = spark.createDataFrame([(i, [f"w{k}" for k in range(i % 5, 40)]) for i in range(30)], "doc_id long, s array<string>")
     assert setjoin.set_pairs(frame, 800, "shorter", ws).count() == 435
     assert not any("candidates" in x or "wanted" in x for x in ws.written)
+
+
+def test_minhash_copies_are_one_class(spark):
+    rows = [(i, "one two three four five six seven eight nine ten") for i in range(60)] + [(100 + i, f"one two three four five six seven eight nine ten w{i}") for i in range(3)]
+    docs = spark.createDataFrame(rows + [(200, None), (201, "too short")], "doc_id long, text string")
+    got = baselines.minhash(docs)
+    pairs = {(r.a, r.b): round(r.score, 4) for r in got.collect()}
+    assert len(pairs) == got.count() and all(pairs[(a, b)] == 1.0 for a in range(60) for b in range(a + 1, 60))
+    assert all(v in (1.0, 0.8571, 0.75) for v in pairs.values()) and max(max(p) for p in pairs) < 200
+    assert all("/members" in f or "/links" in f for f in got.inputFiles())  # classes and links, not pairs of whole sets, are expanded
+
+
+def test_spark_hash_is_sparks(spark):
+    h = [5, -7, 1 << 62, -(1 << 63), 0]
+    want = [r[0] for r in spark.createDataFrame([(x,) for x in h], "h long").select(F.xxhash64("h", F.lit(3))).collect()]
+    assert baselines.spark_hash(np.array(h), 3).tolist() == want
