@@ -81,3 +81,8 @@ def test_spark_hash_is_sparks(spark):
     h = [5, -7, 1 << 62, -(1 << 63), 0]
     want = [r[0] for r in spark.createDataFrame([(x,) for x in h], "h long").select(F.xxhash64("h", F.lit(3))).collect()]
     assert baselines.spark_hash(np.array(h), 3).tolist() == want
+
+
+def test_short_document_options_are_counted_one_by_one(spark):
+    files = entry.queries()["w10_short_documents"](spark, SF).inputFiles()
+    assert {f.split("/")[-2] for f in files} == {f"short_{x}" for x in ("unequal", "truncate", "pad", "pad_sentinel")}
