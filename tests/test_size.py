@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from twinfold.operators import baselines, rankcorr, setjoin
+from twinfold.operators import baselines, rankcorr, setjoin, taxonomy
 from twinfold.runtime import Workspace
 
 SF = "/root/testdata/sf0.001"
@@ -86,3 +86,9 @@ def test_spark_hash_is_sparks(spark):
 def test_short_document_options_are_counted_one_by_one(spark):
     files = entry.queries()["w10_short_documents"](spark, SF).inputFiles()
     assert {f.split("/")[-2] for f in files} == {f"short_{x}" for x in ("unequal", "truncate", "pad", "pad_sentinel")}
+
+
+def test_pairs_carry_no_gram_as_a_string(spark):
+    docs = spark.createDataFrame([(1, "one two three four"), (2, "one two three four five"), (3, "a b"), (4, None)], "doc_id long, text string")
+    f = taxonomy.features(docs)
+    assert f.schema["grams"].dataType.simpleString() == "array<bigint>" and [len(r.grams) for r in f.orderBy("doc_id").collect()] == [2, 3, 0, 0]

@@ -23,7 +23,7 @@ def shingles(tokens: Column, width: int = 3) -> Column:
 
 def features(docs: DataFrame) -> DataFrame:
     toks = docs.select("doc_id", "text", tokens_of("text").alias("toks"))
-    return toks.select("doc_id", F.size("toks").alias("n"), F.array_join("toks", " ").alias("joined"), F.transform(paragraphs(F.col("text")), lambda p: F.sha1(F.array_join(tokens_of(p), " "))).alias("paras"), shingles(F.col("toks")).alias("grams"))
+    return toks.select("doc_id", F.size("toks").alias("n"), F.array_join("toks", " ").alias("joined"), F.transform(paragraphs(F.col("text")), lambda p: F.sha1(F.array_join(tokens_of(p), " "))).alias("paras"), F.transform(shingles(F.col("toks")), lambda g: F.xxhash64(g)).alias("grams"))  # 3-grams by 64-bit hashes: pairs carry them
 
 
 def candidates(docs: DataFrame) -> DataFrame:
