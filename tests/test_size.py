@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from twinfold.operators import baselines, rankcorr, setjoin, taxonomy
+from twinfold.operators import baselines, rankcorr, setjoin, taxonomy, vecjoin
 from twinfold.runtime import Workspace
 
 SF = "/root/testdata/sf0.001"
@@ -92,3 +92,42 @@ def test_pairs_carry_no_gram_as_a_string(spark):
     docs = spark.createDataFrame([(1, "one two three four"), (2, "one two three four five"), (3, "a b"), (4, None)], "doc_id long, text string")
     f = taxonomy.features(docs)
     assert f.schema["grams"].dataType.simpleString() == "array<bigint>" and [len(r.grams) for r in f.orderBy("doc_id").collect()] == [2, 3, 0, 0]
+
+
+def test_growth_writes_no_pairs(spark):
+    files = entry.queries()["w11_growth"](spark, SF).inputFiles()
+    assert files and not any("compared_" in f for f in files)  # before, a row for each pair of each share
+    assert any("met_0" in f for f in files)
+
+
+def vectors(copies=40, near=30, free=200):
+    """doc_id to 60 ids, rarest first: copies, near copies, others that share a few ids."""
+    rng = np.random.default_rng(5)
+    base = np.sort(rng.choice(5000, 60, replace=False))
+    rows = {i: base for i in range(0, 7 * copies, 7)}
+    for i in range(near):
+        rows[1000 + 11 * i] = np.sort(np.r_[rng.choice(base, 60 - i % 19, replace=False), 6000 + 60 * i + np.arange(i % 19)])
+    return rows | {3000 + 13 * i: np.sort(rng.choice(5000, 60, replace=False)) for i in range(free)}
+
+
+@pytest.mark.parametrize("block", [1 << 16, 50])
+def test_growth_equals_brute_force(spark, block):
+    rows = {k: {int(x) for x in v} for k, v in vectors().items()}
+    got = spark.createDataFrame([(k, sorted(v)) for k, v in rows.items()] + [(9000, [1, 2, 3]), (9001, [])], "doc_id long, vec array<int>")
+    heads = {k: set(sorted(v)[:13]) for k, v in rows.items()}
+    want = {}
+    for share in (250, 500, 1000):
+        ids = sorted(k for k in rows if k % 1000 < share)
+        two = [(a, b) for i, a in enumerate(ids) for b in ids[i + 1 :]]
+        want[share] = (sum(bool(rows[a] & rows[b]) for a, b in two), sum(bool(heads[a] & heads[b]) for a, b in two), sum(len(rows[a] & rows[b]) >= 48 for a, b in two))
+    out = vecjoin.shares_met(got, (250, 500, 1000), Workspace(spark, "t"), block=block)
+    assert {r.share: (r.sharing, r.candidates, r.duplicates) for r in out.collect()} == want and want[1000][2] > 700
+
+
+def test_meetings_come_in_bounded_parts(monkeypatch):
+    monkeypatch.setattr(vecjoin, "HITS", 500)
+    flat, ends = np.concatenate(list(vectors().values())), np.arange(len(vectors()) + 1) * 60
+    x = vecjoin.indexed(flat, ends, 800, whole=True)
+    parts = list(vecjoin.met(x["whole"], vecjoin.coded(x, flat), ends, np.diff(ends), 64))
+    assert len(parts) > 10 and all(len(row) <= 500 or j == i + 1 for i, j, row, _ in parts)
+    assert sum(len(row) for _, _, row, _ in parts) == sum(int(n) ** 2 for n in np.unique(flat, return_counts=True)[1])
