@@ -1,5 +1,7 @@
 """Queries at sizes and forms that their first plans did not get through."""
 
+import datetime
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -7,6 +9,7 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 from twinfold.operators import baselines, rankcorr, setjoin, taxonomy, vecjoin
 from twinfold.runtime import Workspace
+from twinfold.streaming import arrivals
 
 SF = "/root/testdata/sf0.001"
 
@@ -131,3 +134,30 @@ def test_meetings_come_in_bounded_parts(monkeypatch):
     parts = list(vecjoin.met(x["whole"], vecjoin.coded(x, flat), ends, np.diff(ends), 64))
     assert len(parts) > 10 and all(len(row) <= 500 or j == i + 1 for i, j, row, _ in parts)
     assert sum(len(row) for _, _, row, _ in parts) == sum(int(n) ** 2 for n in np.unique(flat, return_counts=True)[1])
+
+
+@pytest.mark.parametrize("block", [1 << 16, 60])
+def test_arrivals_meet_what_is_stored(spark, block):
+    start, rows = datetime.datetime(2024, 1, 1), []
+    for i, (k, v) in enumerate(vectors(copies=30, near=20, free=60).items()):
+        rows.append((k, start + datetime.timedelta(days=i % 80), 100 + i % 40, [int(x) for x in v[: 60 - i % 3]], 1 + (i % 29 == 0)))
+    rows += [(9000, start, 100, [], 1), (9001, start, 0, [1, 2], 1), (9002, None, 100, rows[0][3], 1)]
+    ws = Workspace(spark, "t")
+    signed = ws.keep(spark.createDataFrame(rows, arrivals.SIGNED).withColumn("batch", F.abs(F.hash("doc_id")) % 3), "signed")
+    for n in (0, 1, 2):
+        for _ in range(2):  # a repeated batch writes the same place
+            arrivals.near_on_arrival(signed.filter(F.col("batch") == n), signed.filter(F.col("batch") < n) if n else None, ws, f"pairs/batch={n}", block=block)
+    got = spark.read.parquet(ws.path("pairs")).select("a", "b", "shared")
+    good = [r for r in rows if r[1] and r[2] and r[3]]
+    want = set()
+    for a, ta, la, va, xa in good:
+        for b, tb, lb, vb, xb in good:
+            k = len(set(va) & set(vb))
+            if a < b and xa == xb and abs(ta - tb) <= datetime.timedelta(days=42) and abs(la - lb) * 1000 <= 200 * max(la, lb) and k * 1000 >= 800 * max(len(va), len(vb)):
+                want.add((a, b, k))
+    assert sorted(map(tuple, got.collect())) == sorted(want) and len(want) > 200
+
+
+def test_near_pairs_on_arrival_keep_no_row_for_each_id(spark):
+    files = entry.queries()["s4_near_pairs"](spark, SF).inputFiles()
+    assert files and all("/pairs/batch=" in f for f in files)  # before, the sink of a join whose state held each prefix id in each bin
