@@ -161,3 +161,15 @@ def test_arrivals_meet_what_is_stored(spark, block):
 def test_near_pairs_on_arrival_keep_no_row_for_each_id(spark):
     files = entry.queries()["s4_near_pairs"](spark, SF).inputFiles()
     assert files and all("/pairs/batch=" in f for f in files)  # before, the sink of a join whose state held each prefix id in each bin
+
+
+def test_sets_that_share_little_are_not_verified(monkeypatch):
+    rng, sets = np.random.default_rng(3), []
+    for i in range(60):  # a common id first in order, then ids of their own; every tenth is a near copy of the one before
+        sets.append(np.r_[sets[-1][:-4], 10_000_000 + 10 * i + np.arange(4)] if i % 10 == 9 else np.r_[7, 1000 + np.sort(rng.choice(1 << 20, 99, replace=False))])
+    flat, ends, cid = np.concatenate(sets), np.arange(61) * 100, np.arange(60)
+    asked, slots = [], setjoin.slots
+    monkeypatch.setattr(setjoin, "slots", lambda h, bits: (asked.append(len(h)) if bits == 16 else None, slots(h, bits))[1])
+    got = setjoin.links_to_block(setjoin.block_index(cid, flat, ends, 700, "longer"), cid, flat, ends, 700, "longer")
+    assert sorted(zip(*got)) == [(i - 1, i, 96) for i in range(9, 60, 10)]
+    assert sum(asked) < 60 * 100 * 4  # before, the whole sets of all 1,770 pairs with the common id were looked at
