@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from twinfold.operators import baselines, rankcorr, setjoin, taxonomy, vecjoin
+from twinfold.operators import baselines, near, rankcorr, setjoin, taxonomy, vecjoin
 from twinfold.runtime import Workspace
 from twinfold.streaming import arrivals
 
@@ -173,3 +173,16 @@ def test_sets_that_share_little_are_not_verified(monkeypatch):
     got = setjoin.links_to_block(setjoin.block_index(cid, flat, ends, 700, "longer"), cid, flat, ends, 700, "longer")
     assert sorted(zip(*got)) == [(i - 1, i, 96) for i in range(9, 60, 10)]
     assert sum(asked) < 60 * 100 * 4  # before, the whole sets of all 1,770 pairs with the common id were looked at
+
+
+@pytest.mark.parametrize("base, permille, tolerance", [("longer", 400, None), ("longer", 800, 200), ("truncate", 800, 200)])
+def test_vectors_meet_block_by_block(spark, base, permille, tolerance):
+    rows = [(k, 100 + i % 40, [int(x) for x in v[: 60 - 7 * (i % 8)]]) for i, (k, v) in enumerate(vectors(copies=30, near=20, free=60).items())]
+    rows += [(9000, 100, []), (9001, 0, [1, 2]), (9002, 100, [3]), (9003, 100, [3]), (9004, 90, [3, 9])] + [(9100 + i, 100, [1, -1, -2, -3, -4]) for i in range(3)]
+    sig = spark.createDataFrame(rows, "doc_id long, len long, vec array<int>").withColumn("pub_day", F.lit(1))
+    want = sorted(map(tuple, near.pairs(sig, permille, base, len_tol_permille=tolerance, mode="cross").collect()))
+    for block in (1 << 16, 40):
+        ws = Workspace(spark, "t")
+        got = near.block_pairs(sig, ws, permille, base, tolerance, block)
+        assert sorted(map(tuple, got.collect())) == want and len(want) > 200
+        assert any("met_0" in f for f in got.inputFiles())  # before, a shuffle of every candidate
