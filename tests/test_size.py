@@ -2,6 +2,7 @@
 
 import datetime
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -186,3 +187,17 @@ def test_vectors_meet_block_by_block(spark, base, permille, tolerance):
         got = near.block_pairs(sig, ws, permille, base, tolerance, block)
         assert sorted(map(tuple, got.collect())) == want and len(want) > 200
         assert any("met_0" in f for f in got.inputFiles())  # before, a shuffle of every candidate
+
+
+@pytest.mark.parametrize("name", ["x_taxonomy_whole"])
+def test_types_come_from_bits_of_pairs(spark, tmp_path, name):
+    long = " ".join(f"word{'abcdefgh'[k % 8]}{'klmnopqr'[k // 8]}" for k in range(64)).replace("word", "w")
+    rows = [None, "", " ", "...", "!\n?", "...", "a", "a", "A", "a b", "b a", "a b c", "a b c d", "a b\nc d", "c d\na b", "c d\na b\ne f", "a b\na b", "a b\na b\nc d", "a\nb", "x a b c d"]
+    rows += [long, long, long.upper(), long + " more", long + "\n" + long, "more\n" + long, long[:120], long[60:], long + " " + long[:60], " ".join(reversed(long.split())), long.replace("wa", "zz"), "more " + long, long + "\n...", long[:90] + "\n" + long[90:]]
+    spark.createDataFrame([(i * 7, t, "en", "s1", len(t or "")) for i, t in enumerate(rows)], "doc_id long, text string, lang string, source string, n_chars long").coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
+    got = entry.queries()[name](spark, str(tmp_path))
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    want = sorted(map(tuple, con.sql(entry.oracle_sql()[name]).fetchall()))
+    assert sorted(map(tuple, got.select("a", "b", "type").collect())) == want and len({t for _, _, t in want}) > 3
+    assert all("/met/" in f or "/about/" in f for f in got.inputFiles())  # before, also the documents, whose sets every pair carried
