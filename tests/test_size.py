@@ -189,7 +189,7 @@ def test_vectors_meet_block_by_block(spark, base, permille, tolerance):
         assert any("met_0" in f for f in got.inputFiles())  # before, a shuffle of every candidate
 
 
-@pytest.mark.parametrize("name", ["x_taxonomy_whole"])
+@pytest.mark.parametrize("name", ["x_taxonomy_whole", "x_taxonomy_pairs"])
 def test_types_come_from_bits_of_pairs(spark, tmp_path, name):
     long = " ".join(f"word{'abcdefgh'[k % 8]}{'klmnopqr'[k // 8]}" for k in range(64)).replace("word", "w")
     rows = [None, "", " ", "...", "!\n?", "...", "a", "a", "A", "a b", "b a", "a b c", "a b c d", "a b\nc d", "c d\na b", "c d\na b\ne f", "a b\na b", "a b\na b\nc d", "a\nb", "x a b c d"]
